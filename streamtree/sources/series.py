@@ -164,7 +164,7 @@ def of_length(windows_df: DataFrame, ws: int) -> DataFrame:
 
 def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Embeddings as objects of whole numbers (millionths)."""
-    return table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("stream_id"), F.expr("transform(embedding, x -> cast(round(x * 1000000) as bigint))").alias("w"), "label")
+    return table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("stream_id"), F.expr("transform(embedding, x -> cast(round(cast(x as double) * 1000000) as bigint))").alias("w"), "label")
 
 
 def word_lengths(df: DataFrame, key: str, text: str = "text", most: int = 64) -> DataFrame:
