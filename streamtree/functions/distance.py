@@ -116,7 +116,7 @@ register(Metric("erp", erp_batch, erp_sql, True, True, even=False))
 register(Metric("abs", l1_batch, _fold("abs(x - y)"), True, True))
 register(Metric("l1", l1_batch, _fold("abs(x - y)"), True, True))
 register(Metric("l2", l2_batch, lambda a, b, gap=0: f"sqrt(aggregate(zip_with({a}, {b}, (x, y) -> cast((x - y) * (x - y) as double)), cast(0 as double), (s, x) -> s + x))", False, True, integral=False))
-register(Metric("area", area_batch, lambda a, b, gap=0: f"abs(aggregate({a}, cast(0 as bigint), (s, x) -> s + x) - aggregate({b}, cast(0 as bigint), (s, x) -> s + x))", True, False))
+register(Metric("area", area_batch, lambda a, b, gap=0: f"abs(aggregate({a}, cast(0 as bigint), (s, x) -> s + x) - aggregate({b}, cast(0 as bigint), (s, x) -> s + x))", True, False, even=False))
 
 
 def pairs_distance(name: str, a: pd.Series | list, b: pd.Series | list, gap: float = 0, band: int | None = None) -> np.ndarray:
@@ -133,7 +133,7 @@ def pairs_distance(name: str, a: pd.Series | list, b: pd.Series | list, gap: flo
         if not wa or not wb:
             if m.even:
                 raise ValueError(f"{name} needs windows of one length")
-            out[at] = np.abs((x if wa else y) - gap).sum(1)
+            out[at] = np.abs((x if wa else y) - gap).sum(1) if name == "erp" else m.batch(x, y)
             continue
         if m.even and wa != wb:
             raise ValueError(f"{name} needs windows of one length")
@@ -175,9 +175,11 @@ def bounds(a: str, b: str, gap: int = 0) -> Column:
 def register_sql(spark: SparkSession) -> None:
     """SQL names for the distances: ``erp(a, b)``, ``l1(a, b)``, ``l2(a, b)``, ``area_gap(a, b)``."""
     for name, kernel in (("erp", "erp"), ("l1", "l1"), ("l2", "l2"), ("area_gap", "area")):
-        kind = "long" if metric(kernel).integral else "double"
+        spark.udf.register(name, _sql_function(kernel))
 
-        def run(x: pd.Series, y: pd.Series, kernel=kernel) -> pd.Series:
-            return pd.Series(pairs_distance(kernel, x, y))
 
-        spark.udf.register(name, pandas_udf(run, kind))
+def _sql_function(kernel: str):
+    def run(x: pd.Series, y: pd.Series) -> pd.Series:
+        return pd.Series(pairs_distance(kernel, x, y))
+
+    return pandas_udf(run, "long" if metric(kernel).integral else "double")

@@ -109,9 +109,12 @@ def simulate(spark: SparkSession, samples: int, w: int, seed: int = 0, metric: s
     return rows.groupBy("bin").agg(F.count("*").alias("trials"), F.sum("crossed").cast("long").alias("crossings"), F.avg("crossed").alias("p_hat"), F.avg("alpha").alias("mean_alpha"))
 
 
-def fit_ramp(bins: DataFrame, low: float = 0.02, high: float = 0.45, least: int = 30) -> DataFrame:
-    """(tau1, tau2, slope, r2): a line through the bins between the floor and the ceiling of the crossing share, and where it meets 0 and 0.5."""
-    middle = bins.where((F.col("trials") >= least) & F.col("p_hat").between(low, high))
+def fit_ramp(bins: DataFrame, low: float = 0.02, high: float = 0.4, least: int = 30, most: float = 17.0) -> DataFrame:
+    """(tau1, tau2, slope, r2): a line through the bins of the rise, between the floor and the ceiling of the crossing share, and where it meets 0 and 0.5.
+
+    Beyond ``most`` the share creeps up to 0.5 over a long tail that is no part of the rise.
+    """
+    middle = bins.where((F.col("trials") >= least) & F.col("p_hat").between(low, high) & (F.col("mean_alpha") <= most))
     line = middle.agg(F.regr_slope("p_hat", "mean_alpha").alias("slope"), F.regr_intercept("p_hat", "mean_alpha").alias("at0"), F.regr_r2("p_hat", "mean_alpha").alias("r2"))
     return line.select((-F.col("at0") / F.col("slope")).alias("tau1"), ((0.5 - F.col("at0")) / F.col("slope")).alias("tau2"), "slope", "r2")
 

@@ -13,8 +13,8 @@ from ..operators.replay import replay_grid
 from ..sources import series as S
 
 POLICIES = ("migrate", "threshold", "eager", "frozen")
-#: The main flavour's floor of confidence, and how large a part may be rebuilt alone.
-BASE = TreeConfig(conf_floor=0.8, max_fraction=0.25)
+#: Two candidate pairs a node, a floor of 0.7, and partial rebuilds of a quarter of the objects at most: policies differ clearly at this point.
+BASE = TreeConfig(conf_floor=0.7, max_fraction=0.25, pairs=2)
 
 
 def walks(spark: SparkSession, sf_dir: str) -> DataFrame:
