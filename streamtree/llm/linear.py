@@ -28,8 +28,8 @@ class Rows:
         return total[self.bounds[1:]] - total[self.bounds[:-1]]
 
 
-def ratios(rows: Rows, y: np.ndarray, size: int, smooth: float = 1.0, least: int = 4, surprise: float = 3.0) -> np.ndarray:
-    """Log-count ratios of the classes by feature; 0 for features of fewer than ``least`` rows or whose ratio is within ``surprise`` standard errors of 0."""
+def ratios(rows: Rows, y: np.ndarray, size: int, smooth: float = 1.0, least: int = 2, surprise: float = 1.0) -> np.ndarray:
+    """Log-count ratios of the classes by feature; 0 for features of fewer than ``least`` rows or whose ratio lies within ``surprise`` standard errors of 0."""
     row = np.repeat(np.arange(len(rows)), np.diff(rows.bounds))
     p = np.bincount(rows.index[y[row] == 1], minlength=size).astype(float)
     q = np.bincount(rows.index[y[row] == 0], minlength=size).astype(float)
