@@ -3,7 +3,8 @@
 A gear hash of the last 32 bytes rolls over the text: the hash is shifted by a bit and the next byte's gear is added. A
 chunk ends where the hash is the largest of the ``reach`` places on either side, so ends hang on nearby bytes alone:
 after an insertion the old ends are found again within a window's length. Chunks therefore vary in size, from ``reach``
-bytes up, about twice that on average.
+bytes up, about twice that on average. In a passage that repeats a short period over and over all peaks are equal; there every
+k-th ends a chunk, so that such passages have copied chunks wherever they begin.
 
 Chunks with the same 128-bit digest are copies. A repeat is a run of neighbouring copied chunks of at least ``least``
 bytes: single short chunks that happen to recur are left alone. The occurrence that stays is the first by (doc_id,
@@ -57,6 +58,24 @@ def _largest(h: np.ndarray, reach: int) -> np.ndarray:
     return out
 
 
+def _inside(at: np.ndarray, block: Block, reach: int) -> np.ndarray:
+    """Places whose hash and comparison windows lie within their row."""
+    row = np.searchsorted(block.offsets, at - 1, side="right") - 1
+    return at[(at - block.offsets[row] > reach + 32) & (block.offsets[row + 1] - at >= reach)]
+
+
+def _thinned(at: np.ndarray, block: Block, reach: int) -> np.ndarray:
+    """Of the equal peaks of a periodic passage every k-th, k periods being ``reach`` bytes or a little more."""
+    if not len(at):
+        return at
+    row = np.searchsorted(block.offsets, at - 1, side="right")
+    new = np.r_[True, (np.diff(at) > reach) | (row[1:] != row[:-1])]
+    run = np.cumsum(new) - 1
+    start = np.flatnonzero(new)
+    period = np.where(np.r_[start[1:], len(at)] - start > 1, at[np.minimum(start + 1, len(at) - 1)] - at[start], reach)
+    return at[(np.arange(len(at)) - start[run]) % -(-reach // period)[run] == 0]
+
+
 def chunk_ends(block: Block, reach: int = REACH) -> tuple[np.ndarray, np.ndarray]:
     """Ends of the chunks of a block and, per row, the number of its first chunk (one more than rows)."""
     n = len(block.data)
@@ -64,13 +83,13 @@ def chunk_ends(block: Block, reach: int = REACH) -> tuple[np.ndarray, np.ndarray
     if n > reach:
         h = rolling(block.data)
         ahead = _largest(h, reach)  # of [i, i + reach)
-        peak = np.zeros(n, bool)
+        peak, tied = np.zeros(n, bool), np.zeros(n, bool)
         m = n - reach
-        peak[reach:m] = (h[reach:m] > ahead[: m - reach]) & (h[reach:m] >= ahead[reach + 1 : m + 1]) if m > reach else False
-        at = np.flatnonzero(peak) + 1
-        row = np.searchsorted(block.offsets, at - 1, side="right") - 1
-        # the hash's and the comparison's windows must lie within the row
-        at = at[(at - block.offsets[row] > reach + 32) & (block.offsets[row + 1] - at >= reach)]
+        if m > reach:
+            left, here, right = ahead[: m - reach], h[reach:m], ahead[reach + 1 : m + 1]
+            peak[reach:m] = (here > left) & (here >= right)
+            tied[reach:m] = (here == left) & (here >= right)
+        at = np.r_[_inside(np.flatnonzero(peak) + 1, block, reach), _thinned(_inside(np.flatnonzero(tied) + 1, block, reach), block, reach)]
         ends = np.union1d(at, block.offsets[1:])
     ends = np.unique(ends[ends > 0])
     return ends, np.searchsorted(ends, block.offsets, side="right")

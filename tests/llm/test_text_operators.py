@@ -155,7 +155,15 @@ def ends_by_hand(data, reach=substring_dedup.REACH):
     for b in data:
         h = ((h << 1) + gears[b]) & 0xFFFFFFFF
         hs.append(h)
-    ends = [i + 1 for i in range(len(data)) if i + 1 > reach + 32 and len(data) - i - 1 >= reach and hs[i] > max(hs[i - reach : i]) and hs[i] >= max(hs[i + 1 : i + reach + 1])]
+    whole = [i for i in range(len(data)) if i + 1 > reach + 32 and len(data) - i - 1 >= reach and hs[i] >= max(hs[i - reach : i + reach + 1])]
+    ends = {i + 1 for i in whole if hs[i] > max(hs[i - reach : i])}
+    run: list[int] = []
+    for i in [*(i for i in whole if i + 1 not in ends), 10**9]:  # equal peaks, run by run
+        if run and i - run[-1] > reach:
+            k = -(-reach // (run[1] - run[0])) if len(run) > 1 else 1
+            ends |= {x + 1 for x in run[::k]}
+            run = []
+        run.append(i)
     return sorted({*ends, len(data)} - {0})
 
 
@@ -181,14 +189,15 @@ def test_repeats(spark, odd_docs, no_docs, words):
     rng = random.Random(9)
     prose = lambda n: " ".join(rng.choice(words) for _ in range(n))
     passage = prose(70)
-    docs = [(1, prose(50) + " " + passage + " " + prose(50)), (2, prose(80) + " " + passage), (3, prose(200)), (4, passage + " " + prose(9)), (5, prose(30) + " " + words[0] + " " + words[1])]
+    junk = [(6, prose(20) + " of" * 150 + " " + prose(20)), (7, "lead it" + " of" * 120 + " " + prose(20))]
+    docs = [*junk, (1, prose(50) + " " + passage + " " + prose(50)), (2, prose(80) + " " + passage), (3, prose(200)), (4, passage + " " + prose(9)), (5, prose(30) + " " + words[0] + " " + words[1])]
     got = {r["doc_id"]: r for r in substring_dedup.with_repeats(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
-    assert {i for i, r in got.items() if r["has_repeat"]} == {1, 2, 4}
+    assert {i for i, r in got.items() if r["has_repeat"]} == {1, 2, 4, 6, 7}
     assert got[1]["removable_bytes"] == 0 and got[2]["removable_bytes"] == got[2]["repeat_bytes"] > 0
     for i, text in docs:
         for span in filter(None, got[i]["spans"].split(",")):
             a, b = map(int, span.rstrip("*").split("-"))
-            assert text.encode()[a:b].decode() in passage
+            assert text.encode()[a:b].decode() in passage or i > 5
     odd = substring_dedup.with_repeats(odd_docs.withColumn("spans", F.lit(1))).collect()
     assert len(odd) == odd_docs.count() and {r["doc_id"] for r in odd if r["has_repeat"]} >= {1, 2, 3, 11}
     assert substring_dedup.with_repeats(no_docs).count() == 0
