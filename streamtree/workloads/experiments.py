@@ -8,9 +8,11 @@ from pyspark.sql import functions as F
 from ..config import TreeConfig
 from ..functions import migration as M
 from ..functions.distance import distance
-from ..operators import build, knn, metrics
+from ..operators import build, knn, metrics, model
 from ..operators.replay import replay_grid
+from ..plans.store import Scratch
 from ..sources import series as S
+from ..streaming import feed
 
 POLICIES = ("migrate", "threshold", "eager", "frozen")
 #: Two candidate pairs a node, a floor of 0.7, and partial rebuilds of a quarter of the objects at most: policies differ clearly at this point.
@@ -137,6 +139,25 @@ def w12_concentrated_change(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trace.groupBy("config").agg(F.max("full_rebuilds").alias("full_rebuilds"), F.max("partial_rebuilds").alias("partial_rebuilds"), F.max("moved").alias("moved"), F.avg("confidence").alias("mean_confidence"))
 
 
+def w13_live(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events as a stream of files, in four parts: the versions that the tree's upkeep leaves, one for each batch."""
+    scratch = Scratch(spark, "live")
+    events = S.table(spark, sf_dir, "events")
+    first = events.where("event_id % 4 = 0")
+    points = S.to_points(first, "user_id", ("ts", "event_id"), S.hundredths("value"), "ts")
+    windows = S.windows(points, 10, updates=0).select("stream_id", "w")
+    config = TreeConfig(ws=10, conf_floor=0.8)
+    model.save(build.construct(windows, config), f"{scratch.root}/tree", 0)
+    for k in range(4):
+        events.where(F.col("event_id") % 4 == k).coalesce(1).write.mode("append").parquet(f"{scratch.root}/in")
+    live = feed.change_feed(feed.event_points(feed.events(spark, f"{scratch.root}/in"), "40 days"), 10)
+    known = spark.read.parquet(f"{scratch.root}/tree/objects").select("stream_id").distinct()
+    moved = live.where("op = 'M'").join(known, "stream_id", "left_semi")
+    feed.upkeep(moved, f"{scratch.root}/tree", config, f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
+    nodes = spark.read.parquet(f"{scratch.root}/tree/nodes")
+    return nodes.groupBy("version").agg(F.count("*").alias("nodes"), F.max(F.when(F.col("node_id") == 1, F.col("confidence"))).alias("confidence"), F.max("n").alias("n"))
+
+
 def w14_robustness(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One parameter moved at a time."""
     moves = [("conf_floor", x) for x in (0.5, 0.7, 0.9)] + [("min_split", x) for x in (8, 16)] + [("near", x) for x in (2, 8)] + [("form", "centred"), ("reference", "indexed"), ("benefit", "ratio"), ("candidates", "since_rebuild"), ("safe", True), ("pairs", 4)]
@@ -147,8 +168,6 @@ def w14_robustness(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w15_scale(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Shape of a tree over every part's first prices: streams grow with the tables."""
-    from ..operators import model
-
     w = S.windows(S.part_prices(spark, sf_dir), 8, updates=0).select("stream_id", "w")
     return model.shape(build.construct(w, TreeConfig(ws=8, pairs=4, local_cap=5_000)).nodes)
 
