@@ -47,9 +47,9 @@ def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of each document, their number, and the digest of the text that they decode to."""
-    out = bpe_automaton.with_ids(docs.select("doc_id", "lang", "source", "text"), word_vocabulary(), decoded=True)
-    return out.select("doc_id", "lang", "source", F.size("ids").cast("long").alias("n_tokens"), "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
+    """Token ids of each document, their number, and digests of the ids and of the text that they decode to."""
+    out = bpe_automaton.with_digests(docs.select("doc_id", "lang", "source", "text"), word_vocabulary(), ids=True)
+    return out.select("doc_id", "lang", "source", "n_tokens", "ids", "ids_sha256", "decoded_sha256")
 
 
 STAGES = [

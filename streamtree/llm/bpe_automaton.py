@@ -22,17 +22,18 @@ from __future__ import annotations
 import hashlib
 import uuid
 from array import array
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
+from .blocks import blocks
 from .wordpieces import Recent, Splitter, Vocabulary, byte_letters
 
-KEPT = 800_000
+KEPT = 200_000
 _ALWAYS = 1 << 60
 
 
@@ -96,7 +97,7 @@ class Automaton:
                     break
                 until = self.made[at]
                 at = self.beside[at]
-            if len(self.table) >= 1 << 20:
+            if len(self.table) >= 1 << 18:
                 self.table.clear()
             self.table[key] = known
         return known
@@ -203,30 +204,37 @@ def _codec(shared: Broadcast, key: str) -> Codec:
     return _ready[key]
 
 
-def _adding(docs: DataFrame, path: str, fields: dict[str, str], each) -> DataFrame:
-    """``docs`` with the values that ``each(codec, text)`` gives for every text."""
+def _adding(docs: DataFrame, path: str, fields: dict[str, str], each: Callable[[Codec, list[str]], list[pa.Array]]) -> DataFrame:
+    """``docs`` with the columns that ``each(codec, texts)`` gives; few texts at once, so that their ids stay small next to a batch."""
     shared, key = docs.sparkSession.sparkContext.broadcast(Vocabulary.read(path)), uuid.uuid4().hex
     out = docs.drop(*fields).withColumns({k: F.lit(None).cast(v) for k, v in fields.items()})
-    schema = T.StructType(out.schema.fields)
-    text_at, n, width = out.columns.index("text"), len(fields), len(out.columns)
+    text_at, n = out.columns.index("text"), len(fields)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = _codec(shared, key)
         for batch in batches:
-            column = batch.column(text_at)
-            for lo in range(0, batch.num_rows, 256):  # ids of few texts at once
-                part = batch.slice(lo, 256)
-                rows = [each(codec, str(column[i].as_py() or "")) for i in range(lo, lo + part.num_rows)]
-                yield pa.RecordBatch.from_arrays([*part.columns[:-n], *(pa.array([r[k] for r in rows], batch.schema.field(width - n + k).type) for k in range(n))], schema=batch.schema)
+            for block in blocks(batch.column(text_at).cast(pa.string()), 1 << 18):
+                part = batch.slice(block.lo, block.hi - block.lo)
+                made = each(codec, [block.text(i).decode() for i in range(block.hi - block.lo)])
+                yield pa.RecordBatch.from_arrays([*part.columns[:-n], *(x.cast(f.type) for x, f in zip(made, list(batch.schema)[-n:], strict=True))], schema=batch.schema)
 
-    return out.mapInArrow(run, schema)
+    return out.mapInArrow(run, out.schema)
+
+
+def _lists(ids: list[bytes]) -> pa.Array:
+    """Arrays of ids straight from their bytes."""
+    offsets = np.cumsum([0, *(len(x) // 4 for x in ids)]).astype(np.int32)
+    return pa.ListArray.from_arrays(offsets, np.frombuffer(b"".join(ids), np.int32))
 
 
 def with_ids(docs: DataFrame, path: str, decoded: bool = False) -> DataFrame:
     """``docs`` with ``ids`` (array of int) and, if asked for, ``decoded``; such columns are replaced."""
-    if decoded:
-        return _adding(docs, path, {"ids": "array<int>", "decoded": "string"}, lambda c, t: ((b := c.encode(t)) is not None and array("i", b).tolist(), c.decode(b)))
-    return _adding(docs, path, {"ids": "array<int>"}, lambda c, t: (array("i", c.encode(t)).tolist(),))
+
+    def each(codec: Codec, texts: list[str]) -> list[pa.Array]:
+        ids = [codec.encode(t) for t in texts]
+        return [_lists(ids), *([pa.array([codec.decode(x) for x in ids], pa.string())] if decoded else [])]
+
+    return _adding(docs, path, {"ids": "array<int>"} | ({"decoded": "string"} if decoded else {}), each)
 
 
 def decode_ids(rows: DataFrame, path: str, ids: str = "ids") -> DataFrame:
@@ -245,11 +253,13 @@ def decode_ids(rows: DataFrame, path: str, ids: str = "ids") -> DataFrame:
     return out.mapInArrow(run, out.schema)
 
 
-def with_digests(docs: DataFrame, path: str) -> DataFrame:
-    """``docs`` with ``n_tokens`` and SHA-256 digests of the ids and of the decoded text, made row by row and not kept; such columns are replaced."""
+def with_digests(docs: DataFrame, path: str, ids: bool = False) -> DataFrame:
+    """``docs`` with ``n_tokens`` and SHA-256 digests of the ids and of the decoded text, which is not kept; with ``ids`` if asked for. Such columns are replaced."""
 
-    def each(codec: Codec, text: str) -> tuple[int, str, str]:
-        ids = codec.encode(text)
-        return len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(codec.decode(ids).encode()).hexdigest()
+    def each(codec: Codec, texts: list[str]) -> list[pa.Array]:
+        found = [codec.encode(t) for t in texts]
+        plain = [hashlib.sha256(x).hexdigest() for x in found]
+        back = [hashlib.sha256(codec.decode(x).encode()).hexdigest() for x in found]
+        return [pa.array([len(x) // 4 for x in found]), pa.array(plain), pa.array(back), *([_lists(found)] if ids else [])]
 
-    return _adding(docs, path, {"n_tokens": "long", "ids_sha256": "string", "decoded_sha256": "string"}, each)
+    return _adding(docs, path, {"n_tokens": "long", "ids_sha256": "string", "decoded_sha256": "string"} | ({"ids": "array<int>"} if ids else {}), each)
