@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import TreeConfig
@@ -18,7 +18,7 @@ from ..functions.distance import distance
 from ..functions.migration import mixed
 from ..plans.store import Scratch
 from .kernels import LocalTree, Node
-from .model import MEMBERS, NODES, Tree
+from .model import MEMBERS, NODES, Tree, look_up
 
 SUBTREE = "kind string, " + NODES.replace("node_id long, level int", "node_id long, level int, stream_id long, side int, d1 long, d2 long")
 
@@ -48,33 +48,42 @@ def candidate_pairs(frontier: DataFrame, config: TreeConfig) -> DataFrame:
     return pairs.agg(pick("stream_id", 0).alias("a_id"), pick("w", 0).alias("a"), pick("stream_id", 1).alias("b_id"), pick("w", 1).alias("b")).where("b is not null")
 
 
-def spreads(members: DataFrame, pairs: DataFrame, config: TreeConfig) -> DataFrame:
+#: Members of a node up to which its exact median is taken; beyond, a quantile sketch gives the cut. Any cut makes a right tree.
+EXACT = 1_000_000
+
+
+def _cut(psi: str, config: TreeConfig, largest: int) -> Column:
+    if config.cut == "zero":
+        return F.lit(0).cast("long")
+    if config.cut == "approx" or largest > EXACT:
+        return F.percentile_approx(F.expr(psi), 0.5, 100_000).cast("long")
+    return F.expr(f"percentile_disc(0.5) within group (order by {psi})").cast("long")
+
+
+def spreads(members: DataFrame, pairs: DataFrame, config: TreeConfig, height: int = 0, largest: int = 0) -> DataFrame:
     """(node_id, pair, cut, spread): for each candidate pair the lower median of the members' differences and how far these spread about it."""
     if config.sample is not None:
         by = Window.partitionBy("node_id").orderBy(F.expr(mixed(config.seed, "node_id", "stream_id")), "stream_id")
         members = members.withColumn("r", F.row_number().over(by)).where(F.col("r") <= config.sample).drop("r")
-    # pairs are at most ``pairs`` rows for each open node: few next to the members
-    rows = members.join(pairs, "node_id").select("node_id", "pair", (distance("w", "a", config.metric, config.gap) - distance("w", "b", config.metric, config.gap)).alias("psi"))
-    cut = {"median": F.expr("percentile_disc(0.5) within group (order by psi)"), "approx": F.percentile_approx("psi", 0.5, 10_000), "zero": F.lit(0)}[config.cut]
-    cuts = rows.groupBy("node_id", "pair").agg(cut.cast("long").alias("cut"))
+    rows = (members.join(pairs, "node_id") if config.pairs is None else look_up(members, pairs, height)).select("node_id", "pair", (distance("w", "a", config.metric, config.gap) - distance("w", "b", config.metric, config.gap)).alias("psi"))
+    cuts = rows.groupBy("node_id", "pair").agg(_cut("psi", config, 0 if config.sample is not None else largest).alias("cut"))
     gap = F.abs(F.col("cut") - F.col("psi"))
     spread = {"stddev": F.stddev_pop(gap), "mean": F.avg(gap), "min": F.min(gap).cast("double")}[config.objective]
     return rows.join(cuts, ["node_id", "pair"]).groupBy("node_id", "pair", "cut").agg(spread.alias("spread"))
 
 
-def split_level(frontier: DataFrame, config: TreeConfig, level: int, update_no: int = 0) -> tuple[DataFrame, DataFrame]:
-    """(nodes, members) of all open nodes of a level: ``frontier`` has (node_id, stream_id, w)."""
+def split_level(frontier: DataFrame, config: TreeConfig, level: int, largest: int = 0) -> tuple[DataFrame, DataFrame]:
+    """(members, chosen pivots and cut) of all open nodes of a level: ``frontier`` has (node_id, stream_id, w); ``largest``: members of its largest node."""
     pairs = candidate_pairs(frontier, config)
     if config.pivots == "spread":
-        scored = spreads(frontier, pairs, config)
+        scored = spreads(frontier, pairs, config, level, largest)
         best = scored.groupBy("node_id").agg(F.max_by("pair", F.struct(F.round("spread", 6), -F.col("pair"))).alias("pair"))
         pairs = pairs.join(best, ["node_id", "pair"])
     chosen = pairs.select("node_id", "a_id", "a", "b_id", "b")
-    routed = frontier.join(chosen, "node_id").select("node_id", "stream_id", distance("w", "a", config.metric, config.gap).alias("d1"), distance("w", "b", config.metric, config.gap).alias("d2"))
+    routed = look_up(frontier, chosen, level).select("node_id", "stream_id", distance("w", "a", config.metric, config.gap).alias("d1"), distance("w", "b", config.metric, config.gap).alias("d2"))
     psi = F.col("d1") - F.col("d2")
-    cut = {"median": F.expr("percentile_disc(0.5) within group (order by d1 - d2)"), "approx": F.percentile_approx(psi, 0.5, 10_000), "zero": F.lit(0)}[config.cut]
-    cuts = routed.groupBy("node_id").agg(cut.cast("long").alias("cut"))
-    members = routed.join(cuts, "node_id").select("node_id", "stream_id", F.when(psi <= F.col("cut"), 1).otherwise(2).alias("side"), "d1", "d2")
+    cuts = routed.groupBy("node_id").agg(_cut("d1 - d2", config, largest).alias("cut"))
+    members = look_up(routed, cuts, level).select("node_id", "stream_id", F.when(psi <= F.col("cut"), 1).otherwise(2).alias("side"), "d1", "d2")
     return members, chosen.join(cuts, "node_id")
 
 
@@ -133,7 +142,7 @@ def construct(objects: DataFrame, config: TreeConfig = TreeConfig(), root_id: in
             break
         # open nodes above the cap are fewer than objects / cap: a table of ids that grows with the input divided by the cap
         open_nodes = scratch.cut(frontier.join(F.broadcast(large.select("node_id")), "node_id", "left_semi"))
-        routed, chosen = split_level(open_nodes, config, level)
+        routed, chosen = split_level(open_nodes, config, level, large.agg(F.max("n")).first()[0])
         routed = scratch.cut(routed)
         counts = routed.groupBy("node_id").agg(F.count_if(F.col("side") == 1).alias("n1"), F.count_if(F.col("side") == 2).alias("n2"), F.count("*").alias("n"))
         row = chosen.join(counts, "node_id").join(near_lists(routed, config.near), "node_id")

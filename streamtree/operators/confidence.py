@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.distance import distance
-from .model import Tree, ancestors
+from .model import TOP, Tree, ancestors, look_up
 
 
 def roll_up(nodes: DataFrame, method: str = "paths") -> DataFrame:
@@ -22,7 +22,7 @@ def roll_up(nodes: DataFrame, method: str = "paths") -> DataFrame:
     if method == "paths":
         leaves = nodes.where("is_leaf").select(F.col("node_id").alias("leaf"), F.col("n").alias("leaf_n"))
         way = leaves.select("leaf", "leaf_n", F.explode(ancestors("leaf")).alias("node_id"))
-        own = way.join(nodes.select("node_id", "correctness"), "node_id")
+        own = look_up(way, nodes.select("node_id", "correctness"), TOP)  # every leaf's path meets the topmost nodes
         paths = own.groupBy("leaf", "leaf_n").agg(F.array_sort(F.collect_list(F.struct((-F.col("node_id")).alias("up"), F.col("correctness").alias("e")))).alias("path"))
         grown = F.aggregate("path", F.array().cast("array<struct<up:bigint,p:double>>"), lambda done, x: F.concat(done, F.array(F.struct(x["up"].alias("up"), (x["e"] * F.coalesce(F.try_element_at(done, F.lit(-1))["p"], F.lit(1.0))).alias("p")))))
         sums = paths.select("leaf_n", F.explode(grown).alias("x")).groupBy((-F.col("x.up")).alias("node_id")).agg(F.sum(F.col("leaf_n") * F.col("x.p")).alias("s"), F.sum("leaf_n").alias("m"))
@@ -56,7 +56,7 @@ def tree_confidence(nodes: DataFrame, root: int = 1) -> float:
 def partitioned_ok(tree: Tree, boundary: str = "strict", metric: str = "erp", gap: int = 0) -> DataFrame:
     """(node_id, stream_id, ok): whether each object's current window still belongs to the side it stands on. Costs two distances a row."""
     now = tree.objects.select("stream_id", "w_current")
-    rows = tree.members.join(now, "stream_id").join(tree.nodes.where("p1 is not null").select("node_id", "p1", "p2", "cut"), "node_id")
+    rows = look_up(tree.members.join(now, "stream_id"), tree.nodes.where("p1 is not null").select("node_id", "p1", "p2", "cut"), tree.height())
     psi = rows.withColumn("psi", distance("w_current", "p1", metric, gap) - distance("w_current", "p2", metric, gap))
     other = F.col("psi") > (F.col("cut") if boundary == "strict" else -F.col("cut"))
     return psi.select("node_id", "stream_id", F.when(F.col("side") == 1, F.col("psi") <= F.col("cut")).otherwise(other).alias("ok"))

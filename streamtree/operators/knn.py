@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..config import TreeConfig
 from ..functions.distance import distance, metric
 from ..plans.store import Scratch
-from .model import Tree, ancestors, is_ancestor
+from .model import Tree, ancestors, is_ancestor, look_up
 
 ANSWER = ("query_id", "rank", "stream_id", "d")
 
@@ -25,12 +25,27 @@ def _ranked(rows: DataFrame) -> DataFrame:
     return most.where(F.col("rank") <= F.col("k")).select(*ANSWER)
 
 
+#: Queries that may be broadcast at once.
+BATCH = 20_000
+
+
+def _against_all(queries: DataFrame, objects: DataFrame) -> DataFrame:
+    """Each query beside each object. Up to BATCH queries are broadcast; more are dealt into blocks that every object visits once."""
+    if queries.limit(BATCH + 1).count() <= BATCH:
+        return objects.join(F.broadcast(queries), F.lit(True))
+    blocks = -(-queries.count() // BATCH)
+    dealt = queries.withColumn("block", F.pmod(F.xxhash64("query_id"), F.lit(blocks)))
+    return objects.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).join(dealt, "block").drop("block")
+
+
 def exact(queries: DataFrame, objects: DataFrame, config: TreeConfig = TreeConfig(), exclude_self: bool = True) -> DataFrame:
     """(query_id, rank, stream_id, d) by comparing each query (query_id, q, k) with each object (stream_id, w).
 
-    A batch of queries against all objects, in blocks: queries are the stated, bounded side.
+    A stated set of queries against all objects, in blocks.
     """
-    pairs = objects.select("stream_id", "w").join(F.broadcast(queries.select("query_id", "q", "k")), F.col("query_id") != F.col("stream_id") if exclude_self else F.lit(True))
+    pairs = _against_all(queries.select("query_id", "q", "k"), objects.select("stream_id", "w"))
+    if exclude_self:
+        pairs = pairs.where("query_id <> stream_id")
     return _ranked(pairs.select("query_id", "k", "stream_id", distance("q", "w", config.metric, config.gap).alias("d")))
 
 
@@ -47,13 +62,13 @@ def within(queries: DataFrame, objects: DataFrame, r: int, config: TreeConfig =
         bins = q.withColumn("bin", F.explode(F.expr(f"sequence(floor((qa - {wide}) / {wide}), floor((qa + {wide}) / {wide}))")))
         pairs = o.withColumn("bin", F.floor(F.col("wa") / wide)).join(bins, "bin").where(other & (F.abs(F.col("qa") - F.col("wa")) <= r))
     else:
-        pairs = o.join(F.broadcast(q), other)
+        pairs = _against_all(q, o).where(other)
     return pairs.select("query_id", "stream_id", distance("q", "w", config.metric, config.gap).alias("d")).where(F.col("d") <= r)
 
 
 def _pivot_distances(at: DataFrame, tree: Tree, config: TreeConfig) -> DataFrame:
     """``at`` (query_id, q, node_id, ...) with psi, cut, is_leaf of its nodes."""
-    rows = at.join(tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), "node_id")
+    rows = look_up(at, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height())
     psi = F.coalesce(distance("q", "p1", config.metric, config.gap) - distance("q", "p2", config.metric, config.gap), F.lit(0))
     return rows.withColumn("psi", psi).drop("p1", "p2")
 
@@ -61,9 +76,8 @@ def _pivot_distances(at: DataFrame, tree: Tree, config: TreeConfig) -> DataFrame
 def descend(queries: DataFrame, tree: Tree, config: TreeConfig, scratch: Scratch) -> DataFrame:
     """(query_id, q, k, leaf): the leaf that each query belongs to."""
     here = queries.select("query_id", "q", "k").withColumn("node_id", F.lit(1).cast("long"))
-    top = tree.nodes.agg(F.max("level")).first()[0] or 0
     done = None
-    for _ in range(top + 1):
+    for _ in range(tree.height() + 1):
         now = scratch.cut(_pivot_distances(here, tree, config))
         leaves = now.where("is_leaf").select("query_id", "q", "k", F.col("node_id").alias("leaf"))
         done = leaves if done is None else done.unionByName(leaves)
@@ -90,7 +104,7 @@ def tree_knn(queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig(),
     """
     scratch = Scratch(queries.sparkSession, "knn")
     leaf = scratch.cut(descend(queries, tree, config, scratch))
-    up = leaf.select("query_id", "q", "k", F.explode(ancestors("leaf")).alias("node_id")).join(tree.nodes.select("node_id", "n"), "node_id")
+    up = look_up(leaf.select("query_id", "q", "k", F.explode(ancestors("leaf")).alias("node_id")), tree.nodes.select("node_id", "n"), tree.height())
     enough = up.where((F.col("n") > F.col("k")) | (F.col("node_id") == 1))  # one more than k, as the query may be a member
     lowest = enough.groupBy("query_id").agg(F.max("node_id").alias("node_id"))
     start = leaf.join(lowest, "query_id").select("query_id", "q", "k", "node_id")
@@ -106,8 +120,7 @@ def tree_knn(queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig(),
         moved = tree.objects.where("w_indexed <> w_current").select("stream_id", distance("w_indexed", "w_current", config.metric, config.gap).alias("drift"))
         drift = scratch.cut(tree.members.join(moved, "stream_id").groupBy("node_id").agg(F.max("drift").alias("drift")))
     done = None
-    top = tree.nodes.agg(F.max("level")).first()[0] or 0
-    for _ in range(top + 1):
+    for _ in range(tree.height() + 1):
         now = _pivot_distances(here, tree, config)
         if drift is not None:
             now = now.join(drift, "node_id", "left").withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(2 * (F.col("r") + F.coalesce("drift", F.lit(0)))))
@@ -125,7 +138,7 @@ def with_guarantee(answers: DataFrame, queries: DataFrame, tree: Tree, config: T
     """``answers`` with the tree's confidence and the product of correctness on the query's own route."""
     scratch = Scratch(answers.sparkSession, "guarantee")
     leaf = descend(queries, tree, config, scratch)
-    way = leaf.select("query_id", F.explode(ancestors("leaf")).alias("node_id")).join(tree.nodes.select("node_id", "correctness"), "node_id")
+    way = look_up(leaf.select("query_id", F.explode(ancestors("leaf")).alias("node_id")), tree.nodes.select("node_id", "correctness"), tree.height())
     own = way.groupBy("query_id").agg(F.product("correctness").alias("route_confidence"))
     root = tree.nodes.where("node_id = 1").select("confidence")
     return answers.join(own, "query_id").crossJoin(F.broadcast(root))  # one row
@@ -149,7 +162,7 @@ def answer(tree: Tree, queries: DataFrame, config: TreeConfig = TreeConfig(), mo
 
 def best_sub_windows(queries: DataFrame, objects: DataFrame, k: int, config: TreeConfig = TreeConfig(), hop: int = 1) -> DataFrame:
     """Queries shorter than the windows: (query_id, rank, stream_id, d, at), by the best place in each window."""
-    pairs = objects.select("stream_id", "w").join(F.broadcast(queries.select("query_id", "q")), F.lit(True))
+    pairs = _against_all(queries.select("query_id", "q"), objects.select("stream_id", "w"))
     parts = pairs.withColumn("at", F.explode(F.expr(f"sequence(0, greatest(0, size(w) - size(q)), {hop})"))).select("query_id", "q", "stream_id", "at", F.expr("slice(w, at + 1, size(q))").alias("part"))
     scored = parts.select("query_id", "stream_id", "at", distance("q", "part", config.metric, config.gap).alias("d"))
     one = scored.groupBy("query_id", "stream_id").agg(F.min(F.struct("d", "at")).alias("x")).select("query_id", "stream_id", F.lit(k).alias("k"), "x.d", "x.at")

@@ -26,6 +26,13 @@ class Tree:
     members: DataFrame
     objects: DataFrame
     update_no: int = 0
+    _height: int | None = None
+
+    def height(self) -> int:
+        """The largest level: one number, looked up once for each version."""
+        if self._height is None:
+            self._height = self.nodes.agg(F.max("level")).first()[0] or 0
+        return self._height
 
     def cut(self, scratch: Scratch) -> Tree:
         """All three written and read back, so that the next round starts from a flat plan."""
@@ -56,6 +63,23 @@ def under(node_id: str | Column, top: int) -> Column:
     return (n >= top) & (F.call_function("shiftright", n, F.greatest(F.lit(0), depth(n) - (top.bit_length() - 1))) == top)
 
 
+#: Nodes above this level number fewer than 2**TOP, so they may be broadcast whatever the number of objects.
+TOP = 12
+
+
+def look_up(rows: DataFrame, nodes: DataFrame, height: int) -> DataFrame:
+    """``rows`` joined to ``nodes`` on node_id.
+
+    The topmost nodes are met by all objects, so they would be hot keys of a shuffle; being few they are broadcast. Deeper ones
+    are shuffled, and have at most a 2**TOP-th of the rows each, as cuts are medians.
+    """
+    if height < TOP:
+        return rows.join(F.broadcast(nodes), "node_id")
+    few = 1 << TOP
+    upper = rows.where(F.col("node_id") < few).join(F.broadcast(nodes.where(F.col("node_id") < few)), "node_id")
+    return upper.unionByName(rows.where(F.col("node_id") >= few).join(nodes.where(F.col("node_id") >= few), "node_id"))
+
+
 def terminal(tree: Tree) -> DataFrame:
     """(stream_id, node_id): the leaf of each object."""
     return tree.objects.select("stream_id", F.col("leaf_id").alias("node_id"))

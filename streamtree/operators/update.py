@@ -14,7 +14,7 @@ from ..plans.store import Scratch
 from .build import SUBTREE, _finish, construct, subtree_rows
 from .confidence import refresh, roll_up
 from .kernels import LocalTree, Node
-from .model import NODES, Tree, under
+from .model import NODES, Tree, look_up, under
 
 
 def change_sizes(changes: DataFrame, config: TreeConfig) -> DataFrame:
@@ -28,7 +28,7 @@ def losses(tree: Tree, sizes: DataFrame, config: TreeConfig) -> DataFrame:
 
     Pivot distances are the cached ones; the sum is made in each task first, so the root, which every change meets, is no hot key.
     """
-    rows = sizes.join(tree.members, "stream_id").join(tree.nodes.where("p1 is not null").select("node_id", "cut"), "node_id")
+    rows = look_up(sizes.join(tree.members, "stream_id"), tree.nodes.where("p1 is not null").select("node_id", "cut"), tree.height())
     alpha = displacement("delta", "d1", "d2", "cut", config.form)
     certain = cannot_cross("delta", "d1", "d2", "cut") if config.safe else None
     return rows.groupBy("node_id").agg(F.sum(p_cross(alpha, config, certain)).alias("loss"))
@@ -66,9 +66,8 @@ def descend(tree: Tree, objects: DataFrame, config: TreeConfig) -> DataFrame:
     scratch = Scratch(objects.sparkSession, "descend")
     here = scratch.cut(objects.select("stream_id", "w").withColumn("node_id", F.lit(1).cast("long")))
     out = None
-    top = tree.nodes.agg(F.max("level")).first()[0] or 0
-    for _ in range(top + 1):
-        rows = here.join(tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), "node_id")
+    for _ in range(tree.height() + 1):
+        rows = look_up(here, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height())
         far = rows.select("node_id", "stream_id", "w", "cut", "is_leaf", distance("w", "p1", config.metric, config.gap).alias("d1"), distance("w", "p2", config.metric, config.gap).alias("d2"))
         sided = scratch.cut(far.withColumn("side", F.when(F.coalesce(F.col("d1") - F.col("d2") <= F.col("cut"), F.lit(True)), 1).otherwise(2)))
         step = sided.select("node_id", "stream_id", "side", F.coalesce("d1", F.lit(0)).alias("d1"), F.coalesce("d2", F.lit(0)).alias("d2"))
