@@ -87,7 +87,14 @@ class WindowIndex:
     def __init__(self, rows: list[tuple[str, list[str]]]):
         self.windows = [w.encode() for w, _ in rows]
         self.items = [sorted(set(i)) for _, i in rows]
-        self.shingles = [[(min(SHINGLE, len(words)), _hashed(s)) for s in _shingles(words)] for words in (w.split(b" ") for w in self.windows)]
+        known: dict[bytes, int] = {}  # neighbouring windows share all shingles but one
+        self.shingles = []
+        for words in (w.split(b" ") for w in self.windows):
+            own = _shingles(words)
+            for s in own:
+                if s not in known:
+                    known[s] = _hashed(s)
+            self.shingles.append([(min(SHINGLE, len(words)), known[s]) for s in own])
         self.keys: dict[int, np.ndarray] = {k: np.array(sorted({h for x in self.shingles for n, h in x if n == k}), np.uint64) for k in {n for x in self.shingles for n, _ in x}}
 
     def order(self, counts: dict[tuple[int, int], int]) -> None:
