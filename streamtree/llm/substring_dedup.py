@@ -7,8 +7,9 @@ bytes up, about twice that on average. In a passage that repeats a short period
 k-th ends a chunk, so that such passages have copied chunks wherever they begin.
 
 Chunks with the same 128-bit digest are copies. A repeat is a run of neighbouring copied chunks of at least ``least``
-bytes: single short chunks that happen to recur are left alone. The occurrence that stays is the first by (doc_id,
-place); all others may be removed.
+bytes: single short chunks that happen to recur are left alone. Of each chunk the occurrence that stays is the first by
+(doc_id, place); all others may be removed. A run that holds both kinds is cut into spans where the kind changes, so that
+what follows or precedes a known passage stays once.
 
 Null texts have no chunks. Repeated rows repeat each other: with the same doc_id the place decides, and rows that agree in
 both keep their text.
@@ -121,7 +122,7 @@ def chunks(docs: DataFrame, reach: int = REACH, extra: list[str] | None = None)
 
 
 def repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataFrame:
-    """(doc_id, lo, hi, first): runs of copied chunks by byte place; ``first`` if every chunk of the run is where it occurs first."""
+    """(doc_id, lo, hi, first): spans of the runs of copied chunks by byte place; ``first`` if every chunk of the span is where it occurs first."""
     scratch = Scratch(docs.sparkSession, "chunks")
     all_chunks = chunks(docs, reach)
     place = F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31) + F.col("lo")  # one number, so that the sums below stay hashed
@@ -129,12 +130,15 @@ def repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataFrame:
     firsts = scratch.cut(firsts)
     copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "k", "lo", "hi", F.coalesce(place == F.col("first"), F.lit(False)).alias("own")))
     by = Window.partitionBy("doc_id").orderBy("k", "lo")
-    runs = copied.distinct().withColumn("run", F.col("k") - F.row_number().over(by))
-    return runs.groupBy("doc_id", "run").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first")).where(F.col("hi") - F.col("lo") >= least).drop("run")
+    turned = F.coalesce(F.col("own") != F.lag("own").over(by), F.lit(False)).cast("int")
+    rows = copied.distinct().select("*", (F.col("k") - F.row_number().over(by)).alias("run"), turned.alias("turned")).withColumn("part", F.sum("turned").over(by.rowsBetween(Window.unboundedPreceding, 0)))
+    parts = rows.groupBy("doc_id", "run", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first"))
+    whole = Window.partitionBy("doc_id", "run")
+    return parts.select("doc_id", "lo", "hi", "first", (F.max("hi").over(whole) - F.min("lo").over(whole)).alias("size")).where(F.col("size") >= least).drop("size")
 
 
 def with_repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataFrame:
-    """(doc_id, n_bytes, n_spans, repeat_bytes, removable_bytes, has_repeat, spans) of every row; ``spans``: "lo-hi" of each run in order, with ``*`` for the first occurrence."""
+    """(doc_id, n_bytes, n_spans, repeat_bytes, removable_bytes, has_repeat, spans) of every row; ``spans``: "lo-hi" of each span in order, with ``*`` for the first occurrence."""
     found = repeats(docs, least, reach)
     size = F.col("hi") - F.col("lo")
     by = found.groupBy("doc_id").agg(

@@ -203,6 +203,24 @@ def test_repeats(spark, odd_docs, no_docs, words):
     assert substring_dedup.with_repeats(no_docs).count() == 0
 
 
+def test_what_follows_a_known_passage_stays_once(spark, words):
+    rng = random.Random(10)
+    prose = lambda n: " ".join(rng.choice(words) for _ in range(n))
+    x, z = prose(100), prose(100)
+    docs = [(1, x), (2, x + " " + z), (3, x + " " + z)]
+    got = {r["doc_id"]: r for r in substring_dedup.with_repeats(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    left = {}
+    for i, text in docs:
+        raw = text.encode()
+        for span in reversed(list(filter(None, got[i]["spans"].split(",")))):
+            a, b = map(int, span.rstrip("*").split("-"))
+            raw = raw if span.endswith("*") else raw[:a] + raw[b:]
+        left[i] = raw.decode()
+        assert len(text.encode()) - len(raw) == got[i]["removable_bytes"] <= got[i]["repeat_bytes"]
+    assert left[1] == x and left[3] == ""
+    assert left[2].endswith(z) and len(left[2]) - len(z) < 150
+
+
 # -- tokens
 
 
