@@ -7,7 +7,10 @@ bytes up, about twice that on average. In a passage that repeats a short period
 k-th ends a chunk, so that such passages have copied chunks wherever they begin.
 
 Chunks with the same 128-bit digest are copies. A repeat is a run of neighbouring copied chunks of at least ``least``
-bytes: single short chunks that happen to recur are left alone. Of each chunk the occurrence that stays is the first by
+bytes, or one that a copied passage of over 50 words may surround: single short chunks that happen to recur are left alone.
+A copied passage reaches less than ``reach + 32`` bytes beyond the chunk before its run and less than ``reach`` beyond the one
+after it, as ends further inside are found in every copy; so a run with at most 50 words begun between these places has no such
+passage, and any other may have. A passage without two chunk ends that far inside has no whole chunk and can't be found. Of each chunk the occurrence that stays is the first by
 (doc_id, place); all others may be removed. A run that holds both kinds is cut into spans where the kind changes, so that
 what follows or precedes a known passage stays once.
 
@@ -96,8 +99,25 @@ def chunk_ends(block: Block, reach: int = REACH) -> tuple[np.ndarray, np.ndarray
     return ends, np.searchsorted(ends, block.offsets, side="right")
 
 
+def _around(block: Block, starts: np.ndarray, ends: np.ndarray, row: np.ndarray, first: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
+    """Words of the row begun before the earliest place a copied passage around each chunk can begin, and before the latest it can end."""
+    if not len(ends):
+        return np.zeros(0, np.int32), np.zeros(0, np.int32)
+    solid = block.data > 32
+    begun = solid.copy()
+    begun[1:] &= ~solid[:-1]
+    edges = block.offsets[:-1][block.offsets[:-1] < len(solid)]
+    begun[edges] = solid[edges]
+    words = np.r_[0, np.cumsum(begun, dtype=np.int32)]
+    lo, hi = block.offsets[row], block.offsets[row + 1]
+    k = np.arange(len(ends))
+    before = starts[np.maximum(k - 1, first[row])] - (reach + 32)
+    after = ends[np.minimum(k + 1, first[row + 1] - 1)] + reach
+    return (words[np.maximum(before, lo)] - words[lo]).astype(np.int32), (words[np.minimum(after, hi)] - words[lo]).astype(np.int32)
+
+
 def chunks(docs: DataFrame, reach: int = REACH, extra: list[str] | None = None) -> DataFrame:
-    """(doc_id, k, lo, hi, d1, d2): every chunk with its place and digest."""
+    """(doc_id, k, lo, hi, w1, w2, d1, d2): every chunk with its place and digest; a copied passage that has this chunk as its first begins after ``w1`` words of the row at least, one that has it as its last ends after ``w2`` at most."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -110,31 +130,34 @@ def chunks(docs: DataFrame, reach: int = REACH, extra: list[str] | None = None)
                 size = np.diff(first)
                 row = np.repeat(np.arange(block.hi - block.lo), size)
                 base = block.offsets[row]
+                w1, w2 = _around(block, starts, ends, row, first, reach)
                 for lo in range(0, len(ends), 1 << 16):
                     s = slice(lo, lo + (1 << 16))
                     yield pa.RecordBatch.from_arrays(
-                        [batch.column(0).take(pa.array(block.lo + row[s])), *(pa.array(x) for x in ((np.arange(len(ends)) - first[row])[s].astype(np.int32), (starts - base)[s].astype(np.int32), (ends - base)[s].astype(np.int32), np.ascontiguousarray(two[s, 0]), np.ascontiguousarray(two[s, 1])))],
-                        ["doc_id", "k", "lo", "hi", "d1", "d2"],
+                        [batch.column(0).take(pa.array(block.lo + row[s])), *(pa.array(x) for x in ((np.arange(len(ends)) - first[row])[s].astype(np.int32), (starts - base)[s].astype(np.int32), (ends - base)[s].astype(np.int32), w1[s], w2[s], np.ascontiguousarray(two[s, 0]), np.ascontiguousarray(two[s, 1])))],
+                        ["doc_id", "k", "lo", "hi", "w1", "w2", "d1", "d2"],
                     )
 
     source = docs.select("doc_id", F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, k int, lo int, hi int, d1 long, d2 long")
+    return source.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, k int, lo int, hi int, w1 int, w2 int, d1 long, d2 long")
 
 
-def repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataFrame:
+def repeats(docs: DataFrame, least: int = 150, reach: int = REACH, most_words: int = 50) -> DataFrame:
     """(doc_id, lo, hi, first): spans of the runs of copied chunks by byte place; ``first`` if every chunk of the span is where it occurs first."""
     scratch = Scratch(docs.sparkSession, "chunks")
     all_chunks = chunks(docs, reach)
     place = F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31) + F.col("lo")  # one number, so that the sums below stay hashed
     firsts = all_chunks.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1").select("d1", "d2", "first")
     firsts = scratch.cut(firsts)
-    copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "k", "lo", "hi", F.coalesce(place == F.col("first"), F.lit(False)).alias("own")))
+    copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "k", "lo", "hi", "w1", "w2", F.coalesce(place == F.col("first"), F.lit(False)).alias("own")))
     by = Window.partitionBy("doc_id").orderBy("k", "lo")
     turned = F.coalesce(F.col("own") != F.lag("own").over(by), F.lit(False)).cast("int")
     rows = copied.distinct().select("*", (F.col("k") - F.row_number().over(by)).alias("run"), turned.alias("turned")).withColumn("part", F.sum("turned").over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    parts = rows.groupBy("doc_id", "run", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first"))
+    parts = rows.groupBy("doc_id", "run", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first"), F.min("w1").alias("w1"), F.max("w2").alias("w2"))
     whole = Window.partitionBy("doc_id", "run")
-    return parts.select("doc_id", "lo", "hi", "first", (F.max("hi").over(whole) - F.min("lo").over(whole)).alias("size")).where(F.col("size") >= least).drop("size")
+    across = lambda a, b: F.max(b).over(whole) - F.min(a).over(whole)
+    sizes = parts.select("doc_id", "lo", "hi", "first", across("lo", "hi").alias("size"), across("w1", "w2").alias("words"))
+    return sizes.where((F.col("size") >= least) | (F.col("words") > most_words)).drop("size", "words")
 
 
 def with_repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataFrame:

@@ -221,6 +221,19 @@ def test_what_follows_a_known_passage_stays_once(spark, words):
     assert left[2].endswith(z) and len(left[2]) - len(z) < 150
 
 
+def test_short_passages_of_over_50_words(spark, words):
+    rng = random.Random(11)
+    prose = lambda n: " ".join(rng.choice(words) for _ in range(n))
+    brief = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randint(1, 5)))
+    docs = []
+    for i in range(40):
+        passage = " ".join(brief() for _ in range(51))
+        docs += [(2 * i, prose(40) + " " + passage + " " + prose(40)), (2 * i + 1, prose(60) + "\n" + passage + "\n" + prose(20))]
+    alone = [(1000 + i, prose(200)) for i in range(40)]
+    got = substring_dedup.with_repeats(spark.createDataFrame(docs + alone, "doc_id long, text string")).where("has_repeat").collect()
+    assert {r["doc_id"] for r in got} == set(range(80))
+
+
 # -- tokens
 
 
