@@ -66,6 +66,17 @@ def within(queries: DataFrame, objects: DataFrame, r: int, config: TreeConfig =
     return pairs.select("query_id", "stream_id", distance("q", "w", config.metric, config.gap).alias("d")).where(F.col("d") <= r)
 
 
+def copies(objects: DataFrame, gap: int = 0) -> DataFrame:
+    """(query_id, stream_id): every object at ERP distance zero from one of a smaller id, with the smallest such id.
+
+    Distance zero means the same values in the same order but for gap values, so classes are found by digest and no pair is made.
+    """
+    solid = F.filter("w", lambda x: x != gap)
+    rows = objects.select("stream_id", F.sha2(F.array_join(solid.cast("array<string>"), ","), 256).alias("digest"))
+    firsts = rows.groupBy("digest").agg(F.min("stream_id").alias("query_id"), F.count("*").alias("n")).where("n > 1").drop("n")
+    return rows.join(firsts, "digest").where("query_id < stream_id").select("query_id", "stream_id")
+
+
 def _pivot_distances(at: DataFrame, tree: Tree, config: TreeConfig) -> DataFrame:
     """``at`` (query_id, q, node_id, ...) with psi, cut, is_leaf of its nodes."""
     rows = look_up(at, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height())

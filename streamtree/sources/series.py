@@ -167,9 +167,11 @@ def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("stream_id"), F.expr("transform(embedding, x -> cast(round(cast(x as double) * 1000000) as bigint))").alias("w"), "label")
 
 
-def word_lengths(df: DataFrame, key: str, text: str = "text", most: int = 64) -> DataFrame:
-    """Texts as series of the lengths of their first words."""
-    return df.select(F.col(key).alias("stream_id"), F.expr(f"transform(slice(filter(split({text}, '[ \\\\n]+'), x -> x <> ''), 1, {most}), x -> cast(length(x) as bigint))").alias("w")).where(F.size("w") > 0)
+def word_lengths(df: DataFrame, key: str, text: str = "text", most: int | None = 64) -> DataFrame:
+    """Texts as series of the lengths of their first words, or of all words if ``most`` is None."""
+    words = f"filter(split({text}, '[ \\\\n]+'), x -> x <> '')"
+    first = words if most is None else f"slice({words}, 1, {most})"
+    return df.select(F.col(key).alias("stream_id"), F.expr(f"transform({first}, x -> cast(length(x) as bigint))").alias("w")).where(F.size("w") > 0)
 
 
 def read_series(spark: SparkSession, path: str, form: str = "csv") -> DataFrame:

@@ -220,10 +220,8 @@ def q_vector_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def q_text_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents' word lengths as series: pairs at distance zero by their areas and bounds, exact copies among them."""
-    w = S.word_lengths(S.table(spark, sf_dir, "documents").where("doc_id < 300"), "doc_id")
-    queries = w.select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"))
-    return knn.within(queries, w, 0).where("query_id < stream_id").select("query_id", "stream_id")
+    """All documents' word lengths as series: each document at distance zero from an earlier one, exact copies among them, with the first such document."""
+    return knn.copies(S.word_lengths(S.table(spark, sf_dir, "documents"), "doc_id", most=None))
 
 
 def _knn_sql(update: int | None) -> str:

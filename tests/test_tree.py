@@ -7,6 +7,7 @@ from streamtree.functions.distance import erp_batch
 from streamtree.operators import build, confidence, kernels, knn, metrics, model, policy, update
 from streamtree.operators.kernels import LocalTree
 from streamtree.operators.replay import replay
+from streamtree.workloads import trees
 
 WALKS = np.cumsum(np.random.RandomState(4).randint(-100, 101, (60, 120)), axis=1)
 
@@ -186,3 +187,30 @@ def test_roll_up_by_hand(spark):
     rolled = confidence.roll_up(nodes)
     gains = {r.node_id: round(r.gain, 9) for r in policy.benefits(rolled, TreeConfig(exclude_root=False)).collect()}
     assert gains == {1: 1.7, 2: 1.0}
+
+
+def test_text_copies_are_all_pairs_at_distance_zero(spark, tmp_path):
+    rng = np.random.default_rng(4)
+    word = lambda: "x" * int(rng.integers(1, 4))
+    prose = lambda n: " ".join(word() for _ in range(n))
+    long = prose(80)
+    texts = {1: long, 2: long + " x", 305: long, 306: long.replace("x", "y"), 400: prose(5), 500: long, 501: "", 502: None}
+    texts |= {600 + i: prose(2) for i in range(30)}
+    spark.createDataFrame(list(texts.items()), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    series = {i: [len(x) for x in t.split()] for i, t in texts.items() if t}
+
+    def erp(a, b):
+        row = np.cumsum([0, *b]).tolist()
+        for x in a:
+            old, row = row, [row[0] + x]
+            for j, y in enumerate(b):
+                row.append(min(old[j] + abs(x - y), old[j + 1] + x, row[j] + y))
+        return row[-1]
+
+    pairs = {(i, j) for i in series for j in series if i < j and erp(series[i], series[j]) == 0}
+    got = {(r["query_id"], r["stream_id"]) for r in trees.q_text_copies(spark, str(tmp_path)).collect()}
+    members: dict = {}
+    for first, other in got:
+        members.setdefault(first, {first}).add(other)
+    assert {(i, j) for m in members.values() for i in m for j in m if i < j} == pairs and len(got) == len({j for _, j in got})
+    assert {(1, 305), (1, 306), (1, 500)} <= got
