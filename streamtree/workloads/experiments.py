@@ -101,9 +101,8 @@ def w8_bound_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w9_sample_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One query window of ten streams, and the most similar windows at any place of all of them."""
-    points = walks(spark, sf_dir).where("stream_id < 10")
-    history = S.history_windows(points, 20, 5)
+    """The last window of the last stream, and the most similar windows at any place of all streams."""
+    history = S.history_windows(walks(spark, sf_dir), 20, 5)
     objects = history.select((F.col("stream_id") * 1_000_000 + F.col("end_tick")).alias("stream_id"), "w")
     query = objects.orderBy(F.desc("stream_id")).limit(1).select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"), F.lit(5).alias("k"))
     near = knn.exact(query, objects)

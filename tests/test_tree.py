@@ -7,7 +7,7 @@ from streamtree.functions.distance import erp_batch
 from streamtree.operators import build, confidence, kernels, knn, metrics, model, policy, update
 from streamtree.operators.kernels import LocalTree
 from streamtree.operators.replay import replay
-from streamtree.workloads import trees
+from streamtree.workloads import experiments, trees
 
 WALKS = np.cumsum(np.random.RandomState(4).randint(-100, 101, (60, 120)), axis=1)
 
@@ -214,3 +214,16 @@ def test_text_copies_are_all_pairs_at_distance_zero(spark, tmp_path):
         members.setdefault(first, {first}).add(other)
     assert {(i, j) for m in members.values() for i in m for j in m if i < j} == pairs and len(got) == len({j for _, j in got})
     assert {(1, 305), (1, 306), (1, 500)} <= got
+
+
+def test_sample_answers_come_from_all_streams(spark, monkeypatch):
+    rng = np.random.RandomState(8)
+    series = {i: rng.randint(-50, 51, 60).cumsum() for i in range(30)}
+    series[12] = series[29][::-1].copy()
+    series[12][10:30] = series[29][-20:]
+    rows = [(i, t, int(v)) for i, vs in series.items() for t, v in enumerate(vs)]
+    monkeypatch.setattr(experiments, "walks", lambda s, d: s.createDataFrame(rows, "stream_id long, tick long, v long"))
+    got = [(r["d"], r["stream"], r["end_tick"]) for r in experiments.w9_sample_answers(spark, "").orderBy("rank").collect()]
+    q = series[29][-20:][None]
+    every = [(int(erp_batch(q, vs[e - 20 : e][None])[0]), i, e - 1) for i, vs in series.items() for e in range(20, 61, 5) if (i, e) != (29, 60)]
+    assert got == sorted(every)[:5] and got[0] == (0, 12, 29)
