@@ -74,8 +74,8 @@ def w5_accuracy_by_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trace.groupBy("policy", "streams").agg(F.avg("accuracy").alias("mean_accuracy"))
 
 
-def w6_long_run(spark: SparkSession, sf_dir: str, updates: int = 400, measure: int = 20) -> DataFrame:
-    """First measured update below 80 % accuracy, on few long streams."""
+def w6_long_run(spark: SparkSession, sf_dir: str, updates: int = 4000, measure: int = 20) -> DataFrame:
+    """First measured update below 80 % accuracy, on few long streams; shorter streams are followed to their end."""
     points = S.normalise(S.integrate(S.hashed_prices(spark, sf_dir, 75)))
     configs = {f"{p}/75/20": BASE.with_(policy=p) for p in ("migrate", "threshold", "frozen")}
     trace = replay_grid(points, configs, updates, measure)

@@ -227,3 +227,15 @@ def test_sample_answers_come_from_all_streams(spark, monkeypatch):
     q = series[29][-20:][None]
     every = [(int(erp_batch(q, vs[e - 20 : e][None])[0]), i, e - 1) for i, vs in series.items() for e in range(20, 61, 5) if (i, e) != (29, 60)]
     assert got == sorted(every)[:5] and got[0] == (0, 12, 29)
+
+
+def test_long_run_follows_4000_updates(spark, monkeypatch):
+    class Asked(Exception):
+        pass
+
+    def grid(points, configs, updates, measure):
+        raise Asked(updates)
+
+    monkeypatch.setattr(experiments, "replay_grid", grid)
+    with pytest.raises(Asked, match="^4000$"):
+        experiments.QUERIES["w6_long_run"](spark, "/root/testdata/sf0.001")
