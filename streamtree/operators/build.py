@@ -36,13 +36,14 @@ def tables_of(tree: LocalTree) -> tuple[pd.DataFrame, pd.DataFrame]:
 
 
 def candidate_pairs(frontier: DataFrame, config: TreeConfig) -> DataFrame:
-    """(node_id, pair, a_id, a, b_id, b): neighbours in each node's random order, the first ``pairs`` of them.
+    """(node_id, pair, a_id, a, b_id, b): neighbours in each node's random order, the first ``pairs`` of them or all.
 
-    Only the members of smallest rank are kept, by a limit within groups that works before the shuffle.
+    With a bound only the members of smallest rank are kept, by a limit within groups that works before the shuffle.
     """
-    most = 2 * (config.pairs or 1_000_000) if config.pivots == "spread" else 2
+    most = 2 if config.pivots != "spread" else None if config.pairs is None else 2 * config.pairs
     by = Window.partitionBy("node_id").orderBy(F.expr(mixed(config.seed, "node_id", "stream_id")), "stream_id")
-    ranked = frontier.select("node_id", "stream_id", "w", (F.row_number().over(by) - 1).alias("r")).where(F.col("r") < most)
+    ranked = frontier.select("node_id", "stream_id", "w", (F.row_number().over(by) - 1).alias("r"))
+    ranked = ranked if most is None else ranked.where(F.col("r") < most)
     pick = lambda c, i: F.max(F.when(F.col("r") % 2 == i, F.col(c)))
     pairs = ranked.groupBy("node_id", F.floor(F.col("r") / 2).cast("int").alias("pair"))
     return pairs.agg(pick("stream_id", 0).alias("a_id"), pick("w", 0).alias("a"), pick("stream_id", 1).alias("b_id"), pick("w", 1).alias("b")).where("b is not null")

@@ -239,3 +239,10 @@ def test_long_run_follows_4000_updates(spark, monkeypatch):
     monkeypatch.setattr(experiments, "replay_grid", grid)
     with pytest.raises(Asked, match="^4000$"):
         experiments.QUERIES["w6_long_run"](spark, "/root/testdata/sf0.001")
+
+
+def test_all_pairs_have_no_bound(spark):
+    frontier = spark.range(9).select(F.lit(1).cast("long").alias("node_id"), F.col("id").alias("stream_id"), F.array("id").alias("w"))
+    plan = lambda pairs: build.candidate_pairs(frontier, TreeConfig(pairs=pairs))._jdf.queryExecution().analyzed().toString()
+    assert " < 6" in plan(3) and " < " not in plan(None)
+    assert build.candidate_pairs(frontier, TreeConfig(pairs=None)).count() == 4
