@@ -9,9 +9,9 @@ taken from it later on with their steps; an arc made by a gadget is kept as the
 A gadget therefore costs a constant, and the whole table of states and labels is never laid out: rows of it are filled
 when first asked for, and kept.
 
-Encoding reads a piece by table-driven transitions over its prefixes: of the tokens that end at a place, exactly one
-has an arc from the state that its start was read to. Decoding emits the labels of the arcs, as the file's library
-does without a decoder: token strings with a blank between them.
+Encoding is a search with backtracking: at each place the longest token that begins there is tried, then shorter ones, and
+a token is taken if the automaton, asked lazily, has its arc behind the token before; a place without any is given up.
+Decoding emits the labels of the arcs, as the file's library does without a decoder: token strings with a blank between them.
 
 Chunks (runs between blanks) recur, so their ids are kept in a bounded table. Null texts count as empty: no ids, and
 an empty decoded text.
