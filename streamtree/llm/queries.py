@@ -10,6 +10,10 @@ from pyspark.sql import functions as F
 from . import bpe_automaton, chat, decontaminate, embed_dedup, pii, quality, simhash, substring_dedup, token_count, toxicity
 
 
+#: The key of the pseudonyms of test tables; real ones need a secret.
+PUBLIC_KEY = "a public key for test tables"
+
+
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -70,8 +74,8 @@ def op6_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document with pseudonyms for personal strings."""
-    return pii.pseudonymise(_texts(spark, sf_dir), count="n_replaced")
+    """Every document with pseudonyms for personal strings, under a public key, as these are test tables."""
+    return pii.pseudonymise(_texts(spark, sf_dir), PUBLIC_KEY, count="n_replaced")
 
 
 def op8_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -364,24 +364,75 @@ def test_pseudonyms(spark, odd_docs, no_docs):
     phones = [f"+1 ({rng.randrange(1000):03}) 555-{rng.randrange(10_000):04}" for _ in range(20)]
     mails = [f"user.{i}@mail{i % 7}.example.com" for i in range(20)]
     tokens = ["".join(rng.choice("0123456789abcdef") for _ in range(40)) for _ in range(10)]
-    ssns = [f"{rng.randrange(100, 999)}-{rng.randrange(10, 99)}-{rng.randrange(1000, 9999)}" for _ in range(10)]
-    every = [*cards, *valid, *ips, *dates, *phones, *mails, *tokens, *ssns]
+    keys = ["sk-" + "".join(rng.choice("abcXYZ012") for _ in range(n)) for n in (20, 90, 300)] + ["ghp_" + "aB3" * 12, "AKIA" + "AB12" * 4]
+    ssns = [f"{rng.choice([1, 234, 665, 667, 899]):03}-{rng.randrange(1, 100):02}-{rng.randrange(1, 10_000):04}" for _ in range(10)]
+    every = [*valid, *ips, *dates, *phones, *mails, *tokens, *keys, *ssns]
     docs = spark.createDataFrame([(i, f"before {x}, after") for i, x in enumerate(every)] + [(1000 + i, f"again {x}!!") for i, x in enumerate(every)], "doc_id long, text string")
-    got = {r["doc_id"]: r for r in pii.pseudonymise(docs.withColumn("n", F.lit("clash")), count="n").collect()}
+    got = {r["doc_id"]: r for r in pii.pseudonymise(docs.withColumn("n", F.lit("clash")), "key", count="n").collect()}
     new = [got[i]["text"].removeprefix("before ").removesuffix(", after") for i in range(len(every))]
+    by = dict(zip(every, new, strict=True))
     assert all(got[i]["n"] == 1 and n != x for i, (x, n) in enumerate(zip(every, new, strict=True)))
     assert all(got[1000 + i]["text"] == f"again {n}!!" for i, n in enumerate(new))  # equal values stay linked
     assert len(set(new)) == len(set(every))  # and different ones apart
-    assert all(luhn(n) == luhn(x) and len(n) == len(x) for x, n in zip(every[:80], new[:80], strict=True))
+    assert all(luhn(by[x]) and len(by[x]) == 16 for x in valid)
     shape = lambda s: re.sub("[0-9]", "9", re.sub("[a-f]", "a", s))
-    for x, n in zip([*dates, *phones, *ssns], [*new[100:140], *new[-10:]], strict=True):
-        assert shape(x) == shape(n)
-    assert all(max(map(int, n.split("."))) < 256 for n in new[80:100])
-    assert all(re.fullmatch(r"\d{4}-(0[1-9]|1[0-2])-(0[1-9]|[12]\d|3[01])", n) for n in new[100:120])
+    assert all(shape(x) == shape(by[x]) for x in [*dates, *phones, *ssns, *valid])
+    assert all(re.fullmatch(pii.FORMS["ssn"], by[x]) for x in ssns)
+    assert all(max(map(int, by[x].split("."))) < 256 for x in ips)
+    assert all(re.fullmatch(r"\d{4}-(0[1-9]|1[0-2])-(0[1-9]|[12]\d|3[01])", by[x]) for x in dates)
+    assert all(len(by[x]) == len(x) and re.fullmatch(r"(sk-|ghp_)[A-Za-z0-9]+|AKIA[A-Z0-9]{16}", by[x]) for x in keys)
+    other = pii.pseudonymise(docs, "another key").where("doc_id < 1000").collect()
+    assert not {r["text"] for r in other} & {r["text"] for r in got.values()}
     clean = ["Apache License, Version 2.0.", "v3. in 2023 at 5 km, 1,234 items", "12345678", "3.14159", None, ""]
-    kept = pii.pseudonymise(spark.createDataFrame([(i, t) for i, t in enumerate(clean)], "doc_id long, text string"), count="n").orderBy("doc_id").collect()
+    clean += ["4111111111111112", "no such day 2001-02-30 or 31/04/2000", "000-12-3456 666-12-3456 912-34-5678 123-00-4567 123-45-0000", "01.2.3.4", "256.1.1.1", "+12 34 56", *cards[:5]]
+    clean = [c for c in clean if not (c and c.isdigit() and luhn(c))]
+    kept = pii.pseudonymise(spark.createDataFrame([(i, t) for i, t in enumerate(clean)], "doc_id long, text string"), "key", count="n").orderBy("doc_id").collect()
     assert [r["text"] for r in kept] == clean and all(r["n"] == 0 for r in kept)
-    assert pii.pseudonymise(odd_docs).count() == odd_docs.count() and pii.pseudonymise(no_docs).count() == 0
+    assert pii.pseudonymise(odd_docs, "key").count() == odd_docs.count() and pii.pseudonymise(no_docs, "key").count() == 0
+    with pytest.raises(ValueError):
+        pii.pseudonymise(no_docs, "")
+
+
+@pytest.mark.parametrize("forms", [["MM/dd/yyyy", "dd/MM/yyyy"], ["dd.MM.yyyy", "MM.dd.yyyy"], ["yyyy-MM-dd"]])
+def test_dates_of_a_format_never_meet(spark, forms):
+    """All days of 40 years in every reading: pseudonyms are dates of the format, and no two are the same."""
+    days = spark.range(40 * 365).select(F.expr("date_add(date'1899-12-01', cast(id as int))").alias("t"))
+    texts = days.select(F.explode(F.array(*[F.date_format("t", f) for f in forms])).alias("text")).distinct()
+    out = pii.pseudonymise(texts, "key", "n").withColumn("real", F.coalesce(*[F.expr(f"try_to_date(text, '{f}')") for f in forms]))
+    n, distinct, replaced, real = out.agg(F.count("*"), F.countDistinct("text"), F.sum("n"), F.count("real")).first()
+    assert n == distinct == replaced == real
+
+
+@pytest.mark.parametrize("form", ["ssn", "ip", "phone", "card"])
+def test_numbers_of_a_format_never_meet(spark, form):
+    """20 000 neighbouring values."""
+    n = F.lpad(F.col("id").cast("string"), 5, "0")
+    of = {
+        "ssn": F.concat(F.lit("66"), F.substring(n, 1, 1), F.lit("-"), F.substring(n, 2, 2), F.lit("-00"), F.substring(n, 4, 2)),
+        "ip": F.expr("concat_ws('.', '10', id % 7, id div 200, id % 200)"),
+        "phone": F.concat(F.lit("+44 20 555 "), n),
+        "card": F.concat(F.lit("4111 1111 111"), F.substring(n, 1, 1), F.lit(" "), F.substring(n, 2, 4)),
+    }[form]
+    texts = spark.range(20_000).select(of.alias("text")).distinct()
+    out = pii.pseudonymise(texts, "key", "n")
+    total, distinct, replaced = out.agg(F.count("*"), F.countDistinct("text"), F.sum("n")).first()
+    assert total == distinct and replaced >= {"ssn": 15_000, "ip": 20_000, "phone": 20_000, "card": 2000}[form]
+
+
+LONG = 1 << 20
+VERY_LONG = {
+    "labels": ("x a@b" + ".c" * LONG, 1), "local": ("a." * LONG + "@b.c", 1), "ats": ("a@" * LONG, 0), "digits": ("1" * LONG, 0), "hex": ("a1" * LONG, 1), "hex to a letter": ("a1" * LONG + "g", 0),
+    "key": ("sk-" + "Z" * LONG, 1), "dots": ("a@b.c" + "." * LONG, 1), "addresses": ("1.2.3.4 " * (LONG // 8), LONG // 8), "steps": ("1." * LONG, 0), "dates": ("13/03/2001 " * (LONG // 11), LONG // 11),
+    "ssns": ("123-45-6789 " * (LONG // 12), LONG // 12), "dashes": ("1-" * LONG, 0), "phones": ("+1 (017) 555-7713 " * (LONG // 18), LONG // 18), "plus": ("+1" * LONG, 0), "cards": ("4111 1111 1111 1111 " * (LONG // 20), LONG // 20),
+    "groups": ("4111 " * (LONG // 5), 0), "mails": ("a@b.cd " * (LONG // 7), LONG // 7), "hyphens": ("a@" + "-." * LONG, 1), "areas": ("(123) " * (LONG // 6), 0),
+}
+
+
+def test_very_long_personal_strings(spark):
+    """A megabyte or two of each form, and of what begins like one, neither ends the JVM nor takes long."""
+    texts = spark.createDataFrame([(k, t) for k, (t, _) in VERY_LONG.items()], "doc_id string, text string")
+    got = {r["doc_id"]: r["n"] for r in pii.pseudonymise(texts, "key", "n").select("doc_id", "n", F.length("text")).collect()}
+    assert got == {k: n for k, (_, n) in VERY_LONG.items()}
 
 
 def test_feistel_is_a_permutation(spark):
