@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from streamtree.llm import bpe_automaton, decontaminate, pii, quality, simhash
-from streamtree.llm.queries import word_vocabulary
+from streamtree.llm.queries import PUBLIC_KEY, word_vocabulary
 from streamtree.plans.store import Scratch
 
 
@@ -40,7 +40,7 @@ def keep_clean_of_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with pseudonyms for personal strings; ``n_chars`` follows the text."""
-    out = pii.pseudonymise(docs)
+    out = pii.pseudonymise(docs, PUBLIC_KEY)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(docs.columns)
