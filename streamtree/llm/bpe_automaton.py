@@ -1,20 +1,22 @@
 """BPE encoding and decoding by a tokenization automaton.
 
 The automaton's arcs are labelled with tokens, and it accepts exactly the token sequences that merging would give. It
-starts as one state with a loop for each symbol. Merges are added in the order of their rank, each by a gadget: for
-the merge of ``a`` and ``b`` into ``ab``, the state behind the arc ``a`` is replaced, for that arc, by a copy without its
-arc ``b``; and wherever ``a`` followed by ``b`` could be read, an arc ``ab`` leads to where ``b`` led. The state behind
-an arc hangs on its label alone, so a state is kept as the state it was copied from, the step of the copy, and the arcs
-taken from it later on with their steps; an arc made by a gadget is kept as the arc ``a`` it stands beside and its step.
-A gadget therefore costs a constant, and the whole table of states and labels is never laid out: rows of it are filled
-when first asked for, and kept.
-
-Encoding is a search with backtracking: at each place the longest token that begins there is tried, then shorter ones, and
-a token is taken if the automaton, asked lazily, has its arc behind the token before; a place without any is given up.
-Decoding emits the labels of the arcs, as the file's library does without a decoder: token strings with a blank between them.
+starts as one state with a loop for each symbol. Merges are compiled into it one after the other by a gadget: for the
+merge of ``a`` and ``b`` into ``ab``, the state behind the arcs ``a`` becomes a copy without its arc ``b``, and wherever
+``a`` followed by ``b`` could be read, an arc ``ab`` leads to where ``b`` led. All arcs of one label lead to one state, so
+the transition table is an array of the state behind each label, and a bit for each state and label that says whether the state has
+that arc. States, and labels that the same states have, share rows and columns of it until a gadget tells them apart; a file of
+49 000 merges has some 11 000 states and 14 000 kinds of labels, 20 MB. The driver compiles it once and broadcasts it.
+
+Encoding drives a pre-split word through the table. As every beginning of a word has one tokenization, each place is reached by one arc from an
+earlier place: of the tokens that end at the place, the one whose bit is set for the state where it begins. States are worked out for the
+places that are asked for, each once, from the word's beginning on and never taken back, so the time is in proportion to the word's length (by
+the number of sizes of tokens).
+The labels of the path that reaches the end are the ids. Decoding emits the labels of the arcs, as the file's library does without a
+decoder: token strings with a blank between them.
 
 Chunks (runs between blanks) recur, so their ids are kept in a bounded table. Null texts count as empty: no ids, and
-an empty decoded text.
+an empty decoded text. A file in which two merges make the same token is refused, as the state behind that token's arcs would hang on the merge.
 """
 
 from __future__ import annotations
@@ -27,139 +29,180 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark import Broadcast
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .blocks import blocks
 from .wordpieces import Recent, Splitter, Vocabulary, byte_letters
 
 KEPT = 200_000
-_ALWAYS = 1 << 60
+#: Words of more bytes have all their places worked out in order.
+_DEEP = 200
+#: Sizes of tokens that end in letters in which no token of three letters or more ends.
+_SHORT = (2, 1)
 
 
-class Automaton:
-    """States by the label last read; state -1 is the start."""
+class Table:
+    """States and arcs when all merges are in.
+
+    ``behind[label]`` is the state behind a label's arcs, ``kind[label]`` its column; bit ``state`` of ``arcs[kind]`` says whether the state has
+    arcs of that kind of label. State 0 is the start.
+    """
 
     def __init__(self, vocabulary: Vocabulary):
-        ids = self.ids = vocabulary.ids
-        size = max(ids.values()) + 1
-        self.labels = [""] * size
+        ids = vocabulary.ids
+        size = max(ids.values(), default=-1) + 1
+        made = {a + b for a, b in vocabulary.merges}
+        if len(made) < len(vocabulary.merges):
+            raise ValueError("two merges make the same token")
+        self.behind, self.kind = [0] * size, [0] * size
+        # kind 0: labels that every state has; kind 1: labels that none has
+        self._arcs = np.zeros((256, 32), np.uint8)
+        self._arcs[0] = 255
+        self._states, self._kinds = 1, 2
+        self._in_state, self._of_kind = [1 + size], [size, 1]  # how many labels share each; the start counts as one more
         for token, i in ids.items():
-            self.labels[i] = token
-        self.origin = array("i", [-1]) * size  # the state that the one behind this label was copied from
-        self.copied = array("q", [0]) * size  # the step of that copy
-        self.beside = array("i", [-1]) * size  # the arc beside which the arc of this label was made
-        self.made = array("q", [-1]) * size  # the step at which it was
-        self.taken: dict[int, int] = {}  # (state, label) in one number -> the step at which the arc was taken away
-        self.size = size
-        for step, (a, b) in enumerate(vocabulary.merges):
-            self._gadget(step, ids[a], ids[b], ids[a + b])
-        self.table: dict[int, bool] = {}
+            if token in made:
+                self._share(i, 1)
+        for a, b in vocabulary.merges:
+            self._gadget(ids[a], ids[b], ids[a + b])
+        self.arcs = [row.tobytes() for row in self._arcs[: self._kinds, : (self._states + 7) // 8]]
+        del self._arcs, self._in_state, self._of_kind  # only compiling needs them
+
+    def has(self, state: int, label: int) -> bool:
+        return bool(self.arcs[self.kind[label]][state >> 3] >> (state & 7) & 1)
+
+    def _share(self, label: int, kind: int) -> None:
+        self._of_kind[self.kind[label]] -= 1
+        self._of_kind[kind] += 1
+        self.kind[label] = kind
+
+    def _gadget(self, a: int, b: int, ab: int) -> None:
+        state = self.behind[a]
+        if not self._arcs[self.kind[b], state >> 3] >> (state & 7) & 1:
+            return  # b is never read after a
+        self._in_state[self.behind[ab]] -= 1
+        self.behind[ab] = self.behind[b]
+        self._in_state[self.behind[b]] += 1
+        self._own_state(a)
+        self._own_kind(b)
+        state = self.behind[a]
+        self._arcs[self.kind[b], state >> 3] &= 255 ^ 1 << (state & 7)
+        self._share(ab, self.kind[a])
+
+    def _own_state(self, label: int) -> None:
+        """A copy of the state behind a label, if other labels lead there too."""
+        old = self.behind[label]
+        if self._in_state[old] == 1:
+            return
+        new = self._states
+        if new >= self._arcs.shape[1] * 8:
+            self._arcs = np.pad(self._arcs, ((0, 0), (0, self._arcs.shape[1])))
+        arcs = self._arcs[: self._kinds]
+        bit = arcs[:, old >> 3] >> np.uint8(old & 7) & np.uint8(1)
+        arcs[:, new >> 3] = arcs[:, new >> 3] & np.uint8(255 ^ 1 << (new & 7)) | bit << np.uint8(new & 7)
+        self._in_state[old] -= 1
+        self._in_state.append(1)
+        self.behind[label], self._states = new, new + 1
+
+    def _own_kind(self, label: int) -> None:
+        """A copy of a label's column, if it shares it."""
+        old = self.kind[label]
+        if self._of_kind[old] == 1:
+            return
+        new = self._kinds
+        if new >= len(self._arcs):
+            self._arcs = np.pad(self._arcs, ((0, len(self._arcs)), (0, 0)))
+        self._arcs[new] = self._arcs[old]
+        self._of_kind.append(0)
+        self._kinds = new + 1
+        self._share(label, new)
+
+
+def _sizes(tokens: dict[str, int]) -> dict[str, list[int]]:
+    """Sizes of the tokens that end in the same three letters (or in fewer, for short tokens), the longest first."""
+    found: dict[str, set[int]] = {}
+    for token in tokens:
+        found.setdefault(token[-3:], set()).add(len(token))
+    return {end: sorted(set().union(*(found.get(end[k:], ()) for k in range(len(end)))), reverse=True) for end in found}
+
+
+class Automaton:
+    """A table, and the tokens' letters by which words are read."""
+
+    def __init__(self, vocabulary: Vocabulary, table: Table | None = None):
+        ids = vocabulary.ids
+        self.table = table or Table(vocabulary)
         self.letters, self.ending = byte_letters(), vocabulary.ending
-        inner = {t: i for t, i in ids.items() if not t.endswith(self.ending)}
-        #: Beginnings of tokens within pieces, with the ids of those that are tokens.
-        self.trie: dict[str, int] = {t[:k]: -1 for t in inner for k in range(1, len(t))} | inner
-        #: Letters of each token, and the longest token within pieces that begins it.
-        self.length, self.shorter = array("i", [0]) * size, array("i", [-1]) * size
+        self.labels = [""] * (max(ids.values(), default=-1) + 1)
+        #: Tokens within words and those that end a word, by their letters.
+        self.inner: dict[str, int] = {}
+        self.final: dict[str, int] = {}
         for token, i in ids.items():
-            letters = token.removesuffix(self.ending)
-            self.length[i] = len(letters)
-            self.shorter[i] = next((inner[letters[:k]] for k in range(len(letters) - 1, 0, -1) if letters[:k] in inner), -1)
-
-    def _gadget(self, step: int, a: int, b: int, ab: int) -> None:
-        self.taken.setdefault(a * self.size + b, step)
-        if self.made[ab] < 0:
-            self.beside[ab], self.made[ab] = a, step
-            self.origin[ab], self.copied[ab] = b, step
-
-    def _gone(self, state: int, label: int, until: int) -> bool:
-        """Whether the arc was taken from the state, or from one it was copied from before the copy, up to a step."""
-        taken, size = self.taken, self.size
-        while state >= 0:
-            step = taken.get(state * size + label)
-            if step is not None and step <= until:
-                return True
-            until = min(until, self.copied[state] - 1)
-            state = self.origin[state]
-        return False
-
-    def arc(self, state: int, label: int) -> bool:
-        """Whether the state has an arc of this label when all gadgets are in."""
-        if state < 0:
-            return True
-        key = state * self.size + label
-        known = self.table.get(key)
-        if known is None:
-            known, until, at = True, _ALWAYS, label
-            while at >= 0:  # an arc made beside another needs that one to be there at that step
-                if self._gone(state, at, until):
-                    known = False
-                    break
-                until = self.made[at]
-                at = self.beside[at]
-            if len(self.table) >= 1 << 18:
-                self.table.clear()
-            self.table[key] = known
-        return known
+            self.labels[i] = token
+            if token.endswith(self.ending):
+                self.final[token.removesuffix(self.ending)] = i
+            else:
+                self.inner[token] = i
+        self.inner_sizes, self.final_sizes = _sizes(self.inner), _sizes(self.final)
+        #: The state behind each label, that of no label (-1) being the start, and the column of each label.
+        self.behind = [*self.table.behind, 0]
+        self.column = [self.table.arcs[k] for k in self.table.kind]
+        self.complete = all(c in self.inner and c in self.final for c in self.letters)
 
     def encode(self, piece: str) -> list[int]:
-        """Ids of a piece; bytes that no token has are left out.
-
-        Every beginning of a piece has one path from the start at most, so a place that was once given up is never entered again.
-        """
-        ids, letters, trie, table, size = self.ids, self.letters, self.trie, self.table, self.size
-        word = "".join([letters[b] for b in piece.encode()])
+        """Ids of a piece; bytes that no token has are left out."""
+        final, behind, column = self.final, self.behind, self.column
+        word = piece if piece.isascii() and piece.isprintable() else "".join([self.letters[b] for b in piece.encode()])
+        if not self.complete:
+            ends = word[-1] in final
+            word = "".join([c for c in word[:-1] if c in self.inner]) + (word[-1] if ends else "")
         n = len(word)
-        whole = word + self.ending
-        label = ids.get(whole)
-        if n == 1 or (label is not None and self.single(label)):
-            return [] if label is None else [label]
-        path: list[int] = []
-        given_up: set[int] = set()
-        length, shorter = self.length, self.shorter
-        at, state = 0, -1
-        while True:
-            label = ids.get(whole[at:], -1)
-            if label < 0:  # the longest token that begins here
-                for j in range(at + 1, n):
-                    longer = trie.get(word[at:j])
-                    if longer is None:
-                        break
-                    if longer >= 0:
-                        label = longer
-            while True:
-                if label < 0:
-                    if not path:
-                        return self._without_unknown(word)
-                    given_up.add(at)
-                    label = path.pop()
-                    at -= length[label]
-                    state = path[-1] if path else -1
-                elif at + length[label] not in given_up:
-                    if state < 0:
-                        break
-                    fits = table.get(state * size + label)
-                    if fits is None:
-                        fits = self.arc(state, label)
-                    if fits:
-                        break
-                label = shorter[label]
+        came = [-1] * (n + 1)
+        for at in range(1, n if n > _DEEP else 0):  # in order, so that no place hangs on many open ones
+            self._reach(word, at, came)
+        if not self.complete and not ends:
+            return self._path(word, n, came)
+        for size in self.final_sizes.get(word[-3:], _SHORT):
+            if size <= n:
+                label = final.get(word[n - size :])
+                if label is not None:
+                    at = n - size
+                    before = came[at]
+                    if before < 0 and at:
+                        before = self._reach(word, at, came)
+                    state = behind[before]
+                    if column[label][state >> 3] >> (state & 7) & 1:
+                        return [*self._path(word, at, came), label] if at else [label]
+        raise ValueError("no path reads a word to its end: the file's merges aren't those of a trained BPE")
+
+    def _reach(self, word: str, at: int, came: list[int]) -> int:
+        """The label of the arc that leads to a place of a word; ``came`` has those known and gets more."""
+        inner, behind, column = self.inner, self.behind, self.column
+        for size in self.inner_sizes.get(word[at - 3 : at] if at > 3 else word[:at], _SHORT):
+            if size <= at:
+                label = inner.get(word[at - size : at])
+                if label is not None:
+                    start = at - size
+                    before = came[start]
+                    if before < 0 and start:
+                        before = self._reach(word, start, came)
+                    state = behind[before]
+                    if column[label][state >> 3] >> (state & 7) & 1:
+                        came[at] = label
+                        return label
+        raise ValueError("no path reads a word: the file's merges aren't those of a trained BPE")
+
+    def _path(self, word: str, at: int, came: list[int]) -> list[int]:
+        labels, path = self.labels, []
+        while at:
+            label = came[at]
+            if label < 0:
+                label = self._reach(word, at, came)
             path.append(label)
-            at += length[label]
-            if at == n:
-                return path
-            state = label
-
-    def single(self, label: int) -> bool:
-        """Whether the two halves of a merge meet when its string is read, so that it is one token by itself."""
-        return self.made[label] >= 0
-
-    def _without_unknown(self, word: str) -> list[int]:
-        letters = [*word[:-1], word[-1] + self.ending]
-        known = [x for x in letters if x in self.ids]
-        if len(known) == len(letters):
-            raise ValueError("a merge's parts never meet: the file's merges aren't those of a trained BPE")
-        return [self.ids[x] for x in known]
+            at -= len(labels[label])
+        return path[::-1]
+
 
 class _Ids(Recent):
     def __init__(self, automaton: Automaton):
@@ -174,11 +217,11 @@ class _Ids(Recent):
 class Codec:
     """Whole texts to ids and back."""
 
-    def __init__(self, vocabulary: Vocabulary):
+    def __init__(self, vocabulary: Vocabulary, table: Table | None = None):
         self.splitter = Splitter(vocabulary.special)
-        self.known = _Ids(Automaton(vocabulary))
+        self.known = _Ids(Automaton(vocabulary, table))
         self.special = {s: array("I", [i]).tobytes() for s, i in vocabulary.special.items()}
-        labels = self.known.automaton.labels
+        labels = [*self.known.automaton.labels]
         for s, i in vocabulary.special.items():
             if i >= len(labels):
                 labels.extend([""] * (i + 1 - len(labels)))
@@ -196,17 +239,23 @@ class Codec:
 _ready: dict[str, Codec] = {}
 
 
+def _compiled(spark: SparkSession, path: str) -> Broadcast:
+    """The vocabulary and its automaton's table; their size is the file's, whatever the texts."""
+    vocabulary = Vocabulary.read(path)
+    return spark.sparkContext.broadcast((vocabulary, Table(vocabulary)))
+
+
 def _codec(shared: Broadcast, key: str) -> Codec:
-    """The codec of this Python worker, made once for each broadcast vocabulary."""
+    """The codec of this Python worker, made once for each broadcast vocabulary and table."""
     if key not in _ready:
         _ready.clear()
-        _ready[key] = Codec(shared.value)
+        _ready[key] = Codec(*shared.value)
     return _ready[key]
 
 
 def _adding(docs: DataFrame, path: str, fields: dict[str, str], each: Callable[[Codec, list[str]], list[pa.Array]]) -> DataFrame:
     """``docs`` with the columns that ``each(codec, texts)`` gives; few texts at once, so that their ids stay small next to a batch."""
-    shared, key = docs.sparkSession.sparkContext.broadcast(Vocabulary.read(path)), uuid.uuid4().hex
+    shared, key = _compiled(docs.sparkSession, path), uuid.uuid4().hex
     out = docs.drop(*fields).withColumns({k: F.lit(None).cast(v) for k, v in fields.items()})
     text_at, n = out.columns.index("text"), len(fields)
 
@@ -239,7 +288,7 @@ def with_ids(docs: DataFrame, path: str, decoded: bool = False) -> DataFrame:
 
 def decode_ids(rows: DataFrame, path: str, ids: str = "ids") -> DataFrame:
     """``rows`` with ``decoded`` from an array column of ids; null arrays decode as empty ones."""
-    shared, key = rows.sparkSession.sparkContext.broadcast(Vocabulary.read(path)), uuid.uuid4().hex
+    shared, key = _compiled(rows.sparkSession, path), uuid.uuid4().hex
     out = rows.drop("decoded").withColumn("decoded", F.lit(None).cast("string"))
     ids_at = out.columns.index(ids)
 

@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+import time
 
 import numpy as np
 from streamtree import _tokenizer_assets
@@ -258,17 +259,91 @@ def test_tokens_are_the_library_s():
 
 
 def test_arcs_are_the_merges():
-    """An arc is there exactly if merging the two tokens' strings leaves both whole."""
-    v = Vocabulary.read(PATH)
-    automaton, counter = bpe_automaton.Automaton(v), token_count.MergeCounter(v)
+    """The library leaves two tokens' strings whole side by side exactly if the start has the first one's arc, and the state behind it the second one's."""
+    v, library = Vocabulary.read(PATH), Tokenizer.from_file(PATH)
+    automaton = bpe_automaton.Automaton(v)
     rng = random.Random(3)
-    inner = [t for t in v.ids if t.isascii() and t.isalpha() and len(t) < 6]
-    ending = [t for t in v.ids if t.endswith("</w>") and t[:-4].isascii() and t[:-4].isalpha() and len(t) < 9]
-    for _ in range(3000):
-        a, b = rng.choice(inner), rng.choice(ending)
-        if counter.piece(b[:-4]) == 1 and automaton.encode(b[:-4]) == [v.ids[b]]:
-            whole = automaton.encode(a + b[:-4])
-            assert automaton.arc(v.ids[a], v.ids[b]) == (whole == [v.ids[a], v.ids[b]]) or automaton.made[v.ids[a]] < 0 or len(whole) != 2
+    small = lambda t: t.isascii() and t.islower() and t.isalpha()
+    inner = [t for t in v.ids if small(t)]
+    ending = [t for t in v.ids if t.endswith("</w>") and small(t[:-4])]
+    pairs = [(rng.choice(inner), rng.choice(ending)) for _ in range(20_000)]
+    pairs += [(a, b) for a, b in rng.sample(v.merges, 3000) if small(a) and small(b.removesuffix("</w>")) and b.endswith("</w>")]  # never side by side
+    table, seen = automaton.table, {True: 0, False: 0}
+    for (a, b), found in zip(pairs, library.encode_batch([a + b[:-4] for a, b in pairs], add_special_tokens=False), strict=True):
+        arcs = table.has(0, v.ids[a]) and table.has(table.behind[v.ids[a]], v.ids[b])
+        assert arcs == (found.ids == [v.ids[a], v.ids[b]]), (a, b)
+        seen[arcs] += 1
+    assert min(seen.values()) > 2000
+    assert len(table.arcs) > 10_000 and len(set(table.behind)) > 10_000  # states and columns are there, not asked for
+
+
+def own_vocabulary(merges, symbols):
+    tokens = [*symbols, *(s + "</w>" for s in symbols), *(a + b for a, b in merges)]
+    return Vocabulary({t: i for i, t in enumerate(tokens)}, merges, {}, "</w>")
+
+
+def merged_by_hand(word, merges, symbols):
+    """Lowest rank first, leftmost of equals."""
+    rank = {m: r for r, m in enumerate(merges)}
+    parts = [*word[:-1], word[-1] + "</w>"]
+    parts = [p for p in parts if p.removesuffix("</w>") in symbols]
+    while True:
+        found = min(((rank[p], i) for i, p in enumerate(zip(parts, parts[1:], strict=False)) if p in rank), default=None)
+        if found is None:
+            return parts
+        i = found[1]
+        parts[i : i + 2] = ["".join(parts[i : i + 2])]
+
+
+def test_automata_of_random_merges():
+    """Small trained-like files, some without all symbols: every word of up to seven letters."""
+    rng = random.Random(4)
+    for trial in range(60):
+        symbols = "ab" if trial % 2 else "abc"
+        merges, made = [], [*symbols, *(s + "</w>" for s in symbols)]
+        while len(merges) < 9:
+            a, b = rng.choice(made), rng.choice(made)
+            if not a.endswith("</w>") and a + b not in made and merged_by_hand((a + b).removesuffix("</w>"), merges, symbols)[-2:] in ([a, b], [a, b + "</w>"]):
+                merges.append((a, b))
+                made.append(a + b)
+        v = own_vocabulary(merges, symbols)
+        automaton = bpe_automaton.Automaton(v)
+        for n in range(1, 8):
+            for k in range(len(symbols) ** n if n < 6 else 150):
+                word = "".join(symbols[k // len(symbols) ** i % len(symbols)] for i in range(n)) if n < 6 else "".join(rng.choice(symbols + "x") for _ in range(n))
+                assert [automaton.labels[i] for i in automaton.encode(word)] == merged_by_hand(word, merges, symbols), (word, merges)
+    with pytest.raises(ValueError, match="same token"):
+        bpe_automaton.Automaton(own_vocabulary([("a", "b"), ("b", "c"), ("a", "bc"), ("ab", "c")], "abc"))
+
+
+@pytest.fixture(scope="module")
+def codec_and_library():
+    return bpe_automaton.Codec(Vocabulary.read(PATH)), Tokenizer.from_file(PATH)
+
+
+def test_all_code_points(codec_and_library):
+    """Code points beside letters, digits, punctuation and marks, classed, composed and lower-cased as the library does: all of the first two planes and some of the others."""
+    codec, library = codec_and_library
+    counts = token_count._Counts(token_count.MergeCounter(Vocabulary.read(PATH)))
+    points = [chr(o) for o in [*range(0x20000), *range(0x20000, 0x110000, 101)] if not 0xD800 <= o < 0xE000]
+    texts = [" ".join(f"a{c}b1{c} !{c}\u0334" for c in points[k : k + 500]) for k in range(0, len(points), 500)]
+    for t, e in zip(texts, library.encode_batch(texts, add_special_tokens=False), strict=True):
+        assert np.frombuffer(codec.encode(t), np.uint32).tolist() == e.ids, hex(ord(t[1]))
+        assert token_count.count_tokens(t, counts, codec.splitter) == len(e.ids)
+
+
+def test_unbroken_runs_take_linear_time(codec_and_library):
+    codec, library = codec_and_library
+    rng = random.Random(5)
+    for run in ("a", "etaoinshrdlu", "漢字仮名", "!?"):
+        seconds = []
+        for n in (100_000, 1_000_000):
+            text = "".join(rng.choice(run) for _ in range(n))
+            at = time.process_time()
+            ids = codec.encode(text)
+            seconds.append(time.process_time() - at)
+            assert np.frombuffer(ids, np.uint32).tolist() == library.encode(text, add_special_tokens=False).ids
+        assert seconds[1] < 40 * seconds[0] + 1  # ten times the text; quadratic time would be a hundred times
 
 
 def test_token_operators(odd_docs, odd_rows, no_docs):
