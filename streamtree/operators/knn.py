@@ -25,17 +25,26 @@ def _ranked(rows: DataFrame) -> DataFrame:
     return most.where(F.col("rank") <= F.col("k")).select(*ANSWER)
 
 
-#: Queries that may be broadcast at once.
-BATCH = 20_000
+#: Bytes of queries that may be broadcast at once.
+BLOCK_BYTES = 32 << 20
 
 
-def _against_all(queries: DataFrame, objects: DataFrame) -> DataFrame:
-    """Each query beside each object. Up to BATCH queries are broadcast; more are dealt into blocks that every object visits once."""
-    if queries.limit(BATCH + 1).count() <= BATCH:
+def against_all(queries: DataFrame, objects: DataFrame, query_id: str = "query_id") -> DataFrame:
+    """Each query beside each object. Queries of up to BLOCK_BYTES are broadcast; more are dealt into blocks that every object visits once.
+
+    The bytes are measured first, by the lengths of the queries' arrays. A block's objects are dealt out over salts, and its queries copied to each, so that
+    no key holds all objects.
+    """
+    arrays = [c for c, t in queries.dtypes if t.startswith("array")]
+    size = sum((8 * F.size(c) for c in arrays), F.lit(64))
+    total, n = queries.agg(F.sum(size), F.count("*")).first()
+    if (total or 0) <= BLOCK_BYTES:
         return objects.join(F.broadcast(queries), F.lit(True))
-    blocks = -(-queries.count() // BATCH)
-    dealt = queries.withColumn("block", F.pmod(F.xxhash64("query_id"), F.lit(blocks)))
-    return objects.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).join(dealt, "block").drop("block")
+    blocks = min(n, -(-total // BLOCK_BYTES))
+    salts = 64
+    dealt = queries.withColumns({"block": F.pmod(F.xxhash64(query_id), F.lit(blocks)), "salt": F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))})
+    every = objects.withColumns({"salt": F.pmod(F.xxhash64(*objects.columns[:1]), F.lit(salts)).cast("int"), "block": F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))})
+    return every.join(dealt, ["block", "salt"]).drop("block", "salt")
 
 
 def exact(queries: DataFrame, objects: DataFrame, config: TreeConfig = TreeConfig(), exclude_self: bool = True) -> DataFrame:
@@ -43,7 +52,7 @@ def exact(queries: DataFrame, objects: DataFrame, config: TreeConfig = TreeConfi
 
     A stated set of queries against all objects, in blocks.
     """
-    pairs = _against_all(queries.select("query_id", "q", "k"), objects.select("stream_id", "w"))
+    pairs = against_all(queries.select("query_id", "q", "k"), objects.select("stream_id", "w"))
     if exclude_self:
         pairs = pairs.where("query_id <> stream_id")
     return _ranked(pairs.select("query_id", "k", "stream_id", distance("q", "w", config.metric, config.gap).alias("d")))
@@ -62,7 +71,7 @@ def within(queries: DataFrame, objects: DataFrame, r: int, config: TreeConfig =
         bins = q.withColumn("bin", F.explode(F.expr(f"sequence(floor((qa - {wide}) / {wide}), floor((qa + {wide}) / {wide}))")))
         pairs = o.withColumn("bin", F.floor(F.col("wa") / wide)).join(bins, "bin").where(other & (F.abs(F.col("qa") - F.col("wa")) <= r))
     else:
-        pairs = _against_all(q, o).where(other)
+        pairs = against_all(q, o).where(other)
     return pairs.select("query_id", "stream_id", distance("q", "w", config.metric, config.gap).alias("d")).where(F.col("d") <= r)
 
 
@@ -173,7 +182,7 @@ def answer(tree: Tree, queries: DataFrame, config: TreeConfig = TreeConfig(), mo
 
 def best_sub_windows(queries: DataFrame, objects: DataFrame, k: int, config: TreeConfig = TreeConfig(), hop: int = 1) -> DataFrame:
     """Queries shorter than the windows: (query_id, rank, stream_id, d, at), by the best place in each window."""
-    pairs = _against_all(queries.select("query_id", "q"), objects.select("stream_id", "w"))
+    pairs = against_all(queries.select("query_id", "q"), objects.select("stream_id", "w"))
     parts = pairs.withColumn("at", F.explode(F.expr(f"sequence(0, greatest(0, size(w) - size(q)), {hop})"))).select("query_id", "q", "stream_id", "at", F.expr("slice(w, at + 1, size(q))").alias("part"))
     scored = parts.select("query_id", "stream_id", "at", distance("q", "part", config.metric, config.gap).alias("d"))
     one = scored.groupBy("query_id", "stream_id").agg(F.min(F.struct("d", "at")).alias("x")).select("query_id", "stream_id", F.lit(k).alias("k"), "x.d", "x.at")

@@ -28,8 +28,8 @@ def q_join_left(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def q_join_full(spark: SparkSession, sf_dir: str) -> DataFrame:
-    a = _t(spark, sf_dir, "events").where("event_id % 3 = 0").groupBy("user_id").agg(F.count("*").alias("a"))
-    b = _t(spark, sf_dir, "events").where("event_id % 701 = 0").groupBy("user_id").agg(F.count("*").alias("b"))
+    a = _t(spark, sf_dir, "events").groupBy("user_id").agg(F.count("*").alias("a"))
+    b = _t(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("b"))
     return a.join(b, "user_id", "full")
 
 
@@ -211,7 +211,7 @@ _EV = f"select user_id as stream_id, row_number() over (partition by user_id ord
 SQL = {
     "q_join_inner": "select r_name, n_name, count(*) as n, cast(sum(cast(round(l_extendedprice * 100) as bigint)) as bigint) as s from lineitem join supplier on l_suppkey = s_suppkey join nation on s_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1, 2",
     "q_join_left": "select c_custkey, count(o_orderkey) as n from customer left join orders on c_custkey = o_custkey group by 1",
-    "q_join_full": "select coalesce(a.user_id, b.user_id) as user_id, a, b from (select user_id, count(*) as a from events where event_id % 3 = 0 group by 1) a full join (select user_id, count(*) as b from events where event_id % 701 = 0 group by 1) b on a.user_id = b.user_id",
+    "q_join_full": "select coalesce(a.user_id, c_custkey) as user_id, a, c_mktsegment as b from (select user_id, count(*) as a from events group by 1) a full join customer on a.user_id = c_custkey",
     "q_join_semi": "select doc_id, lang from documents where doc_id in (select doc_id from labels where quality = 1)",
     "q_join_anti": "select doc_id, source from documents where doc_id not in (select doc_id from labels)",
     "q_join_asof": f"with r as (select user_id, epoch_us(ts) as at, max({_V}) as v from events group by 1, 2), l as (select user_id, (epoch(timestamp '2024-01-01 12:00:00')::bigint + d * 86400) * 1000000 as at from (select distinct user_id from events), range(0, 28, 3) t(d)) select l.user_id, l.at, r.v from l asof left join r on l.user_id = r.user_id and l.at >= r.at",

@@ -77,7 +77,7 @@ def q_expired(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def q_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = S.changes(S.windows(S.supplier_prices(spark, sf_dir), 20, updates=50))
+    c = S.changes(S.windows(S.supplier_prices(spark, sf_dir), 20))
     return _long(c.select("update_no", "stream_id", "op", D.area("w_old").alias("area_old"), D.area("w_new").alias("area_new"), D.area_gap("w_old", "w_new").alias("gap")), "update_no")
 
 
@@ -85,13 +85,14 @@ def q_window_variance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return S.window_variance(S.user_events(spark, sf_dir), 20).select("stream_id", "tick", F.round(F.col("var") / 1e4, 3).alias("var"))
 
 
-def _user_windows(spark: SparkSession, sf_dir: str, most: int = 40) -> DataFrame:
-    return S.windows(S.user_events(spark, sf_dir).where(F.col("stream_id") < most), 20, updates=0).select("stream_id", "w")
+def _user_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return S.windows(S.user_events(spark, sf_dir), 20, updates=0).select("stream_id", "w")
 
 
 def _pairs(w: DataFrame) -> DataFrame:
-    a, b = w.select(F.col("stream_id").alias("a_id"), F.col("w").alias("a")), w.select(F.col("stream_id").alias("b_id"), F.col("w").alias("b"))
-    return a.join(F.broadcast(b), F.col("a_id") < F.col("b_id"))  # at most 40 windows
+    """Each object whose id is divisible by 20 beside every other object, in blocks."""
+    queries = w.where("stream_id % 20 = 0").select(F.col("stream_id").alias("a_id"), F.col("w").alias("a"))
+    return knn.against_all(queries, w.select(F.col("stream_id").alias("b_id"), F.col("w").alias("b")), "a_id").where("a_id <> b_id")
 
 
 def q_area_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -103,16 +104,16 @@ def q_erp_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def q_erp_sql_form(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _pairs(_user_windows(spark, sf_dir, 12)).select("a_id", "b_id", F.expr(D.erp_sql("a", "b")).alias("d"))
+    return _pairs(_user_windows(spark, sf_dir)).select("a_id", "b_id", F.expr(D.erp_sql("a", "b")).alias("d"))
 
 
 def q_erp_unequal(spark: SparkSession, sf_dir: str) -> DataFrame:
-    w = S.whole_series(S.customer_orders(spark, sf_dir).where("stream_id < 60")).select("stream_id", F.col("vs").alias("w"))
+    w = S.whole_series(S.customer_orders(spark, sf_dir)).select("stream_id", F.col("vs").alias("w"))
     return _pairs(w).select("a_id", "b_id", D.erp("a", "b").alias("d"))
 
 
 def q_erp_consecutive(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = S.changes(S.windows(S.integrate(S.supplier_prices(spark, sf_dir)), 20, updates=10))
+    c = S.changes(S.windows(S.integrate(S.supplier_prices(spark, sf_dir)), 20))
     return _long(c.select("update_no", "stream_id", D.erp("w_old", "w_new").alias("d")), "update_no")
 
 
@@ -124,7 +125,7 @@ def _start_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return S.windows(S.integrate(S.supplier_prices(spark, sf_dir)), 20, updates=0).select("stream_id", "w")
 
 
-def _queries(objects: DataFrame, k: int, step: int = 5) -> DataFrame:
+def _queries(objects: DataFrame, k: int, step: int = 20) -> DataFrame:
     return objects.where(F.col("stream_id") % step == 0).select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"), F.lit(k).alias("k"))
 
 
@@ -135,7 +136,7 @@ def q_knn_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def q_range(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = _user_windows(spark, sf_dir)
-    queries = w.select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"))
+    queries = w.where("stream_id % 20 = 0").select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"))
     return knn.within(queries, w, 45_000)
 
 
@@ -162,8 +163,8 @@ def q_mc_1d(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def q_sub_window_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Queries shorter than the windows, by their best place."""
-    w = _user_windows(spark, sf_dir, 15)
-    queries = w.where("stream_id < 5").select(F.col("stream_id").alias("query_id"), F.expr("slice(w, 4, 8)").alias("q"))
+    w = _user_windows(spark, sf_dir)
+    queries = w.where("stream_id % 20 = 0").select(F.col("stream_id").alias("query_id"), F.expr("slice(w, 4, 8)").alias("q"))
     return _long(knn.best_sub_windows(queries, w, 3, TreeConfig(metric="l1")).select("query_id", "rank", "stream_id", "d"), "rank")
 
 
@@ -179,14 +180,14 @@ def _windows_sql(ws: int) -> str:
     return f"select update_no, stream_id, cast(list_sum(w) as bigint) as area, w[1] as first_v, w[{ws}] as last_v from ({Q.windows(Q.LINES, ws)})"
 
 
-_USERS = f"select stream_id, w from ({Q.windows(Q.EVENTS, 20, 0)}) where stream_id < 40"
+_USERS = f"select stream_id, w from ({Q.windows(Q.EVENTS, 20, 0)})"
 
 
 def _pair_sql(objects: str) -> str:
-    return f"select a.stream_id * 100000 + b.stream_id as pid, a.w as a, b.w as b from ({objects}) a join ({objects}) b on a.stream_id < b.stream_id"
+    return f"select a.stream_id * 100000 + b.stream_id as pid, a.w as a, b.w as b from ({objects}) a join ({objects}) b on a.stream_id <> b.stream_id where a.stream_id % 20 = 0"
 
 
-_ORDERS = "select o_custkey as stream_id, list(cast(round(o_totalprice * 100) as bigint) order by o_orderdate, o_orderkey) as w from orders where o_custkey < 60 group by o_custkey"
+_ORDERS = "select o_custkey as stream_id, list(cast(round(o_totalprice * 100) as bigint) order by o_orderdate, o_orderkey) as w from orders group by o_custkey"
 _STARTS = Q.windows(Q.walk(Q.LINES), 20, 0)
 _MC = ", ".join(f"{M.mixed(5, 'id', f'cast({k} as bigint)')} % 1001 as u{k}" for k in (1, 2, 3, 4))
 
@@ -204,19 +205,19 @@ SQL = {
     "q_windows_framed": _windows_sql(20),
     "q_windows_history": f"select stream_id, update_no + 19 as end_tick, cast(list_sum(w) as bigint) as area from ({Q.windows(Q.EVENTS, 20)}) where update_no % 5 = 0",
     "q_expired": f"select stream_id, count(*) as n, cast(sum(v) as bigint) as s, min(tick) as least from (select *, max(tick) over (partition by stream_id) as last_tick from ({Q.EVENTS})) where tick > last_tick - 20 group by stream_id",
-    "q_changes": f"select * from (select update_no, stream_id, 'M' as op, lag(area) over x as area_old, area as area_new, abs(area - lag(area) over x) as gap from (select update_no, stream_id, cast(list_sum(w) as bigint) as area from ({Q.windows(Q.LINES, 20, 50)})) window x as (partition by stream_id order by update_no)) where area_old is not null",
+    "q_changes": f"select * from (select update_no, stream_id, 'M' as op, lag(area) over x as area_old, area as area_new, abs(area - lag(area) over x) as gap from (select update_no, stream_id, cast(list_sum(w) as bigint) as area from ({Q.windows(Q.LINES, 20)})) window x as (partition by stream_id order by update_no)) where area_old is not null",
     "q_window_variance": f"select stream_id, tick, round(var_pop(v) over (partition by stream_id order by tick rows between 19 preceding and current row) / 1e4, 3) as var from ({Q.EVENTS})",
     "q_area_bounds": f"select pid // 100000 as a_id, pid % 100000 as b_id, cast(abs(list_sum(a) - list_sum(b)) as bigint) as lo, cast(list_sum(list_transform(range(1, 21), lambda i: abs(a[i] - b[i]))) as bigint) as hi from ({_pair_sql(_USERS)})",
     "q_erp_pairs": f"with recursive {Q.erp(_pair_sql(_USERS))} select pid // 100000 as a_id, pid % 100000 as b_id, d from dist",
-    "q_erp_sql_form": f"with recursive {Q.erp(_pair_sql(_USERS + ' and stream_id < 12'))} select pid // 100000 as a_id, pid % 100000 as b_id, d from dist",
+    "q_erp_sql_form": f"with recursive {Q.erp(_pair_sql(_USERS))} select pid // 100000 as a_id, pid % 100000 as b_id, d from dist",
     "q_erp_unequal": f"with recursive {Q.erp(_pair_sql(_ORDERS))} select pid // 100000 as a_id, pid % 100000 as b_id, d from dist",
-    "q_erp_consecutive": f"with recursive win as ({Q.windows(Q.walk(Q.LINES), 20, 10)}), {Q.erp('select n.stream_id * 100000 + n.update_no as pid, o.w as a, n.w as b from win n join win o on n.stream_id = o.stream_id and n.update_no = o.update_no + 1')} select pid % 100000 as update_no, pid // 100000 as stream_id, d from dist",
+    "q_erp_consecutive": f"with recursive win as ({Q.windows(Q.walk(Q.LINES), 20)}), {Q.erp('select n.stream_id * 100000 + n.update_no as pid, o.w as a, n.w as b from win n join win o on n.stream_id = o.stream_id and n.update_no = o.update_no + 1')} select pid % 100000 as update_no, pid // 100000 as stream_id, d from dist",
     "q_metric_l1_l2": f"select pid // 100000 as a_id, pid % 100000 as b_id, cast(list_sum(list_transform(range(1, 21), lambda i: abs(a[i] - b[i]))) as bigint) as l1, round(sqrt(list_sum(list_transform(range(1, 21), lambda i: cast((a[i] - b[i]) * (a[i] - b[i]) as double)))), 4) as l2 from ({_pair_sql(_USERS)})",
-    "q_knn_exact": f"with recursive objects as ({_STARTS}), {Q.erp('select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 5 = 0')} select query_id, rank, stream_id, d from (select pid // 100000 as query_id, pid % 100000 as stream_id, d, row_number() over (partition by pid // 100000 order by d, pid % 100000) as rank from dist) where rank <= 10",
-    "q_range": f"with recursive {Q.erp(_pair_sql(_USERS))} select pid // 100000 as query_id, pid % 100000 as stream_id, d from dist where d <= 45000 union all select pid % 100000, pid // 100000, d from dist where d <= 45000",
+    "q_knn_exact": f"with recursive objects as ({_STARTS}), {Q.erp('select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 20 = 0')} select query_id, rank, stream_id, d from (select pid // 100000 as query_id, pid % 100000 as stream_id, d, row_number() over (partition by pid // 100000 order by d, pid % 100000) as rank from dist) where rank <= 10",
+    "q_range": f"with recursive {Q.erp(_pair_sql(_USERS))} select pid // 100000 as query_id, pid % 100000 as stream_id, d from dist where d <= 45000",
     "q_step_1d": "select c_custkey, case when delta <= abs(d1 - d2) / 2 then 0.0 else 0.5 end::double as p, case when delta <= abs(d1 - d2 - 5000) / 2 then 0.0 else 0.5 end::double as p_signed from (select c_custkey, abs(x - 100000) as d1, abs(x - 700000) as d2, (c_custkey % 50) * 10000 as delta from (select c_custkey, cast(round(c_acctbal * 100) as bigint) as x from customer))",
     "q_ramp": "select round(alpha, 2) as alpha, round(case when alpha < 0.8 then 0 when alpha > 16.8 then 0.5 else (alpha - 0.8) / 32 end, 9) as p from (select i::double / 100 as alpha from range(0, 2001) t(i))",
     "q_mc_1d": f"select cast(floor(4 * delta / abs(d1 - d2)) as bigint) as bin, count(*) as trials, cast(sum(case when (d1 <= d2) <> (e1 <= e2) then 1 else 0 end) as bigint) as crossings from (select abs(u3 - u1) as d1, abs(u3 - u2) as d2, abs(u3 + u4 * 2 - 1000 - u1) as e1, abs(u3 + u4 * 2 - 1000 - u2) as e2, abs(u4 * 2 - 1000) as delta from (select {_MC} from range(40000) t(id))) where d1 <> d2 and delta <= 4 * abs(d1 - d2) group by 1",
-    "q_sub_window_knn": f"with objects as (select * from ({_USERS}) where stream_id < 15), parts as (select q.stream_id as query_id, o.stream_id, cast(list_sum(list_transform(range(1, 9), lambda i: abs(q.w[i + 3] - o.w[i + a]))) as bigint) as d from objects q, objects o, range(0, 13) t(a) where q.stream_id < 5) select query_id, rank, stream_id, d from (select query_id, stream_id, min(d) as d, row_number() over (partition by query_id order by min(d), stream_id) as rank from parts group by query_id, stream_id) where rank <= 3",
+    "q_sub_window_knn": f"with objects as (select * from ({_USERS})), parts as (select q.stream_id as query_id, o.stream_id, cast(list_sum(list_transform(range(1, 9), lambda i: abs(q.w[i + 3] - o.w[i + a]))) as bigint) as d from objects q, objects o, range(0, 13) t(a) where q.stream_id % 20 = 0) select query_id, rank, stream_id, d from (select query_id, stream_id, min(d) as d, row_number() over (partition by query_id order by min(d), stream_id) as rank from parts group by query_id, stream_id) where rank <= 3",
 }
 QUERIES = {n: f for n, f in globals().items() if n.startswith("q_")}

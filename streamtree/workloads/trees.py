@@ -226,7 +226,7 @@ def q_text_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _knn_sql(update: int | None) -> str:
     objects = _STARTS if update is None else f"select stream_id, w from ({Q.windows(Q.walk(Q.LINES), 20, update)}) where update_no = {update}"
-    return f"with recursive objects as ({objects}), {Q.erp('select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 5 = 0')} select query_id, rank, stream_id, d from (select pid // 100000 as query_id, pid % 100000 as stream_id, d, row_number() over (partition by pid // 100000 order by d, pid % 100000) as rank from dist) where rank <= 10"
+    return f"with recursive objects as ({objects}), {Q.erp('select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 20 = 0')} select query_id, rank, stream_id, d from (select pid // 100000 as query_id, pid % 100000 as stream_id, d, row_number() over (partition by pid // 100000 order by d, pid % 100000) as rank from dist) where rank <= 10"
 
 
 _ROOT = f"with recursive {Q.root()}"
@@ -271,7 +271,7 @@ SQL = {
     "q_knn_tree_fresh": _knn_sql(None),
     "q_knn_safe_stale": _knn_sql(20),
     "q_knn_eager": _knn_sql(20),
-    "q_accuracy_root_only": f"{_ROOT}, pairs5 as (select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 5 = 0), "
+    "q_accuracy_root_only": f"{_ROOT}, pairs5 as (select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 20 = 0), "
     + Q.erp("select * from pairs5").replace("pairs as (select * from pairs5),", "").replace("from pairs)", "from pairs5)").replace("base as", "base5 as").replace("from base\n", "from base5\n").replace("join base ", "join base5 ").replace("table_rows", "table_rows5").replace("dist as", "dist5 as")
     + ", d as (select pid // 100000 as query_id, pid % 100000 as stream_id, d from dist5), truth as (select query_id, max(d) as dk, count(*) as k from (select *, row_number() over (partition by query_id order by d, stream_id) as r from d) where r <= 10 group by query_id), own as (select d.*, row_number() over (partition by query_id order by d, d.stream_id) as r from d join members q on q.stream_id = query_id join members o on o.stream_id = d.stream_id where q.side = o.side) select query_id, round(least(1.0, coalesce((select count(*) from own where own.query_id = truth.query_id and r <= 10 and d <= dk), 0)::double / k), 6) as accuracy from truth",
     "q_confidence_rollup": "with recursive n as (select i as node_id, 1 - (i * 7 % 10) / 40.0 as e from range(1, 32) t(i)), up(node_id, n, f) as (select node_id, 4 + node_id % 4, e::double from n where node_id >= 16 union all select * from (with half as (select node_id // 2 as node_id, sum(n) as n, sum(n * f) / sum(n) as z from up group by node_id // 2) select half.node_id, cast(half.n as bigint), (e * z)::double from half join n on n.node_id = half.node_id where half.node_id >= 1)) select node_id, n, round(f, 6) as confidence from up",
@@ -279,7 +279,7 @@ SQL = {
     "q_insert_update": f"select count(*) as n, round((0.75 * count(*) filter (stream_id % 5 <> 0) + count(*) filter (stream_id % 5 = 0)) / count(*), 6) as correctness from ({_STARTS})",
     "q_delete_counts": f"select count(*) filter (stream_id % 3 <> 0) as n, count(*) filter (stream_id % 3 <> 0) as both, count(*) filter (stream_id % 3 <> 0) as objects from ({_STARTS})",
     "q_cost_counts": f"select cast(2 * n * least(16, n // 2) as bigint) as select_distances, 2 * n as route_distances from (select count(*) as n from ({_STARTS}))",
-    "q_knn_self_join": _knn_sql(None).replace(" where q.stream_id % 5 = 0", "").replace("rank <= 10", "rank <= 5"),
+    "q_knn_self_join": _knn_sql(None).replace(" where q.stream_id % 20 = 0", "").replace("rank <= 10", "rank <= 5"),
     "q_vector_tree": "with v as (select vec_id, label, list_transform(embedding, lambda x: cast(round(x::double * 1000000) as bigint)) as w from embeddings), d as (select a.vec_id as query_id, a.label as own, b.label, b.vec_id, cast(list_sum(list_transform(range(1, 65), lambda i: abs(a.w[i] - b.w[i]))) as bigint) as d from v a join v b on a.vec_id <> b.vec_id where a.vec_id % 20 = 0) select query_id, count(*) filter (label = own) as same, max(d) as farthest from (select *, row_number() over (partition by query_id order by d, vec_id) as r from d) where r <= 5 group by query_id",
 }
 SQL["q_confidence_rollup_levels"] = SQL["q_confidence_rollup"] = (
