@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import TreeConfig
@@ -18,7 +18,7 @@ from ..functions.distance import distance
 from ..functions.migration import mixed
 from ..plans.store import Scratch
 from .kernels import LocalTree, Node
-from .model import MEMBERS, NODES, Tree, look_up
+from .model import MEMBERS, NODES, TOP, WIDTH, Tree, look_up
 
 SUBTREE = "kind string, " + NODES.replace("node_id long, level int", "node_id long, level int, stream_id long, side int, d1 long, d2 long")
 
@@ -49,42 +49,121 @@ def candidate_pairs(frontier: DataFrame, config: TreeConfig) -> DataFrame:
     return pairs.agg(pick("stream_id", 0).alias("a_id"), pick("w", 0).alias("a"), pick("stream_id", 1).alias("b_id"), pick("w", 1).alias("b")).where("b is not null")
 
 
-#: Members of a node up to which its exact median is taken; beyond, a quantile sketch gives the cut. Any cut makes a right tree.
+#: Members of a node up to which one group counts its values for the median; beyond, passes over ranges of values find the same one.
 EXACT = 1_000_000
+#: Ranges that a pass counts.
+BINS = 4096
 
 
-def _cut(psi: str, config: TreeConfig, largest: int) -> Column:
+def medians(rows: DataFrame, keys: list[str], few: bool = True, bins: int = BINS) -> DataFrame:
+    """(keys, cut): the exact lower median of ``psi`` (whole numbers) in each group of any size.
+
+    A pass counts the values of each group in ``bins`` equal ranges and goes on inside the range that holds the middle one; counts are
+    added up in each task first, so no group meets in one place. ``few``: the groups are few enough to be broadcast.
+    """
+    scratch = Scratch(rows.sparkSession, "median")
+    state = rows.groupBy(*keys).agg(F.min("psi").alias("lo"), F.max("psi").alias("hi"), F.count("*").alias("n"))
+    state = scratch.cut(state.select(*keys, "lo", "hi", F.expr("(n - 1) div 2").alias("k")))
+    width = F.expr(f"(hi - lo) div {bins} + 1")
+    while state.agg(F.max(F.col("hi") - F.col("lo"))).first()[0]:
+        inside = rows.join(F.broadcast(state) if few else state, keys).where("psi between lo and hi")
+        counts = inside.groupBy(*keys, "lo", "hi", "k", F.expr(f"(psi - lo) div ((hi - lo) div {bins} + 1)").alias("bin")).agg(F.count("*").alias("n"))
+        upto = F.sum("n").over(Window.partitionBy(*keys).orderBy("bin"))
+        here = counts.withColumn("upto", upto).where("upto > k and upto - n <= k")
+        low = F.col("lo") + F.col("bin") * width
+        state = scratch.cut(here.select(*keys, low.alias("lo"), F.least("hi", low + width - 1).alias("hi"), (F.col("k") - F.col("upto") + F.col("n")).alias("k")))
+    return state.select(*keys, F.col("lo").alias("cut"))
+
+
+def _cuts(rows: DataFrame, keys: list[str], config: TreeConfig, largest: int, few: bool) -> tuple[DataFrame, DataFrame]:
+    """``rows`` (keys, psi, ...), written if several passes need them, and (keys, cut)."""
+    if config.cut == "median" and largest > EXACT:
+        rows = Scratch(rows.sparkSession, "cuts").cut(rows)
+        return rows, medians(rows, keys, few)
     if config.cut == "zero":
-        return F.lit(0).cast("long")
-    if config.cut == "approx" or largest > EXACT:
-        return F.percentile_approx(F.expr(psi), 0.5, 100_000).cast("long")
-    return F.expr(f"percentile_disc(0.5) within group (order by {psi})").cast("long")
+        return rows, rows.select(*keys).distinct().withColumn("cut", F.lit(0).cast("long"))
+    how = F.percentile_approx("psi", 0.5, 100_000) if config.cut == "approx" else F.expr("percentile_disc(0.5) within group (order by psi)")
+    return rows, rows.groupBy(*keys).agg(how.cast("long").alias("cut"))
 
 
-def spreads(members: DataFrame, pairs: DataFrame, config: TreeConfig, height: int = 0, largest: int = 0) -> DataFrame:
-    """(node_id, pair, cut, spread): for each candidate pair the lower median of the members' differences and how far these spread about it."""
-    if config.sample is not None:
-        by = Window.partitionBy("node_id").orderBy(F.expr(mixed(config.seed, "node_id", "stream_id")), "stream_id")
-        members = members.withColumn("r", F.row_number().over(by)).where(F.col("r") <= config.sample).drop("r")
-    rows = (members.join(pairs, "node_id") if config.pairs is None else look_up(members, pairs, height)).select("node_id", "pair", (distance("w", "a", config.metric, config.gap) - distance("w", "b", config.metric, config.gap)).alias("psi"))
-    cuts = rows.groupBy("node_id", "pair").agg(_cut("psi", config, 0 if config.sample is not None else largest).alias("cut"))
+def _scored(members: DataFrame, config: TreeConfig) -> DataFrame:
+    """The members that pivots are scored on: all, or the first ``sample`` of each node's random order."""
+    if config.sample is None:
+        return members
+    by = Window.partitionBy("node_id").orderBy(F.expr(mixed(config.seed, "node_id", "stream_id")), "stream_id")
+    return members.withColumn("r", F.row_number().over(by)).where(F.col("r") <= config.sample).drop("r")
+
+
+def _spread(rows: DataFrame, keys: list[str], config: TreeConfig, largest: int, few: bool) -> DataFrame:
+    """(keys, cut, spread) of ``psi``: its lower median and how far it spreads about that."""
+    rows, cuts = _cuts(rows, keys, config, 0 if config.sample is not None else largest, few)
     gap = F.abs(F.col("cut") - F.col("psi"))
     spread = {"stddev": F.stddev_pop(gap), "mean": F.avg(gap), "min": F.min(gap).cast("double")}[config.objective]
-    return rows.join(cuts, ["node_id", "pair"]).groupBy("node_id", "pair", "cut").agg(spread.alias("spread"))
-
-
-def split_level(frontier: DataFrame, config: TreeConfig, level: int, largest: int = 0) -> tuple[DataFrame, DataFrame]:
-    """(members, chosen pivots and cut) of all open nodes of a level: ``frontier`` has (node_id, stream_id, w); ``largest``: members of its largest node."""
-    pairs = candidate_pairs(frontier, config)
-    if config.pivots == "spread":
-        scored = spreads(frontier, pairs, config, level, largest)
-        best = scored.groupBy("node_id").agg(F.max_by("pair", F.struct(F.round("spread", 6), -F.col("pair"))).alias("pair"))
-        pairs = pairs.join(best, ["node_id", "pair"])
-    chosen = pairs.select("node_id", "a_id", "a", "b_id", "b")
-    routed = look_up(frontier, chosen, level).select("node_id", "stream_id", distance("w", "a", config.metric, config.gap).alias("d1"), distance("w", "b", config.metric, config.gap).alias("d2"))
-    psi = F.col("d1") - F.col("d2")
-    cuts = routed.groupBy("node_id").agg(_cut("d1 - d2", config, largest).alias("cut"))
-    members = look_up(routed, cuts, level).select("node_id", "stream_id", F.when(psi <= F.col("cut"), 1).otherwise(2).alias("side"), "d1", "d2")
+    return rows.join(cuts, keys).groupBy(*keys, "cut").agg(spread.alias("spread"))
+
+
+def spreads(members: DataFrame, pairs: DataFrame, config: TreeConfig, height: int = 0, largest: int = 0, width: int = WIDTH) -> DataFrame:
+    """(node_id, pair, cut, spread): for each candidate pair the lower median of the members' differences and how far these spread about it."""
+    members = _scored(members, config)
+    few = config.pairs is not None and height < TOP
+    both = members.join(pairs, "node_id") if config.pairs is None else look_up(members, pairs, height, 2 * config.pairs * width)
+    rows = both.select("node_id", "pair", (distance("w", "a", config.metric, config.gap) - distance("w", "b", config.metric, config.gap)).alias("psi"))
+    return _spread(rows, ["node_id", "pair"], config, largest, few)
+
+
+def shift_scores(members: DataFrame, held: dict, config: TreeConfig, largest: int = 0) -> DataFrame:
+    """(which, place, cand_id, cand, spread): for each object near pivot ``which`` of one node, how far the members' differences spread with it in that pivot's place.
+
+    ``held`` has the node's p1, p2, near1 and near2: at most twice ``near`` candidates, whatever the node's size.
+    """
+    spark = members.sparkSession
+    near = [(i, place, int(x)) for i in (1, 2) for place, x in enumerate(held[f"near{i}"])]
+    cand = spark.createDataFrame(near, "which int, place int, cand_id long").join(members.select(F.col("stream_id").alias("cand_id"), F.col("w").alias("cand")), "cand_id")
+    cand = Scratch(spark, "shift").cut(cand)
+    kept = {i: F.lit([int(x) for x in held[f"p{i}"]]).cast("array<long>") for i in (1, 2)}
+    far = _scored(members, config).select("w", distance("w", kept[1], config.metric, config.gap).alias("d1"), distance("w", kept[2], config.metric, config.gap).alias("d2"))
+    rows = far.join(F.broadcast(cand.select("which", "cand_id", "cand")), F.lit(True)).select("which", "cand_id", "d1", "d2", distance("w", "cand", config.metric, config.gap).alias("d"))
+    psi = rows.select("which", "cand_id", F.when(F.col("which") == 1, F.col("d") - F.col("d2")).otherwise(F.col("d1") - F.col("d")).alias("psi"))
+    return cand.join(_spread(psi, ["which", "cand_id"], config, largest, True).drop("cut"), ["which", "cand_id"])
+
+
+def shifted(members: DataFrame, node_id: int, held: dict, config: TreeConfig, largest: int = 0) -> DataFrame:
+    """(node_id, a_id, a, b_id, b): the pivots of a node of any size after one of them at most moved to an object near it. The scores of twice ``near`` objects come to the driver."""
+    best = {1: None, 2: None}
+    for r in shift_scores(members, held, config, largest).orderBy("which", "place").collect():
+        if r["spread"] > 0 and (best[r["which"]] is None or round(r["spread"], 6) > round(best[r["which"]]["spread"], 6)):
+            best[r["which"]] = r
+    pivots = [(held["p1_id"], list(held["p1"])), (held["p2_id"], list(held["p2"]))]
+    one, two = best[1], best[2]
+    if one is not None and (two is None or one["spread"] > two["spread"]):
+        pivots[0] = (one["cand_id"], list(one["cand"]))
+    elif two is not None:
+        pivots[1] = (two["cand_id"], list(two["cand"]))
+    return members.sparkSession.createDataFrame([(node_id, *pivots[0], *pivots[1])], "node_id long, a_id long, a array<long>, b_id long, b array<long>")
+
+
+def split_level(frontier: DataFrame, config: TreeConfig, level: int, largest: int = 0, width: int = WIDTH, chosen: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(members, chosen pivots and cut) of all open nodes of a level.
+
+    ``frontier`` has (node_id, stream_id, w); ``largest``: members of its largest node; ``width``: bytes of its longest window; ``chosen``: pivots that are given.
+    """
+    if chosen is not None:
+        pass
+    elif config.rule == "ball":  # one pivot: the first of the node's random order
+        rank = F.struct(F.expr(mixed(config.seed, "node_id", "stream_id")).alias("x"), F.col("stream_id").alias("i"))
+        first = frontier.groupBy("node_id").agg(F.min_by(F.struct("stream_id", "w"), rank).alias("p"))
+        chosen = first.select("node_id", F.col("p.stream_id").alias("a_id"), F.col("p.w").alias("a"), F.lit(None).cast("long").alias("b_id"), F.lit(None).cast("array<long>").alias("b"))
+    else:
+        pairs = candidate_pairs(frontier, config)
+        if config.pivots == "spread":
+            scored = spreads(frontier, pairs, config, level, largest, width)
+            best = scored.groupBy("node_id").agg(F.max_by("pair", F.struct(F.round("spread", 6), -F.col("pair"))).alias("pair"))
+            pairs = pairs.join(best, ["node_id", "pair"])
+        chosen = pairs.select("node_id", "a_id", "a", "b_id", "b")
+    second = F.lit(0).cast("long") if config.rule == "ball" else distance("w", "b", config.metric, config.gap)
+    routed = look_up(frontier, chosen, level, 2 * width).select("node_id", "stream_id", distance("w", "a", config.metric, config.gap).alias("d1"), second.alias("d2"))
+    routed, cuts = _cuts(routed.withColumn("psi", F.col("d1") - F.col("d2")), ["node_id"], config, largest, level < TOP)
+    members = look_up(routed, cuts, level).select("node_id", "stream_id", F.when(F.col("psi") <= F.col("cut"), 1).otherwise(2).alias("side"), "d1", "d2")
     return members, chosen.join(cuts, "node_id")
 
 
@@ -127,10 +206,25 @@ def _finish(config: TreeConfig, update_no: int):
     return run
 
 
-def construct(objects: DataFrame, config: TreeConfig = TreeConfig(), root_id: int = 1, level: int = 0, update_no: int = 0) -> Tree:
-    """A tree over ``objects`` (stream_id, w): windows null or with nulls are refused, and ids are taken to be unique."""
+def checked(base: DataFrame) -> int:
+    """Bytes of a window, after a check that all are there, equally long and without nulls, and that no id is null or there twice."""
+    bad = F.col("stream_id").isNull() | F.col("w").isNull() | F.exists("w", lambda x: x.isNull())
+    n_bad, least, most = base.agg(F.count_if(bad), F.min(F.size("w")), F.max(F.size("w"))).first()
+    if n_bad:
+        raise ValueError(f"{n_bad} objects have no id, no window, or nulls in it")
+    if least != most:
+        raise ValueError(f"windows are {least} to {most} values long: a tree needs equal lengths")
+    twice = base.groupBy("stream_id").agg(F.count("*").alias("n")).where("n > 1").limit(1).collect()
+    if twice:
+        raise ValueError(f"stream {twice[0]['stream_id']} is there {twice[0]['n']} times")
+    return 8 * (most or 0)
+
+
+def construct(objects: DataFrame, config: TreeConfig = TreeConfig(), root_id: int = 1, level: int = 0, update_no: int = 0, chosen: DataFrame | None = None) -> Tree:
+    """A tree over ``objects`` (stream_id, w). Null or repeated ids, null windows, windows with nulls or of unequal lengths are refused. ``chosen``: the root's pivots, if they are given (for a root above ``local_cap``)."""
     scratch = Scratch(objects.sparkSession, "build")
     base = scratch.cut(objects.select(F.col("stream_id").cast("long").alias("stream_id"), F.col("w").cast("array<long>").alias("w")))
+    width = checked(base)
     frontier = base.withColumn("node_id", F.lit(root_id).cast("long"))
     nodes = members = small = None
     while True:
@@ -143,10 +237,11 @@ def construct(objects: DataFrame, config: TreeConfig = TreeConfig(), root_id: in
             break
         # open nodes above the cap are fewer than objects / cap: a table of ids that grows with the input divided by the cap
         open_nodes = scratch.cut(frontier.join(F.broadcast(large.select("node_id")), "node_id", "left_semi"))
-        routed, chosen = split_level(open_nodes, config, level, large.agg(F.max("n")).first()[0])
+        routed, picked = split_level(open_nodes, config, level, large.agg(F.max("n")).first()[0], width, chosen)
+        chosen, picked = None, scratch.cut(picked)
         routed = scratch.cut(routed)
         counts = routed.groupBy("node_id").agg(F.count_if(F.col("side") == 1).alias("n1"), F.count_if(F.col("side") == 2).alias("n2"), F.count("*").alias("n"))
-        row = chosen.join(counts, "node_id").join(near_lists(routed, config.near), "node_id")
+        row = picked.join(counts, "node_id").join(near_lists(routed, config.near), "node_id")
         split = (F.col("n1") >= 2) & (F.col("n2") >= 2) & (F.col("n") >= config.min_split)
         row = scratch.cut(row.select("node_id", F.lit(level).alias("level"), F.col("a_id").alias("p1_id"), F.col("b_id").alias("p2_id"), F.col("a").alias("p1"), F.col("b").alias("p2"), "cut", "n1", "n2", "n", F.lit(1.0).alias("correctness"), F.lit(1.0).alias("confidence"), (~split).alias("is_leaf"), "near1", "near2", F.lit(update_no).alias("changed_at")))
         nodes = row if nodes is None else nodes.unionByName(row)

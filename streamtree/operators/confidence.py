@@ -7,6 +7,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..config import TreeConfig
 from ..functions.distance import distance
 from .model import TOP, Tree, ancestors, look_up
 
@@ -56,8 +57,8 @@ def tree_confidence(nodes: DataFrame, root: int = 1) -> float:
 def partitioned_ok(tree: Tree, boundary: str = "strict", metric: str = "erp", gap: int = 0) -> DataFrame:
     """(node_id, stream_id, ok): whether each object's current window still belongs to the side it stands on. Costs two distances a row."""
     now = tree.objects.select("stream_id", "w_current")
-    rows = look_up(tree.members.join(now, "stream_id"), tree.nodes.where("p1 is not null").select("node_id", "p1", "p2", "cut"), tree.height())
-    psi = rows.withColumn("psi", distance("w_current", "p1", metric, gap) - distance("w_current", "p2", metric, gap))
+    rows = look_up(tree.members.join(now, "stream_id"), tree.nodes.where("p1 is not null").select("node_id", "p1", "p2", "cut"), tree.height(), tree.width())
+    psi = rows.withColumn("psi", distance("w_current", "p1", metric, gap) - F.coalesce(distance("w_current", "p2", metric, gap), F.lit(0)))
     other = F.col("psi") > (F.col("cut") if boundary == "strict" else -F.col("cut"))
     return psi.select("node_id", "stream_id", F.when(F.col("side") == 1, F.col("psi") <= F.col("cut")).otherwise(other).alias("ok"))
 
@@ -78,6 +79,11 @@ def audit(tree: Tree, boundary: str = "strict", scope: str = "below", metric: st
     return share(ok, "correctness").join(share(routed_ok(ok, scope), "confidence"), "node_id")
 
 
+def audit_as(tree: Tree, config: TreeConfig) -> DataFrame:
+    """The audit that a configuration asks for by ``boundary``, ``scope``, ``metric`` and ``gap``."""
+    return audit(tree, config.boundary, config.scope, config.metric, config.gap)
+
+
 def above_correctness(nodes: DataFrame) -> DataFrame:
     """Nodes more confident than correct: there are none."""
     return nodes.where("confidence > correctness + 1e-12")

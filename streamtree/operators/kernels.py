@@ -251,9 +251,9 @@ class LocalTree:
             at = is_changed[node.rows]
             if not at.any() or node.p1 is None:
                 continue
-            loss = p_values(delta[node.rows[at]], node.d1[at], node.d2[at], node.cut, config).sum()
+            loss = self._crossing(node, delta, at).sum()
             if config.reference == "indexed":
-                loss -= p_values(before[node.rows[at]], node.d1[at], node.d2[at], node.cut, config).sum()
+                loss -= self._crossing(node, before, at).sum()
             if loss:
                 node.correctness = min(1.0, max(0.0, node.correctness - loss / node.n))
                 node.changed_at = self.update_no
@@ -264,6 +264,13 @@ class LocalTree:
             self.nodes[a].changed_at = self.update_no
         return sorted(above)
 
+    def _crossing(self, node: Node, delta: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Chances that the members picked by ``at`` crossed; a ball's boundary is a distance from its one pivot, which a change moves by its own size at most."""
+        moved = delta[node.rows[at]]
+        if node.p2 is None:
+            return p_values(moved / 2, node.d1[at], np.full(at.sum(), node.cut), 0, self.config.with_(form="plain"))
+        return p_values(moved, node.d1[at], node.d2[at], node.cut, self.config)
+
     def route(self, window: np.ndarray, phase: str = "insert") -> list[tuple[int, float, float]]:
         """(node, distance to its first and to its second pivot) from the root to the leaf of a window."""
         out, n = [], self.root_id

@@ -87,10 +87,11 @@ def copies(objects: DataFrame, gap: int = 0) -> DataFrame:
 
 
 def _pivot_distances(at: DataFrame, tree: Tree, config: TreeConfig) -> DataFrame:
-    """``at`` (query_id, q, node_id, ...) with psi, cut, is_leaf of its nodes."""
-    rows = look_up(at, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height())
-    psi = F.coalesce(distance("q", "p1", config.metric, config.gap) - distance("q", "p2", config.metric, config.gap), F.lit(0))
-    return rows.withColumn("psi", psi).drop("p1", "p2")
+    """``at`` (query_id, q, node_id, ...) with psi, cut, is_leaf of its nodes, and ``parts``: by how much psi changes at most for a distance of one."""
+    rows = look_up(at, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height(), tree.width())
+    first, second = (distance("q", p, config.metric, config.gap) for p in ("p1", "p2"))
+    psi = F.coalesce(first - F.coalesce(second, F.lit(0)), F.lit(0))  # balls have one pivot
+    return rows.withColumns({"psi": psi, "parts": F.when(F.col("p2").isNull(), 1).otherwise(2)}).drop("p1", "p2")
 
 
 def descend(queries: DataFrame, tree: Tree, config: TreeConfig, scratch: Scratch) -> DataFrame:
@@ -143,9 +144,9 @@ def tree_knn(queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig(),
     for _ in range(tree.height() + 1):
         now = _pivot_distances(here, tree, config)
         if drift is not None:
-            now = now.join(drift, "node_id", "left").withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(2 * (F.col("r") + F.coalesce("drift", F.lit(0)))))
+            now = now.join(drift, "node_id", "left").withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(F.col("parts") * (F.col("r") + F.coalesce("drift", F.lit(0)))))
         else:
-            now = now.withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(2 * F.col("r")))
+            now = now.withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(F.col("parts") * F.col("r")))
         now = scratch.cut(now)
         leaves = now.where("is_leaf").select("query_id", "q", "k", "r", "node_id")
         done = leaves if done is None else done.unionByName(leaves)

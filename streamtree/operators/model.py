@@ -26,13 +26,21 @@ class Tree:
     members: DataFrame
     objects: DataFrame
     update_no: int = 0
-    _height: int | None = None
+    _size: tuple[int, int] | None = None
+
+    def _sizes(self) -> tuple[int, int]:
+        if self._size is None:
+            level, length = self.nodes.agg(F.max("level"), F.max(F.size("p1"))).first()
+            self._size = (level or 0, WIDTH + 16 * max(0, length or 0))
+        return self._size
 
     def height(self) -> int:
         """The largest level: one number, looked up once for each version."""
-        if self._height is None:
-            self._height = self.nodes.agg(F.max("level")).first()[0] or 0
-        return self._height
+        return self._sizes()[0]
+
+    def width(self) -> int:
+        """Bytes of a node's row with its pivots."""
+        return self._sizes()[1]
 
     def cut(self, scratch: Scratch) -> Tree:
         """All three written and read back, so that the next round starts from a flat plan."""
@@ -63,19 +71,28 @@ def under(node_id: str | Column, top: int) -> Column:
     return (n >= top) & (F.call_function("shiftright", n, F.greatest(F.lit(0), depth(n) - (top.bit_length() - 1))) == top)
 
 
-#: Nodes above this level number fewer than 2**TOP, so they may be broadcast whatever the number of objects.
+#: Nodes above this level number fewer than 2**TOP, and at most BROADCAST bytes of them are broadcast, whatever the number of objects.
 TOP = 12
+BROADCAST = 64 << 20
+#: Bytes that a node's row is taken to have where nothing longer is known.
+WIDTH = 512
+
+
+def broadcast_levels(width: int) -> int:
+    """Topmost levels whose nodes, at ``width`` bytes each, stay within the bounds; the root's level at least."""
+    return max(1, min(TOP, (BROADCAST // max(1, width)).bit_length() - 1))
 
 
-def look_up(rows: DataFrame, nodes: DataFrame, height: int) -> DataFrame:
-    """``rows`` joined to ``nodes`` on node_id.
+def look_up(rows: DataFrame, nodes: DataFrame, height: int, width: int = WIDTH) -> DataFrame:
+    """``rows`` joined to ``nodes`` on node_id; ``width``: bytes that a node's rows have at most, pivots included.
 
     The topmost nodes are met by all objects, so they would be hot keys of a shuffle; being few they are broadcast. Deeper ones
-    are shuffled, and have at most a 2**TOP-th of the rows each, as cuts are medians.
+    are shuffled, and have a small share of the rows each, as cuts are medians.
     """
-    if height < TOP:
+    top = broadcast_levels(width)
+    if height < top:
         return rows.join(F.broadcast(nodes), "node_id")
-    few = 1 << TOP
+    few = 1 << top
     upper = rows.where(F.col("node_id") < few).join(F.broadcast(nodes.where(F.col("node_id") < few)), "node_id")
     return upper.unionByName(rows.where(F.col("node_id") >= few).join(nodes.where(F.col("node_id") >= few), "node_id"))
 

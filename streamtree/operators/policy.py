@@ -52,6 +52,8 @@ def best(nodes: DataFrame, config: TreeConfig, changed: DataFrame | None) -> tup
 
 def maintain(tree: Tree, changes: DataFrame, config: TreeConfig = TreeConfig()) -> tuple[Tree, Decision]:
     """One update: modified objects (op M) under the policy, then inserted ones (op I) with the guard on the root."""
+    if config.granularity == "object" and config.policy in ("migrate", "threshold"):
+        raise ValueError("a distributed update takes all its changes together: granularity 'object' is for trees in memory (kernels.maintain)")
     scratch = Scratch(changes.sparkSession, "maintain")
     changes = scratch.cut(changes)
     moved = changes.where("op = 'M'")

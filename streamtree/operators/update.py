@@ -11,7 +11,7 @@ from ..config import TreeConfig
 from ..functions.distance import distance
 from ..functions.migration import cannot_cross, displacement, p_cross
 from ..plans.store import Scratch
-from .build import SUBTREE, _finish, construct, subtree_rows
+from .build import SUBTREE, _finish, construct, shifted, subtree_rows
 from .confidence import refresh, roll_up
 from .kernels import LocalTree, Node
 from .model import NODES, Tree, look_up, under
@@ -29,9 +29,12 @@ def losses(tree: Tree, sizes: DataFrame, config: TreeConfig) -> DataFrame:
     Pivot distances are the cached ones; the sum is made in each task first, so the root, which every change meets, is no hot key.
     """
     rows = look_up(sizes.join(tree.members, "stream_id"), tree.nodes.where("p1 is not null").select("node_id", "cut"), tree.height())
-    alpha = displacement("delta", "d1", "d2", "cut", config.form)
-    certain = cannot_cross("delta", "d1", "d2", "cut") if config.safe else None
-    return rows.groupBy("node_id").agg(F.sum(p_cross(alpha, config, certain)).alias("loss"))
+    if config.rule == "ball":  # the boundary is a distance from one pivot, and a change moves that by its own size at most
+        half = F.col("delta") / 2
+        alpha, certain = displacement(half, "d1", "cut", 0, "plain"), cannot_cross(half, "d1", "cut", 0)
+    else:
+        alpha, certain = displacement("delta", "d1", "d2", "cut", config.form), cannot_cross("delta", "d1", "d2", "cut")
+    return rows.groupBy("node_id").agg(F.sum(p_cross(alpha, config, certain if config.safe else None)).alias("loss"))
 
 
 def observe_changes(tree: Tree, changes: DataFrame, config: TreeConfig = TreeConfig()) -> tuple[Tree, DataFrame]:
@@ -67,8 +70,9 @@ def descend(tree: Tree, objects: DataFrame, config: TreeConfig) -> DataFrame:
     here = scratch.cut(objects.select("stream_id", "w").withColumn("node_id", F.lit(1).cast("long")))
     out = None
     for _ in range(tree.height() + 1):
-        rows = look_up(here, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height())
-        far = rows.select("node_id", "stream_id", "w", "cut", "is_leaf", distance("w", "p1", config.metric, config.gap).alias("d1"), distance("w", "p2", config.metric, config.gap).alias("d2"))
+        rows = look_up(here, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height(), tree.width())
+        second = F.coalesce(distance("w", "p2", config.metric, config.gap), F.lit(0))  # balls have one pivot
+        far = rows.select("node_id", "stream_id", "w", "cut", "is_leaf", distance("w", "p1", config.metric, config.gap).alias("d1"), second.alias("d2"))
         sided = scratch.cut(far.withColumn("side", F.when(F.coalesce(F.col("d1") - F.col("d2") <= F.col("cut"), F.lit(True)), 1).otherwise(2)))
         step = sided.select("node_id", "stream_id", "side", F.coalesce("d1", F.lit(0)).alias("d1"), F.coalesce("d2", F.lit(0)).alias("d2"))
         out = step if out is None else out.unionByName(step)
@@ -155,7 +159,8 @@ def rebuild(tree: Tree, node_id: int, config: TreeConfig = TreeConfig(), first:
     old = tree.nodes.where(F.col("node_id") == node_id).first()
     if old is None:
         raise KeyError(f"no node {node_id}")
-    if first == "shift" and old["p1"] is not None and node_id != 1 and old["n"] <= config.local_cap:
+    moves = first == "shift" and old["p1"] is not None and old["p2"] is not None and node_id != 1
+    if moves and old["n"] <= config.local_cap:
         held = old.asDict()
 
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -169,7 +174,8 @@ def rebuild(tree: Tree, node_id: int, config: TreeConfig = TreeConfig(), first:
         tree_no = tree.update_no
         nodes, members = _parts(scratch.cut(inside.withColumn("node_id", F.lit(node_id)).groupBy("node_id").applyInPandas(run, SUBTREE)))
     else:
-        part = construct(inside, config, node_id, old["level"], tree.update_no)
+        chosen = shifted(inside.withColumn("node_id", F.lit(node_id).cast("long")), node_id, old.asDict(), config, old["n"]) if moves else None
+        part = construct(inside, config, node_id, old["level"], tree.update_no, chosen)
         nodes, members = part.nodes, part.members
     outside = ~under("node_id", node_id)
     merged = tree.nodes.where(outside).unionByName(nodes)

@@ -63,16 +63,9 @@ def q_near_lists_root(spark: SparkSession, sf_dir: str) -> DataFrame:
 def q_pivot_shift_root(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Spread of each pair of one pivot and an object near the other: what a shift chooses from."""
     objects, members, chosen = _root(spark, sf_dir)
-    near = build.near_lists(members, CONFIG.near)
-    parts = []
-    for i, keep in ((1, "d2"), (2, "d1")):
-        cand = near.select(F.explode(f"near{i}").alias("cand_id")).join(objects.select(F.col("stream_id").alias("cand_id"), F.col("w").alias("cw")), "cand_id")
-        rows = objects.join(members.select("stream_id", keep), "stream_id").join(F.broadcast(cand), F.lit(True))  # four candidates
-        d = rows.select("cand_id", "stream_id", keep, distance("w", "cw").alias("d"))
-        psi = d.select("cand_id", (F.col("d") - F.col(keep) if i == 1 else F.col(keep) - F.col("d")).alias("psi"))
-        cuts = psi.groupBy("cand_id").agg(F.expr("percentile_disc(0.5) within group (order by psi)").cast("long").alias("cut"))
-        parts.append(psi.join(cuts, "cand_id").groupBy("cand_id").agg(F.round(F.stddev_pop(F.abs(F.col("cut") - F.col("psi"))), 3).alias("spread")).select(F.lit(i).cast("long").alias("which"), "cand_id", "spread"))
-    return parts[0].unionByName(parts[1])
+    held = chosen.join(build.near_lists(members, CONFIG.near), "node_id").select(F.col("a").alias("p1"), F.col("b").alias("p2"), "near1", "near2").first().asDict()
+    scores = build.shift_scores(objects.withColumn("node_id", F.lit(1).cast("long")), held, CONFIG)
+    return scores.select(F.col("which").cast("long").alias("which"), "cand_id", F.round("spread", 3).alias("spread"))
 
 
 def q_displacement_root(spark: SparkSession, sf_dir: str) -> DataFrame:

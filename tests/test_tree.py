@@ -127,6 +127,62 @@ def test_rounds_build_the_same_tree_as_memory(spark, objects):
     assert confidence.counts_within_bounds(far.nodes, 50, 8)
 
 
+CHOICES = [{"rule": "ball", "safe": True}, {"pairs": None, "objective": "mean", "form": "plain"}, {"pairs": 2, "sample": 10, "objective": "min", "reference": "indexed", "metric": "l1", "near": 2}]
+
+
+@pytest.mark.parametrize("choice", CHOICES, ids=str)
+def test_rounds_follow_memory_for_every_choice(spark, objects, choice, monkeypatch):
+    """A cap of 24 objects a task against one of all: the build, an observed update, a partial rebuild with shifted pivots, and answers."""
+    monkeypatch.setattr(build, "EXACT", 30)  # medians of the upper nodes by passes, of the lower ones at once
+    config = TreeConfig(**choice, local_cap=24)
+    t, far = local(**choice), build.construct(objects.repartition(3), config)
+    same = lambda: rows(far) == [(n, x.n, round(x.correctness, 9), round(x.confidence, 9)) for n, x in sorted(t.nodes.items())]
+    assert same()
+    far, _ = update.observe_changes(far, changes(spark, 0, 1).select("stream_id", "w_old", "w_new"), config)
+    t.update_no = 1
+    t.observe(np.arange(50), WALKS[:50, 1:21])
+    assert same()
+    if 2 in t.nodes and t.nodes[2].n > 24:
+        far = update.rebuild(far, 2, config)
+        t.rebuild(2)
+        assert same()
+        want = {(n, int(t.ids[r])) for n, x in t.nodes.items() for r in x.rows}
+        assert {(r.node_id, r.stream_id) for r in far.members.select("node_id", "stream_id").collect()} == want
+        assert {r.node_id: r.p1_id for r in far.nodes.where("p1_id is not null").collect()} == {n: x.p1_id for n, x in t.nodes.items() if x.p1 is not None}
+    got = {r.node_id: round(r.correctness, 9) for r in confidence.audit_as(far, config).collect()}
+    assert got == {n: round(e, 9) for n, (e, _) in t.audit().items() if t.nodes[n].p1 is not None}
+    now = far.objects.select("stream_id", F.col("w_current").alias("w"))
+    q = now.where("stream_id % 9 = 0").select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"), F.lit(5).alias("k"))
+    assert set(map(tuple, knn.tree_knn(q, far, config, "safe").collect())) == set(map(tuple, knn.exact(q, now, config).collect()))
+    late = update.insert(far, spark.createDataFrame([(70 + i, WALKS[50 + i, 1:21].tolist()) for i in range(3)], "stream_id long, w array<long>"), config, split=False)
+    t.insert(np.arange(70, 73), WALKS[50:53, 1:21], split=False)
+    assert {r.node_id: r.n for r in late.nodes.collect()} == {n: x.n for n, x in t.nodes.items()}
+
+
+@pytest.mark.parametrize("bins", [2, 3, 4096])
+def test_exact_medians_by_passes(spark, bins):
+    rng = np.random.RandomState(9)
+    sizes, data = {1: 1, 2: 2, 3: 777, 4: 40, 5: 6}, []
+    for g, n in sizes.items():
+        data += [(g, int(x)) for x in (rng.randint(-10**6, 10**6, n) if g != 4 else rng.randint(0, 2, n))]
+    got = {r["g"]: r["cut"] for r in build.medians(spark.createDataFrame(data, "g long, psi long"), ["g"], bins=bins).collect()}
+    assert got == {g: sorted(x for k, x in data if k == g)[(n - 1) // 2] for g, n in sizes.items()}
+
+
+def test_bad_objects_are_refused(spark, objects):
+    add = lambda i, w: objects.unionByName(spark.createDataFrame([(i, w)], "stream_id long, w array<long>"))
+    for bad, why in ((add(99, None), "no window"), (add(99, [1, None]), "nulls"), (add(None, [0] * 20), "no id"), (add(99, [1, 2]), "equal lengths"), (add(7, [0] * 20), "2 times")):
+        with pytest.raises(ValueError, match=why):
+            build.construct(bad, TreeConfig())
+    assert build.construct(objects.limit(0), TreeConfig()).nodes.count() == 0
+    with pytest.raises(ValueError, match="granularity"):
+        policy.maintain(build.construct(objects, TreeConfig()), changes(spark, 0, 1), TreeConfig(granularity="object"))
+
+
+def test_few_wide_nodes_are_broadcast():
+    assert model.broadcast_levels(100) == model.TOP and model.broadcast_levels(1 << 20) == 6 and model.broadcast_levels(1 << 40) == 1
+
+
 def test_distributed_upkeep_follows_memory(spark, objects):
     config = TreeConfig(conf_floor=0.8)
     t, far = local(conf_floor=0.8), build.construct(objects, config)
