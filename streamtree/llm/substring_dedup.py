@@ -14,8 +14,12 @@ passage, and any other may have. A passage without two chunk ends that far insid
 (doc_id, place); all others may be removed. A run that holds both kinds is cut into spans where the kind changes, so that
 what follows or precedes a known passage stays once.
 
-Null texts have no chunks. Repeated rows repeat each other: with the same doc_id the place decides, and rows that agree in
-both keep their text.
+Null texts have no chunks. Ids may be of any type that can be ordered; rows without one come after all others. A row is told apart by its id and
+its text, so different texts of one id (or of none) have their own spans. Repeated rows repeat each other: with the same doc_id the place
+decides, and rows that agree in both keep their text.
+
+Chunks are cut once and written; the first of each digest is then found by an aggregation that is partial in each task, so a chunk that every document holds
+is no hot key of it.
 """
 
 from __future__ import annotations
@@ -27,6 +31,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..plans.store import Scratch
 from .blocks import Block, blocks
@@ -116,12 +121,12 @@ def _around(block: Block, starts: np.ndarray, ends: np.ndarray, row: np.ndarray,
     return (words[np.maximum(before, lo)] - words[lo]).astype(np.int32), (words[np.minimum(after, hi)] - words[lo]).astype(np.int32)
 
 
-def chunks(docs: DataFrame, reach: int = REACH, extra: list[str] | None = None) -> DataFrame:
-    """(doc_id, k, lo, hi, w1, w2, d1, d2): every chunk with its place and digest; a copied passage that has this chunk as its first begins after ``w1`` words of the row at least, one that has it as its last ends after ``w2`` at most."""
+def chunks(docs: DataFrame, reach: int = REACH) -> DataFrame:
+    """(doc_id, t, k, lo, hi, w1, w2, d1, d2): every chunk with its place and digest, ``t`` being a hash of its row's text; a copied passage that has this chunk as its first begins after ``w1`` words of the row at least, one that has it as its last ends after ``w2`` at most."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for block in blocks(batch.column(1), 1 << 20):
+            for block in blocks(batch.column(2), 1 << 20):
                 ends, first = chunk_ends(block, reach)
                 starts = np.r_[0, ends[:-1]] if len(ends) else ends
                 raw = block.data.tobytes()
@@ -133,30 +138,44 @@ def chunks(docs: DataFrame, reach: int = REACH, extra: list[str] | None = None)
                 w1, w2 = _around(block, starts, ends, row, first, reach)
                 for lo in range(0, len(ends), 1 << 16):
                     s = slice(lo, lo + (1 << 16))
+                    at = pa.array(block.lo + row[s])
                     yield pa.RecordBatch.from_arrays(
-                        [batch.column(0).take(pa.array(block.lo + row[s])), *(pa.array(x) for x in ((np.arange(len(ends)) - first[row])[s].astype(np.int32), (starts - base)[s].astype(np.int32), (ends - base)[s].astype(np.int32), w1[s], w2[s], np.ascontiguousarray(two[s, 0]), np.ascontiguousarray(two[s, 1])))],
-                        ["doc_id", "k", "lo", "hi", "w1", "w2", "d1", "d2"],
+                        [batch.column(0).take(at), batch.column(1).take(at), *(pa.array(x) for x in ((np.arange(len(ends)) - first[row])[s].astype(np.int32), (starts - base)[s].astype(np.int32), (ends - base)[s].astype(np.int32), w1[s], w2[s], np.ascontiguousarray(two[s, 0]), np.ascontiguousarray(two[s, 1])))],
+                        ["doc_id", "t", "k", "lo", "hi", "w1", "w2", "d1", "d2"],
                     )
 
-    source = docs.select("doc_id", F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, k int, lo int, hi int, w1 int, w2 int, d1 long, d2 long")
+    source = docs.select("doc_id", _text_hash().alias("t"), F.col("text").cast("string").alias("text")).where("text is not null")
+    return source.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, t long, k int, lo int, hi int, w1 int, w2 int, d1 long, d2 long")
+
+
+def _text_hash() -> F.Column:
+    return F.xxhash64(F.col("text").cast("string"))
+
+
+def _place(doc_id: T.DataType) -> F.Column:
+    """What occurrences are ordered by: the id, those without one last, and the byte. For whole numbers it is one number, so that aggregations stay hashed."""
+    if isinstance(doc_id, T.IntegralType):
+        return F.coalesce(F.col("doc_id").cast("decimal(20,0)"), F.lit(str(10**19)).cast("decimal(20,0)")) * F.lit(1 << 31) + F.col("lo")
+    return F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("lo").alias("lo"))
 
 
 def repeats(docs: DataFrame, least: int = 150, reach: int = REACH, most_words: int = 50) -> DataFrame:
-    """(doc_id, lo, hi, first): spans of the runs of copied chunks by byte place; ``first`` if every chunk of the span is where it occurs first."""
+    """(doc_id, t, lo, hi, first): spans of the runs of copied chunks by byte place; ``first`` if every chunk of the span is where it occurs first."""
     scratch = Scratch(docs.sparkSession, "chunks")
-    all_chunks = chunks(docs, reach)
-    place = F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31) + F.col("lo")  # one number, so that the sums below stay hashed
+    all_chunks = scratch.cut(chunks(docs, reach))
+    place = _place(docs.schema["doc_id"].dataType)
     firsts = all_chunks.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1").select("d1", "d2", "first")
     firsts = scratch.cut(firsts)
-    copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "k", "lo", "hi", "w1", "w2", F.coalesce(place == F.col("first"), F.lit(False)).alias("own")))
-    by = Window.partitionBy("doc_id").orderBy("k", "lo")
+    copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "t", "k", "lo", "hi", "w1", "w2", place.eqNullSafe(F.col("first")).alias("own")))
+    scratch.drop(all_chunks)
+    row = ("doc_id", "t")
+    by = Window.partitionBy(*row).orderBy("k")
     turned = F.coalesce(F.col("own") != F.lag("own").over(by), F.lit(False)).cast("int")
     rows = copied.distinct().select("*", (F.col("k") - F.row_number().over(by)).alias("run"), turned.alias("turned")).withColumn("part", F.sum("turned").over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    parts = rows.groupBy("doc_id", "run", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first"), F.min("w1").alias("w1"), F.max("w2").alias("w2"))
-    whole = Window.partitionBy("doc_id", "run")
+    parts = rows.groupBy(*row, "run", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("own").alias("first"), F.min("w1").alias("w1"), F.max("w2").alias("w2"))
+    whole = Window.partitionBy(*row, "run")
     across = lambda a, b: F.max(b).over(whole) - F.min(a).over(whole)
-    sizes = parts.select("doc_id", "lo", "hi", "first", across("lo", "hi").alias("size"), across("w1", "w2").alias("words"))
+    sizes = parts.select(*row, "lo", "hi", "first", across("lo", "hi").alias("size"), across("w1", "w2").alias("words"))
     return sizes.where((F.col("size") >= least) | (F.col("words") > most_words)).drop("size", "words")
 
 
@@ -164,13 +183,13 @@ def with_repeats(docs: DataFrame, least: int = 150, reach: int = REACH) -> DataF
     """(doc_id, n_bytes, n_spans, repeat_bytes, removable_bytes, has_repeat, spans) of every row; ``spans``: "lo-hi" of each span in order, with ``*`` for the first occurrence."""
     found = repeats(docs, least, reach)
     size = F.col("hi") - F.col("lo")
-    by = found.groupBy("doc_id").agg(
+    by = found.groupBy(F.col("doc_id").alias("__id"), F.col("t").alias("__t")).agg(
         F.count("*").alias("n_spans"),
         F.sum(size).alias("repeat_bytes"),
         F.sum(F.when(F.col("first"), 0).otherwise(size)).alias("removable_bytes"),
         F.array_sort(F.collect_list(F.struct("lo", "hi", "first"))).alias("spans"),
     )
-    rows = docs.select("doc_id", F.coalesce(F.octet_length(F.col("text").cast("string")), F.lit(0)).cast("long").alias("n_bytes"))
+    rows = docs.select("doc_id", _text_hash().alias("t"), F.coalesce(F.octet_length(F.col("text").cast("string")), F.lit(0)).cast("long").alias("n_bytes"))
     spans = F.transform(F.coalesce("spans", F.array().cast("array<struct<lo:int,hi:int,first:boolean>>")), lambda s: F.concat(s["lo"].cast("string"), F.lit("-"), s["hi"].cast("string"), F.when(s["first"], "*").otherwise("")))
     nought = lambda c: F.coalesce(F.col(c), F.lit(0)).cast("long").alias(c)
-    return rows.join(by, "doc_id", "left").select("doc_id", "n_bytes", nought("n_spans"), nought("repeat_bytes"), nought("removable_bytes"), F.coalesce(F.col("n_spans") > 0, F.lit(False)).alias("has_repeat"), F.array_join(spans, ",").alias("spans"))
+    return rows.join(by, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("t") == F.col("__t")), "left").select("doc_id", "n_bytes", nought("n_spans"), nought("repeat_bytes"), nought("removable_bytes"), F.coalesce(F.col("n_spans") > 0, F.lit(False)).alias("has_repeat"), F.array_join(spans, ",").alias("spans"))
