@@ -11,9 +11,9 @@ and holds that pattern once. The search walks pairs of nodes level by level, add
 differ to what the levels above had, and drops the two whole groups once the sum is over the distance. Pairs of
 groups that can't exceed the distance any more are linked by a chain at once.
 
-A bucket of more than ``most`` distinct fingerprints isn't searched by one task: its members are rekeyed by
-themselves and by each of their values with one bit flipped. Two of them share such a key exactly if they differ in
-two bits or fewer, and no key has more than 65 members (for other distances the bucket is cut by its next segments).
+A bucket of more than ``most`` distinct fingerprints isn't searched by one task: its other bits are cut into ``distance + 1`` segments
+again, one of which two linked members must share too, and its members are dealt out to the finer buckets, again and again while these are too large
+and have more bits left than the distance. The index is the same for all of them: the bits that a bucket's members share come first.
 
 Repeated rows and copies meet in one fingerprint first. Texts without words (null ones too) have fingerprint zero and
 are linked like any other.
@@ -89,17 +89,6 @@ def gray_rank(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def turned(x: np.ndarray, by: int) -> np.ndarray:
-    """Values turned left by ``by`` bits."""
-    return x.copy() if by % BITS == 0 else (x << np.uint64(by)) | (x >> np.uint64(BITS - by))
-
-
-def segments(parts: int) -> list[tuple[int, int]]:
-    """(first bit from the top, bits) of equal segments."""
-    cuts = [round(BITS * i / parts) for i in range(parts + 1)]
-    return [(a, b - a) for a, b in zip(cuts, cuts[1:], strict=False)]
-
-
 class GrayIndex:
     """The hierarchy over values whose leading ``shared`` bits are common within each bucket.
 
@@ -189,55 +178,95 @@ def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[some], nodes[label[some]]
 
 
+def _runs(mask: int) -> list[tuple[int, int]]:
+    """(first bit from the top, bits) of the stretches of set bits, then of the others."""
+    out = []
+    for wanted in ("1", "0"):
+        bits, at = f"{mask:064b}", 0
+        while at < BITS:
+            n = 1
+            while at + n < BITS and bits[at + n] == bits[at]:
+                n += 1
+            if bits[at] == wanted:
+                out.append((at, n))
+            at += n
+    return out
+
+
+def arranged(x: np.ndarray, mask: int) -> np.ndarray:
+    """Values with the bits under a mask first, in their order, and then the others."""
+    out = np.zeros_like(x)
+    for at, n in _runs(mask):
+        if n == BITS:
+            return x.copy()
+        out = (out << np.uint64(n)) | ((x >> np.uint64(BITS - at - n)) & np.uint64((1 << n) - 1))
+    return out
+
+
+def put_back(x: np.ndarray, mask: int) -> np.ndarray:
+    """The inverse of ``arranged``."""
+    out, left = np.zeros_like(x), BITS
+    for at, n in _runs(mask):
+        if n == BITS:
+            return x.copy()
+        left -= n
+        out |= ((x >> np.uint64(left)) & np.uint64((1 << n) - 1)) << np.uint64(BITS - at - n)
+    return out
+
+
+def finer(mask: int, parts: int) -> list[int]:
+    """The mask with each of ``parts`` equal segments of its other bits, from the top."""
+    free = [b for b in range(BITS - 1, -1, -1) if not mask >> b & 1]
+    cuts = [round(len(free) * i / parts) for i in range(parts + 1)]
+    return [mask | sum(1 << b for b in free[a:z]) for a, z in zip(cuts, cuts[1:], strict=False)]
+
+
+def _signed(x: int) -> int:
+    return x - (1 << BITS) if x >> (BITS - 1) else x
+
+
 def links(fps: DataFrame, distance: int = 2, most: int = 20_000) -> DataFrame:
     """(a, b): links between distinct fingerprints (``fps``: fp long) that join all pairs within ``distance`` bits; rings are left out where one task sees them."""
-    parts = segments(distance + 1)
-    rows = fps.select("fp", F.explode(F.array(*[F.struct(F.lit(p).alias("part"), F.expr(f"shiftrightunsigned(fp, {BITS - at - n}) & {(1 << n) - 1}L").alias("bucket")) for p, (at, n) in enumerate(parts)])).alias("k")).select("fp", "k.part", "k.bucket")
-    crowded = rows.groupBy("part", "bucket").agg(F.count("*").alias("n")).where(F.col("n") > most).select("part", "bucket").withColumn("hot", F.lit(True))
-    scratch = Scratch(fps.sparkSession, "simhash-buckets")
-    crowded = scratch.cut(crowded)
-    hot = crowded.limit(1).count() > 0
-    calm = rows.join(crowded, ["part", "bucket"], "left_anti") if hot else rows
+    spark = fps.sparkSession
+    scratch = Scratch(spark, "simhash-buckets")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, np.ndarray]] = []
+        def search(masks: np.ndarray, values: np.ndarray) -> Iterator[pa.RecordBatch]:
+            for m in np.unique(masks):
+                mask = int(m) & (1 << BITS) - 1
+                x, y = _forest(*GrayIndex(arranged(values[masks == m], mask), mask.bit_count()).links(distance))
+                yield pa.RecordBatch.from_arrays([pa.array(put_back(z, mask).view(np.int64)) for z in (x, y)], ["a", "b"])
 
-        def search() -> Iterator[pa.RecordBatch]:
-            part, values = (np.concatenate(x) for x in zip(*held, strict=True))
-            for p, (at, n) in enumerate(parts):
-                x, y = GrayIndex(turned(values[part == p], at), n).links(distance)
-                x, y = _forest(x, y)
-                yield pa.RecordBatch.from_arrays([pa.array(turned(z, BITS - at).view(np.int64)) for z in (x, y)], ["a", "b"])
-
-        rest, size = (np.zeros(0, np.int32), np.zeros(0, np.uint64)), 0
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        size = 0
         for batch in batches:
-            own = (batch.column(0).to_numpy(), batch.column(2).to_numpy(zero_copy_only=False).view(np.uint64))
-            held.append(own)
-            size += len(own[0])
+            held.append((batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False).view(np.uint64)))
+            size += batch.num_rows
             if size > 1 << 20:  # whole buckets go; the last one may go on
-                part, values = (np.concatenate(x) for x in zip(*held, strict=True))
-                p, v = int(part[-1]), values[-1]
-                at, n = parts[p]
-                bucket = (turned(values, at) >> np.uint64(BITS - n)) if n < BITS else values * 0
-                last = (part == p) & (bucket == bucket[-1])
-                held[:] = [(part[~last], values[~last])]
-                rest = (part[last], values[last])
-                yield from search()
-                held[:] = [rest]
-                size = len(rest[0])
+                masks, values = (np.concatenate(x) for x in zip(*held, strict=True))
+                keys = values & masks.view(np.uint64)
+                last = (masks == masks[-1]) & (keys == keys[-1])
+                yield from search(masks[~last], values[~last])
+                held, size = [(masks[last], values[last])], int(last.sum())
         if held:
-            yield from search()
-
-    found = calm.repartition("part", "bucket").sortWithinPartitions("part", "bucket").select("part", "bucket", "fp").mapInArrow(run, "a long, b long")
-    if hot:
-        one = rows.join(crowded, ["part", "bucket"], "left_semi").select("fp").distinct()
-        if distance == 2:
-            keys = one.select("fp", F.explode(F.concat(F.array("fp"), F.transform(F.sequence(F.lit(0), F.lit(BITS - 1)), lambda i: F.col("fp").bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), i))))).alias("key"))
-            meet = keys.groupBy("key").agg(F.collect_set("fp").alias("all")).where(F.size("all") > 1)
-            found = found.unionByName(meet.select(F.explode("all").alias("a"), F.array_min("all").alias("b")).where("a <> b").distinct())
-        else:
-            raise ValueError(f"a bucket has over {most} distinct fingerprints: the exact way for such buckets needs distance 2")
-    return found
+            yield from search(*(np.concatenate(x) for x in zip(*held, strict=True)))
+
+    masks = finer(0, distance + 1)
+    here = fps.select("fp", F.explode(F.array(*[F.lit(_signed(m)) for m in masks])).alias("mask")).withColumn("key", F.expr("fp & mask"))
+    found = None
+    while True:
+        # a mask that leaves no more bits than the distance has buckets of 2 ** distance members at most
+        crowded = here.groupBy("mask", "key").agg(F.count("*").alias("n")).where((F.col("n") > most) & (F.bit_count("mask") < BITS - distance)).select("mask", "key")
+        crowded = scratch.cut(crowded)
+        hot = sorted(r["mask"] for r in crowded.select("mask").distinct().collect())  # at most (distance + 1) ** round masks
+        calm = here.join(crowded, ["mask", "key"], "left_anti") if hot else here
+        own = calm.select("mask", "fp", "key").repartition("mask", "key").sortWithinPartitions("mask", "key").select("mask", "fp").mapInArrow(run, "a long, b long")
+        found = own if found is None else found.unionByName(own)
+        if not hot:
+            return found
+        deeper = spark.createDataFrame([(m, _signed(f)) for m in hot for f in finer(m & (1 << BITS) - 1, distance + 1)], "mask long, finer long")
+        inside = here.join(crowded, ["mask", "key"], "left_semi").join(F.broadcast(deeper), "mask")
+        here = scratch.cut(inside.select("fp", F.col("finer").alias("mask"), F.expr("fp & finer").alias("key")).distinct())
 
 
 def near_duplicates(docs: DataFrame, distance: int = 2, words: int = 3, most: int = 20_000, doc_id: str = "doc_id") -> DataFrame:
