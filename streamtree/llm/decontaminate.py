@@ -10,8 +10,9 @@ ordered by rarity a prefix of one is necessary. The join has four steps:
    document (positional bound) with all its words (length bound);
 4. the words at that place are compared with the window's, byte for byte.
 
-The index goes to the executors in slices of at most ``slice_windows`` windows, all of which pass over a document in
-one pipeline without a shuffle, so what is broadcast is bounded whatever the size of the benchmark.
+The index goes to the executors in slices of at most ``slice_windows`` windows, each broadcast alone. Between slices the documents and what was found in
+them are written to the shared folder, so a task holds one slice whatever the size of the benchmark; a benchmark of one slice costs no such table and no
+shuffle of documents. The driver makes one slice's index at a time.
 
 Words: ``A-Z`` lower-cased, then runs of digits, ``a-z`` and characters beyond ASCII. Null or empty texts have no
 words. Null item ids are named by the empty string. Repeated rows are judged one by one. An empty benchmark hits
@@ -28,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..plans.store import Scratch
 from .blocks import Block, blocks, run_hashes, span_hashes, word_spans
 
 #: Fixed value: the bytes of words, after A-Z are lower-cased.
@@ -182,9 +184,14 @@ def find_windows(docs: DataFrame, items: DataFrame, window: int = 10, slice_wind
     schema, spark = out.schema, docs.sparkSession
     text_at, n_at, hits_at = (out.columns.index(x) for x in ("text", "n_words", "hits"))
     hit_type = pa.list_(pa.struct([("start", pa.int32()), ("length", pa.int32()), ("items", pa.list_(pa.string()))]))
-    slices = 0
+    slices, scratch, before = 0, Scratch(spark, "windows"), None
     for index in _slices(items, window, slice_windows):
         index.order(shingle_counts(docs, index.keys))
+        if slices:
+            written = scratch.cut(out)
+            if before is not None:
+                scratch.drop(before)
+            out = before = written
         shared = spark.sparkContext.broadcast(index)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -199,9 +206,9 @@ def find_windows(docs: DataFrame, items: DataFrame, window: int = 10, slice_wind
                         found.setdefault(block.lo + row, []).append({"start": start, "length": int(own.lengths[w]), "items": own.items[w]})
                 columns = list(batch.columns)
                 columns[n_at] = pa.array(counts)
-                before = columns[hits_at].to_pylist() if found else None
+                earlier = columns[hits_at].to_pylist() if found else None
                 if found:
-                    columns[hits_at] = pa.array([(before[i] or []) + found.get(i, []) for i in range(len(column))], hit_type)
+                    columns[hits_at] = pa.array([(earlier[i] or []) + found.get(i, []) for i in range(len(column))], hit_type)
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) if c.type != f.type else c for c, f in zip(columns, batch.schema, strict=True)], schema=batch.schema)
 
         out = out.mapInArrow(run, schema)
