@@ -27,15 +27,38 @@ def fold_of(doc_id: str | Column = "doc_id", folds: int = 5) -> Column:
     return F.pmod(F.crc32(F.coalesce((F.col(doc_id) if isinstance(doc_id, str) else doc_id).cast("string"), F.lit("")).cast("binary")), F.lit(folds))
 
 
+#: Features of a training row; texts of less than some 50 kB have fewer.
+FEATURES = 16_384
+
+
+def _bounded(rows: Rows) -> Rows:
+    """``rows`` with at most FEATURES features each."""
+    size = np.diff(rows.bounds)
+    if not len(size) or size.max() <= FEATURES:
+        return rows
+    keep = np.ones(len(rows.index), bool)
+    for i in np.flatnonzero(size > FEATURES):
+        a, b = rows.bounds[i], rows.bounds[i + 1]
+        mixed = rows.index[a:b].astype(np.uint64) * np.uint64(2654435761) & np.uint64(0xFFFFFFFF)
+        keep[a:b] = False
+        keep[a + np.argsort(mixed, kind="stable")[:FEATURES]] = True
+    return Rows(rows.index[keep], np.r_[0, np.cumsum(np.minimum(size, FEATURES))].astype(rows.bounds.dtype), rows.extra)
+
+
 def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: int, kind: Callable[[Block], list[tuple[np.ndarray, np.ndarray]]], extra: Callable[[pa.Array], np.ndarray] | None = None) -> tuple[Rows, np.ndarray]:
-    """Features and labels of at most ``most`` labelled rows in the order of their hashes; ``extra`` adds integers found in the texts."""
+    """Features and labels of at most ``most`` labelled rows in the order of their hashes; ``extra`` adds integers found in the texts.
+
+    What comes to the driver is bounded: one row of an id (that of the smallest text hash), and of a row at most ``FEATURES`` features, those of the smallest mixed numbers.
+    """
     kept = labels.where(F.col("doc_id").isNotNull() & F.expr(" and ".join(f"{c} is not null" for c in columns)))
     kept = kept.groupBy("doc_id").agg(*[F.min(F.col(c).cast("int")).alias(c) for c in columns]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     rows = docs.select(F.col("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(kept), "doc_id").select("doc_id", "text", F.array(*columns).alias("y"))
+    rows = rows.groupBy("doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.first("y").alias("y"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo, hi, found in rows_of(batch.column(1), kind):
+                found = _bounded(found)
                 more = extra(batch.column(1).slice(lo, hi - lo)) if extra else np.zeros(hi - lo, np.int64)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(lo, hi - lo), batch.column(2).slice(lo, hi - lo), pa.array(more), pa.LargeListArray.from_arrays(found.bounds, found.index.astype(np.int32)).cast(pa.list_(pa.int32()))],
@@ -44,7 +67,7 @@ def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: in
 
     id_type = docs.schema["doc_id"].dataType.simpleString()
     got = rows.mapInArrow(run, f"doc_id {id_type}, y array<int>, more long, x array<int>").toArrow()
-    order = np.argsort(np.array([(str(i), len(x)) for i, x in zip(got["doc_id"].to_pylist(), got["x"], strict=True)], dtype=[("i", "U40"), ("n", "i8")]), order=("i", "n"), kind="stable")
+    order = np.argsort(np.array([str(i) for i in got["doc_id"].to_pylist()], dtype=object), kind="stable")
     lists = got["x"].combine_chunks() if len(got) else pa.array([], pa.list_(pa.int32()))
     bounds = np.r_[0, np.cumsum(np.asarray(lists.value_lengths()))].astype(np.int64) if len(got) else np.zeros(1, np.int64)
     flat = np.asarray(lists.flatten()).astype(np.int64)

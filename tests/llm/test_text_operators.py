@@ -98,12 +98,12 @@ def crowd(seed=3, n=500):
     return np.array(sorted(out), np.uint64)
 
 
-@pytest.mark.parametrize("most", [20_000, 10])
-def test_links_of_fingerprints(spark, most):
+@pytest.mark.parametrize("distance, most", [(2, 20_000), (2, 10), (1, 10), (3, 10)])
+def test_links_of_fingerprints(spark, distance, most):
     values = crowd()
     apart = np.bitwise_count(values[:, None] ^ values[None, :])
     label = np.arange(len(values))
-    near = apart <= 2
+    near = apart <= distance
     while True:
         new = np.array([label[row].min() for row in near])
         if (new == label).all():
@@ -113,7 +113,7 @@ def test_links_of_fingerprints(spark, most):
     from streamtree.llm.components import components
     from streamtree.plans.store import Scratch
 
-    links = simhash.links(df, 2, most)
+    links = simhash.links(df, distance, most)
     signed = values.view(np.int64)
     place = {int(x): i for i, x in enumerate(signed)}
     assert all(apart[place[r["a"]], place[r["b"]]] <= 64 for r in links.collect())
@@ -126,6 +126,16 @@ def test_links_of_fingerprints(spark, most):
     assert groups(mine) == groups(want)
 
 
+def test_bits_are_arranged_and_put_back():
+    values = crowd()
+    for mask in (0, 1, 2**64 - 1, 0xF0F0 << 40, *simhash.finer(0, 3), *simhash.finer(simhash.finer(0, 3)[1], 3)):
+        there = simhash.arranged(values, mask)
+        assert (simhash.put_back(there, mask) == values).all()
+        n = mask.bit_count()
+        same = (values[:, None] & np.uint64(mask)) == (values[None, :] & np.uint64(mask))
+        assert n == 0 or (same == ((there[:, None] >> np.uint64(64 - n)) == (there[None, :] >> np.uint64(64 - n)))).all()
+
+
 def test_gray_order():
     x = np.arange(256, dtype=np.uint64)
     codes = x ^ (x >> np.uint64(1))
@@ -204,6 +214,55 @@ def test_repeats(spark, odd_docs, no_docs, words):
     assert substring_dedup.with_repeats(no_docs).count() == 0
 
 
+def chunks_by_hand(docs, least=150, most_words=50):
+    """(id, text) -> spans: all chunks cut one by one, copies found by comparing texts."""
+    rows, where = sorted(set(docs), key=lambda r: (r[0] is None, r[0] or 0, r[1])), {}
+    cut = {}
+    for r in rows:
+        raw = r[1].encode()
+        ends = ends_by_hand(raw)
+        cut[r] = [(a, b) for a, b in zip([0, *ends], ends, strict=False)]
+        for a, b in cut[r]:
+            where.setdefault(raw[a:b], []).append(((r[0] is None, r[0] or 0, a), docs.count(r)))
+    out = {}
+    for r in rows:
+        raw, runs = r[1].encode(), []
+        copied = [sum(n for _, n in where[raw[a:b]]) > 1 for a, b in cut[r]]
+        for k, (a, b) in enumerate(cut[r]):
+            if copied[k]:
+                own = min(p for p, _ in where[raw[a:b]]) == (r[0] is None, r[0] or 0, a)
+                if k and copied[k - 1]:
+                    runs[-1].append((a, b, own))
+                else:
+                    runs.append([(a, b, own)])
+        out[r] = [run for run in runs if run[-1][1] - run[0][0] >= least]
+    return out
+
+
+@pytest.mark.parametrize("id_type", ["long", "string"])
+def test_repeats_against_brute_force(spark, words, id_type):
+    """All copied runs of 150 bytes, their first occurrences too, with null ids and several texts of one id."""
+    rng = random.Random(12)
+    prose = lambda n: " ".join(rng.choice(words) for _ in range(n))
+    shared = [prose(n) for n in (40, 60, 90)]
+    mixed = [prose(rng.randint(1, 60)) + " " + rng.choice(shared) + " " + prose(rng.randint(1, 60)) for _ in range(24)]
+    docs = [(i // 2 if i < 18 else None, t) for i, t in enumerate(mixed)] + [(3, mixed[0]), (None, mixed[20]), (None, mixed[20])]
+    own_id = lambda i: i if i is None or id_type == "long" else f"d{i:02}"
+    docs = [(own_id(i), t) for i, t in docs]
+    df = spark.createDataFrame(docs, f"doc_id {id_type}, text string")
+    want = chunks_by_hand([(i if id_type == "long" or i is None else int(i[1:]), t) for i, t in docs])
+    found = {}
+    for r in substring_dedup.repeats(df, most_words=10**6).join(df.select(F.xxhash64("text").alias("t"), "text").distinct(), "t").collect():
+        key = r["doc_id"] if id_type == "long" or r["doc_id"] is None else int(r["doc_id"][1:])
+        found.setdefault((key, r["text"]), []).append((r["lo"], r["hi"], r["first"]))
+    assert set(found) == {k for k, runs in want.items() if runs}
+    for k, spans in found.items():
+        for own in (True, False):
+            covered = {x for a, b, o in spans if o == own for x in range(a, b)}
+            assert covered == {x for run in want[k] for a, b, o in run if o == own for x in range(a, b)}
+    assert substring_dedup.with_repeats(df).where("has_repeat and doc_id is null").count() >= 3
+
+
 def test_what_follows_a_known_passage_stays_once(spark, words):
     rng = random.Random(10)
     prose = lambda n: " ".join(rng.choice(words) for _ in range(n))
