@@ -18,8 +18,7 @@ Null texts have no chunks. Ids may be of any type that can be ordered; rows with
 its text, so different texts of one id (or of none) have their own spans. Repeated rows repeat each other: with the same doc_id the place
 decides, and rows that agree in both keep their text.
 
-Chunks are cut once and written; the first of each digest is then found by an aggregation that is partial in each task, so a chunk that every document holds
-is no hot key of it.
+The first of each digest is found by an aggregation that is partial in each task, so a chunk that every document holds is no hot key of it.
 """
 
 from __future__ import annotations
@@ -162,12 +161,11 @@ def _place(doc_id: T.DataType) -> F.Column:
 def repeats(docs: DataFrame, least: int = 150, reach: int = REACH, most_words: int = 50) -> DataFrame:
     """(doc_id, t, lo, hi, first): spans of the runs of copied chunks by byte place; ``first`` if every chunk of the span is where it occurs first."""
     scratch = Scratch(docs.sparkSession, "chunks")
-    all_chunks = scratch.cut(chunks(docs, reach))
+    all_chunks = chunks(docs, reach)  # cut twice: reading the texts again costs less than writing and reading all chunks
     place = _place(docs.schema["doc_id"].dataType)
     firsts = all_chunks.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1").select("d1", "d2", "first")
     firsts = scratch.cut(firsts)
     copied = scratch.cut(all_chunks.join(firsts, ["d1", "d2"]).select("doc_id", "t", "k", "lo", "hi", "w1", "w2", place.eqNullSafe(F.col("first")).alias("own")))
-    scratch.drop(all_chunks)
     row = ("doc_id", "t")
     by = Window.partitionBy(*row).orderBy("k")
     turned = F.coalesce(F.col("own") != F.lag("own").over(by), F.lit(False)).cast("int")
