@@ -7,6 +7,7 @@ objects: (stream_id, leaf_id, w_indexed, w_current)
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -107,17 +108,40 @@ def route(tree: Tree, top: int = 1) -> DataFrame:
     return tree.objects.select("stream_id", F.explode(ancestors("leaf_id")).alias("node_id")).where(under("node_id", top))
 
 
+PARTS = ("nodes", "members", "objects")
+
+
 def save(tree: Tree, path: str, version: int) -> None:
-    """Append a version; readers of earlier ones aren't disturbed."""
-    for name in ("nodes", "members", "objects"):
-        getattr(tree, name).withColumn("version", F.lit(version)).write.mode("append").partitionBy("version").parquet(f"{path}/{name}")
+    """A version in a folder of its own, published by a row of ``manifest`` that is written last.
+
+    A failure before that leaves the versions there were; a retry writes another folder. Readers of earlier versions aren't disturbed.
+    """
+    folder, spark = f"v{version}-{uuid.uuid4().hex}", tree.nodes.sparkSession
+    for name in PARTS:
+        getattr(tree, name).write.parquet(f"{path}/{folder}/{name}")
+    spark.createDataFrame([(version, folder)], "version int, folder string").coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+
+
+def versions(spark: SparkSession, path: str) -> dict[int, str]:
+    """Folder of each published version: one row a version comes to the driver. Of a version published twice one folder counts, the same for all readers."""
+    rows = spark.read.schema("version int, folder string").parquet(f"{path}/manifest").groupBy("version").agg(F.min("folder").alias("folder")).orderBy("version").collect()
+    return {r["version"]: r["folder"] for r in rows}
 
 
 def load(spark: SparkSession, path: str, version: int | None = None) -> Tree:
-    """A version, or the latest: the scan reads its partition alone."""
-    if version is None:
-        version = spark.read.parquet(f"{path}/nodes").agg(F.max("version")).first()[0]
-    return Tree(*(spark.read.parquet(f"{path}/{x}").where(F.col("version") == version).drop("version") for x in ("nodes", "members", "objects")), update_no=version)
+    """A version, or the latest: its folder alone is read."""
+    known = versions(spark, path)
+    version = max(known) if version is None else version
+    return Tree(*(spark.read.parquet(f"{path}/{known[version]}/{x}") for x in PARTS), update_no=version)
+
+
+def history(spark: SparkSession, path: str, name: str = "nodes") -> DataFrame:
+    """One table of all published versions, with ``version``."""
+    out = None
+    for version, folder in versions(spark, path).items():
+        one = spark.read.parquet(f"{path}/{folder}/{name}").withColumn("version", F.lit(version))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def register_views(tree: Tree) -> None:

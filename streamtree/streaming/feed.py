@@ -80,14 +80,19 @@ def change_feed(points: DataFrame, ws: int, silent: str | None = None) -> DataFr
 
 
 def upkeep(changes: DataFrame, tree_path: str, config: TreeConfig, checkpoint: str, seen: Callable[[int, Decision], None] | None = None):
-    """A writer that keeps the tree under ``tree_path`` up to date: each batch makes one new version, so a batch that is replayed after a failure finds its version there and does nothing."""
+    """A writer that keeps the tree under ``tree_path`` up to date: each batch makes one new version, so a batch that is replayed after a failure finds its version there and does nothing.
+
+    Whether a stream is modified or inserted is decided by the tree: one that it has is modified from the window that the tree knows, any other comes in.
+    """
 
     def run(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
         tree = load(spark, tree_path)
         if tree.update_no > batch_id:
             return
-        last = batch.groupBy("stream_id").agg(F.max_by("op", F.col("op") == "I").alias("op"), F.first("w_old").alias("w_old"), F.last("w_new").alias("w_new"))
+        held = tree.objects.select("stream_id", F.col("w_current").alias("w_old"))
+        last = batch.groupBy("stream_id").agg(F.last("w_new").alias("w_new")).join(held, "stream_id", "left")
+        last = last.select("stream_id", F.when(F.col("w_old").isNull(), "I").otherwise("M").alias("op"), "w_old", "w_new")
         after, decision = maintain(Tree(tree.nodes, tree.members, tree.objects, tree.update_no), last, config)
         save(after, tree_path, batch_id + 1)
         if seen:

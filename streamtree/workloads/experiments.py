@@ -13,6 +13,7 @@ from ..operators.replay import replay_grid
 from ..plans.store import Scratch
 from ..sources import series as S
 from ..streaming import feed
+from . import sqltext as Q
 
 POLICIES = ("migrate", "threshold", "eager", "frozen")
 #: Two candidate pairs a node, a floor of 0.7, and partial rebuilds of a quarter of the objects at most: policies differ clearly at this point.
@@ -42,13 +43,14 @@ def _named(trace: DataFrame) -> DataFrame:
 
 def w1_partition_1d(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Crossing share by half-gaps moved, for scalars."""
-    return M.simulate(spark, 40_000, 1, 3, "abs", "noise", 0.25, 8.0, "plain")
+    bins = M.simulate(spark, 40_000, 1, 3, "abs", "noise", 0.25, 8.0, "plain")
+    return bins.select("bin", "trials", "crossings", F.round("p_hat", 6).alias("p_hat"), F.round("mean_alpha", 6).alias("mean_alpha"))
 
 
 def w2_monte_carlo(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Fitted ramps of simulated crossing shares by window length and kind of change."""
     parts = []
-    for w in (20, 35):
+    for w in (20, 35, 50):
         for change in ("noise", "shift", "walk"):
             fit = M.fit_ramp(M.simulate(spark, 6_000, w, 1, change=change))
             parts.append(fit.select(F.lit(w).alias("w"), F.lit(change).alias("change"), "tau1", "tau2", "slope", "r2"))
@@ -60,17 +62,20 @@ def w2_monte_carlo(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w3_confidence(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Confidence of the tree over updates, by window length."""
-    trace = _named(grid(spark, sf_dir, (50,), policies=("migrate", "threshold"), updates=60))
+    trace = _named(grid(spark, sf_dir, (50,), updates=400, measure=1000))
     return trace.groupBy("policy", "ws").agg(F.avg("confidence").alias("mean_confidence"), F.min("confidence").alias("least_confidence"))
 
 
 def w4_accuracy_by_window(spark: SparkSession, sf_dir: str) -> DataFrame:
-    trace = _named(grid(spark, sf_dir, (50,), policies=("migrate", "threshold", "frozen"), updates=100)).where("not isnan(accuracy)")
+    trace = _named(grid(spark, sf_dir, (50,), updates=400)).where("not isnan(accuracy)")
     return trace.groupBy("policy", "ws").agg(F.avg("accuracy").alias("mean_accuracy"), F.min("accuracy").alias("least_accuracy"))
 
 
 def w5_accuracy_by_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    trace = _named(grid(spark, sf_dir, (10, 25, 50, 75, 100), (20,), ("threshold", "frozen"), updates=80)).where("not isnan(accuracy)")
+    """10 to all suppliers; fewer if there are no more."""
+    n = S.table(spark, sf_dir, "supplier").count()
+    sizes = tuple(sorted({min(n, x) for x in (10, 25, 50, 75, 100, 300, 1000)}))
+    trace = _named(grid(spark, sf_dir, sizes, (20,), ("threshold", "frozen"), updates=400, measure=50)).where("not isnan(accuracy)")
     return trace.groupBy("policy", "streams").agg(F.avg("accuracy").alias("mean_accuracy"))
 
 
@@ -84,20 +89,20 @@ def w6_long_run(spark: SparkSession, sf_dir: str, updates: int = 4000, measure:
 
 def w7_cost_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Distances an update by policy and setting."""
-    costs = metrics.average_cost(grid(spark, sf_dir, updates=60, measure=1000))
+    costs = metrics.average_cost(grid(spark, sf_dir, updates=400, measure=1000))
     parts = F.split("config", "/")
     return metrics.cost_table(costs.select(parts[0].alias("policy"), F.concat_ws("/", parts[1], parts[2]).alias("setting"), "per_update"))
 
 
 def w7_cost_ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
-    costs = metrics.average_cost(grid(spark, sf_dir, (50,), updates=60, measure=1000))
+    costs = metrics.average_cost(grid(spark, sf_dir, (50,), updates=400, measure=1000))
     parts = F.split("config", "/")
     return metrics.cost_ratios(costs.select(parts[0].alias("policy"), F.concat_ws("/", parts[1], parts[2]).alias("setting"), "per_update"))
 
 
 def w8_bound_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How often confidence stayed at or below accuracy."""
-    return metrics.bound_rate(grid(spark, sf_dir, (50,), (20, 50), ("migrate", "threshold"), updates=60, measure=5))
+    return metrics.bound_rate(grid(spark, sf_dir, (50,), (20, 50), ("migrate", "threshold"), updates=400, measure=20))
 
 
 def w9_sample_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -111,8 +116,8 @@ def w9_sample_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w10_pivot_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Random against spread pivots: confidence, cost and accuracy."""
-    configs = {f"{p}/50/20": BASE.with_(pivots=p) for p in ("random", "spread")}
-    trace = replay_grid(walks(spark, sf_dir), configs, 80, 10, dict.fromkeys(configs, 50))
+    configs = {f"{p}/50/20": BASE.with_(pivots=p) for p in ("random", "spread")} | {"all pairs/50/20": BASE.with_(pairs=None)}
+    trace = replay_grid(walks(spark, sf_dir), configs, 400, 20, dict.fromkeys(configs, 50))
     return metrics.average_cost(trace).join(trace.groupBy("config").agg(F.avg("confidence").alias("mean_confidence"), F.avg(F.when(~F.isnan("accuracy"), F.col("accuracy"))).alias("mean_accuracy"), F.max("full_rebuilds").alias("full_rebuilds")), "config")
 
 
@@ -150,18 +155,16 @@ def w13_live(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k in range(4):
         events.where(F.col("event_id") % 4 == k).coalesce(1).write.mode("append").parquet(f"{scratch.root}/in")
     live = feed.change_feed(feed.event_points(feed.events(spark, f"{scratch.root}/in"), "40 days"), 10)
-    known = spark.read.parquet(f"{scratch.root}/tree/objects").select("stream_id").distinct()
-    moved = live.where("op = 'M'").join(known, "stream_id", "left_semi")
-    feed.upkeep(moved, f"{scratch.root}/tree", config, f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
-    nodes = spark.read.parquet(f"{scratch.root}/tree/nodes")
+    feed.upkeep(live, f"{scratch.root}/tree", config, f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
+    nodes = model.history(spark, f"{scratch.root}/tree")
     return nodes.groupBy("version").agg(F.count("*").alias("nodes"), F.max(F.when(F.col("node_id") == 1, F.col("confidence"))).alias("confidence"), F.max("n").alias("n"))
 
 
 def w14_robustness(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One parameter moved at a time."""
-    moves = [("conf_floor", x) for x in (0.5, 0.7, 0.9)] + [("min_split", x) for x in (8, 16)] + [("near", x) for x in (2, 8)] + [("form", "centred"), ("reference", "indexed"), ("benefit", "ratio"), ("candidates", "since_rebuild"), ("safe", True), ("pairs", 4)]
+    moves = [("conf_floor", x) for x in (0.5, 0.7, 0.9)] + [("min_split", x) for x in (8, 16)] + [("near", x) for x in (2, 8)] + [("form", "centred"), ("reference", "indexed"), ("benefit", "ratio"), ("candidates", "since_rebuild"), ("safe", True), ("pairs", 4), ("pairs", None), ("tau1", 0.4), ("tau1", 1.6), ("tau2", 8.0), ("slope", 1 / 16), ("slope", 1 / 64), ("max_fraction", 0.5), ("max_fraction", 1.0)]
     configs = {f"{k}={v}": BASE.with_(**{k: v}) for k, v in moves}
-    trace = replay_grid(walks(spark, sf_dir), configs, 60, 20, dict.fromkeys(configs, 50))
+    trace = replay_grid(walks(spark, sf_dir), configs, 200, 20, dict.fromkeys(configs, 50))
     return metrics.average_cost(trace).join(trace.groupBy("config").agg(F.avg("confidence").alias("mean_confidence"), F.avg(F.when(~F.isnan("accuracy"), F.col("accuracy"))).alias("mean_accuracy")), "config")
 
 
@@ -187,16 +190,32 @@ def m_calibration(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = S.windows(S.integrate(S.supplier_prices(spark, sf_dir)), 20, updates=10).where("update_no in (0, 10)")
     c = S.changes(w).select("stream_id", distance("w_old", "w_new").alias("delta"), "w_new")
     rows = members.join(c, "stream_id").join(chosen, "node_id").select("side", "cut", M.displacement("delta", "d1", "d2").alias("alpha"), (distance("w_new", "a") - distance("w_new", "b")).alias("psi"))
-    return metrics.calibration(rows.select("alpha", M.p_cross("alpha").alias("p"), (M.side("psi", "cut") != F.col("side")).alias("crossed")), 2.0)
+    bins = metrics.calibration(rows.select("alpha", M.p_cross("alpha").alias("p"), (M.side("psi", "cut") != F.col("side")).alias("crossed")), 2.0)
+    return bins.select("bin", "rows", F.round("predicted", 6).alias("predicted"), F.round("observed", 6).alias("observed"))
 
 
 def m_deferral(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.deferral(grid(spark, sf_dir, (50,), (20,), ("migrate", "threshold"), 60, 1000))
+    return metrics.deferral(grid(spark, sf_dir, (50,), (20,), ("migrate", "threshold"), 400, 1000))
 
 
 def m_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.ledger(grid(spark, sf_dir, (50,), (20,), POLICIES, 40, 1000))
+    return metrics.ledger(grid(spark, sf_dir, (50,), (20,), POLICIES, 400, 1000))
 
 
-SQL: dict[str, str] = {}
+def _u(k: int) -> str:
+    return M.mixed(3 + k, "id", "cast(0 as bigint)")
+
+
+_ALPHA = "case when delta = 0 or (least(d1, d2) = 0 and greatest(d1, d2) > 0) then 0.0 when d1 = d2 then 'infinity'::double else delta / (0.5 * abs(d1 - d2)) * case when greatest(d1, d2) = 0 then 1 else least(d1, d2)::double / greatest(d1, d2) end end"
+SQL: dict[str, str] = {
+    "w1_partition_1d": f"""with u as (select {_u(1)} % 1001 as a, {_u(2)} % 1001 as b, {_u(3)} % 1001 as s, cast(pow(2, {_u(4)} % 11) as bigint) as scale, {_u(6)} as noise from range(40000) t(id)),
+m as (select a, b, s, s + noise % (2 * scale + 1) - scale as t from u),
+d as (select abs(s - a) as sa, abs(s - b) as sb, abs(t - a) as ta, abs(t - b) as tb, abs(s - t) as st from m),
+x as (select least(8.0::double, case when st = 0 then 0.0 when sa = sb then 'infinity'::double else st / (0.5 * abs(sa - sb)) end) as alpha, case when (sa <= sb) <> (ta <= tb) then 1 else 0 end as crossed from d)
+select cast(floor(alpha / 0.25) as bigint) as bin, count(*) as trials, cast(sum(crossed) as bigint) as crossings, round(avg(crossed), 6) as p_hat, round(avg(alpha), 6) as mean_alpha from x group by 1""",
+    "w16_label_purity": "with v as (select vec_id, label, list_transform(embedding, lambda x: cast(round(x::double * 1000000) as bigint)) as w from embeddings), d as (select a.vec_id as query_id, a.label as own, b.label, b.vec_id, list_sum(list_transform(range(1, 65), lambda i: abs(a.w[i] - b.w[i]))) as d from v a join v b on a.vec_id <> b.vec_id where a.vec_id % 20 = 0) select own, avg(case when label = own then 1.0::double else 0.0 end) as purity, count(*) as n from (select *, row_number() over (partition by query_id order by d, vec_id) as r from d) where r = 1 group by own",
+    "m_calibration": f"with recursive {Q.root()}, later as (select stream_id, w from ({Q.windows(Q.walk(Q.LINES), 20, 10)}) where update_no = 10), "
+    + Q.erp("select l.stream_id * 3 + k as pid, l.w as a, case k when 0 then best.a when 1 then best.b else o.w end as b from later l join objects o using (stream_id), best, range(3) x(k)", tag="6")
+    + f", now as (select pid // 3 as stream_id, sum(case pid % 3 when 0 then d when 1 then -d end) as psi, max(case when pid % 3 = 2 then d end) as delta from dist6 group by 1), x as (select {_ALPHA} as alpha, (psi <= cut) <> (side = 1) as crossed from members join now using (stream_id)), p as (select *, case when alpha < 0.8 then 0 when alpha > 16.8 then 0.5 else (alpha - 0.8) / 32 end as p from x) select cast(floor(least(alpha, 40.0) / 2.0) as bigint) as bin, count(*) as rows, round(avg(p), 6) as predicted, round(avg(case when crossed then 1.0 else 0.0 end), 6) as observed from p group by 1",
+}
 QUERIES = {n: f for n, f in globals().items() if n[:2] in ("w1", "w2", "w3", "w4", "w5", "w6", "w7", "w8", "w9", "m_") and callable(f)}

@@ -17,17 +17,17 @@ def windows(points: str, ws: int, updates: int | None = None) -> str:
     return f"select cast(tick - {ws - 1} as bigint) as update_no, stream_id, w from (select stream_id, tick, list(v) over (partition by stream_id order by tick rows between {ws - 1} preceding and current row) as w from ({points})) where len(w) = {ws}{limit}"
 
 
-def erp(pairs: str, gap: int = 0) -> str:
-    """CTEs up to ``dist(pid, d)`` for ``pairs`` (pid, a, b): one row of the alignment table a step."""
-    return f"""pairs as ({pairs}),
-base as (select pid, a, b, list_transform(range(0, len(b) + 1), lambda j: cast(coalesce(list_sum(list_transform(b[1:j], lambda x: abs(x - {gap}))), 0) as bigint)) as g from pairs),
-table_rows(pid, i, r) as (
-  select pid, 0, g from base
+def erp(pairs: str, gap: int = 0, tag: str = "") -> str:
+    """CTEs up to ``dist(pid, d)`` for ``pairs`` (pid, a, b): one row of the alignment table a step. ``tag`` ends the names, for several in one query."""
+    return f"""pairs{tag} as ({pairs}),
+base{tag} as (select pid, a, b, list_transform(range(0, len(b) + 1), lambda j: cast(coalesce(list_sum(list_transform(b[1:j], lambda x: abs(x - {gap}))), 0) as bigint)) as g from pairs{tag}),
+table_rows{tag}(pid, i, r) as (
+  select pid, 0, g from base{tag}
   union all
   select t.pid, t.i + 1, list_transform(range(0, len(b) + 1), lambda j: g[j + 1] + list_min(list_transform(range(0, j + 1), lambda k:
     least(r[k + 1] + abs(a[t.i + 1] - {gap}), case when k > 0 then r[k] + abs(a[t.i + 1] - b[k]) else 9000000000000000000 end) - g[k + 1])))
-  from table_rows t join base using (pid) where t.i < len(a)),
-dist as (select pid, cast(r[len(r)] as bigint) as d from table_rows join base using (pid) where i = len(a))"""
+  from table_rows{tag} t join base{tag} using (pid) where t.i < len(a)),
+dist{tag} as (select pid, cast(r[len(r)] as bigint) as d from table_rows{tag} join base{tag} using (pid) where i = len(a))"""
 
 
 def root(ws: int = 20, pairs: int = 16, seed: int = 0) -> str:

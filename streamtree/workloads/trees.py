@@ -224,7 +224,7 @@ def _knn_sql(update: int | None) -> str:
 
 _ROOT = f"with recursive {Q.root()}"
 _DELTA = f"""win as ({Q.windows(Q.walk(Q.LINES), 20, 1)}), w01 as (select o.stream_id as pid, o.w as a, n.w as b from win o join win n on n.stream_id = o.stream_id and n.update_no = 1 where o.update_no = 0),"""
-_E2 = Q.erp("select * from w01").replace("pairs as", "pairs2 as").replace("from pairs)", "from pairs2)").replace("base as", "base2 as").replace("from base\n", "from base2\n").replace("join base ", "join base2 ").replace("table_rows", "table_rows2").replace("dist as", "dist2 as")
+_E2 = Q.erp("select * from w01", tag="2")
 _MOVED = f"with recursive {Q.root()}, {_DELTA} {_E2}, moved as (select m.*, x.d as delta, abs(m.d1 - m.d2) as gap, abs(m.d1 - m.d2 - m.cut) as cgap, least(m.d1, m.d2)::double as near, greatest(m.d1, m.d2)::double as far from members m join dist2 x on x.pid = m.stream_id where x.d is not null and exists (select 1 from w01 where w01.pid = m.stream_id and w01.a <> w01.b)),"
 _ALPHA = "case when delta = 0 or (near = 0 and far > 0) then 0.0 when {gap} = 0 then 'infinity'::double else delta / (0.5 * {gap}) {close} end"
 _CLOSE = "* case when far = 0 then 1 else near / far end"
@@ -233,8 +233,7 @@ _P = "case when alpha < 0.8 then 0 when alpha > 16.8 then 0.5 else (alpha - 0.8)
 _SHIFT = f"""{_ROOT},
 near as (select 1 as which, stream_id from (select stream_id, row_number() over (order by d1, stream_id) as r from members) where r <= 4
   union all select 2, stream_id from (select stream_id, row_number() over (order by d2, stream_id) as r from members) where r <= 4),
-pairs3 as (select (n.which * 1000000 + n.stream_id) * 1000000 + o.stream_id as pid, o.w as a, c.w as b from near n join objects c on c.stream_id = n.stream_id, objects o),
-{Q.erp("select * from pairs3").replace("pairs as (select * from pairs3),", "").replace("from pairs)", "from pairs3)").replace("base as", "base3 as").replace("from base" + chr(10), "from base3" + chr(10)).replace("join base ", "join base3 ").replace("table_rows", "table_rows3").replace("dist as", "dist3 as")},
+{Q.erp("select (n.which * 1000000 + n.stream_id) * 1000000 + o.stream_id as pid, o.w as a, c.w as b from near n join objects c on c.stream_id = n.stream_id, objects o", tag="3")},
 psis as (select pid // 1000000000000 as which, (pid // 1000000) % 1000000 as cand_id, case when pid // 1000000000000 = 1 then d - m.d2 else m.d1 - d end as psi from dist3 join members m on m.stream_id = pid % 1000000),
 cut3 as (select which, cand_id, cast(quantile_disc(psi, 0.5) as bigint) as cut from psis group by 1, 2)
 select which, cand_id, round(stddev_pop(abs(cut - psi)), 3) as spread from psis join cut3 using (which, cand_id) group by which, cand_id"""
@@ -258,14 +257,14 @@ SQL = {
     "q_pivot_shift_root": _SHIFT,
     "q_displacement_root": f"{_MOVED} x as (select stream_id, {_ALPHA.format(gap='gap', close=_CLOSE)} as alpha, {_ALPHA.format(gap='cgap', close=_CLOSE)} as centred, case when delta = 0 then 0.0 when gap = 0 then 'infinity'::double else delta / (0.5 * gap) end as plain, 2 * delta < cgap as certain from moved) select stream_id, round(alpha, 6) as printed, round(centred, 6) as centred, round(plain, 6) as plain, round({_P}, 6) as p, certain from x",
     "q_observe_root_loss": f"{_MOVED} x as (select {_ALPHA.format(gap='gap', close=_CLOSE)} as alpha from moved) select (select count(*) from objects) as n, round(sum({_P}) / (select count(*) from objects), 6) as loss from x",
-    "q_audit_correctness_root": f"{_ROOT}, later as (select stream_id, w from ({Q.windows(Q.walk(Q.LINES), 20, 20)}) where update_no = 20), pairs4 as (select stream_id * 2 + k as pid, w as a, case when k = 0 then best.a else best.b end as b from later, best, range(2) x(k)), "
-    + Q.erp("select * from pairs4").replace("pairs as (select * from pairs4),", "").replace("from pairs)", "from pairs4)").replace("base as", "base4 as").replace("from base\n", "from base4\n").replace("join base ", "join base4 ").replace("table_rows", "table_rows4").replace("dist as", "dist4 as")
+    "q_audit_correctness_root": f"{_ROOT}, later as (select stream_id, w from ({Q.windows(Q.walk(Q.LINES), 20, 20)}) where update_no = 20), "
+    + Q.erp("select stream_id * 2 + k as pid, w as a, case when k = 0 then best.a else best.b end as b from later, best, range(2) x(k)", tag="4")
     + ", now as (select pid // 2 as stream_id, sum(case when pid % 2 = 0 then d else -d end) as psi from dist4 group by 1) select count(*) as n, count(*) filter ((psi <= cut) = (side = 1)) as right from members join now using (stream_id)",
     "q_knn_tree_fresh": _knn_sql(None),
     "q_knn_safe_stale": _knn_sql(20),
     "q_knn_eager": _knn_sql(20),
-    "q_accuracy_root_only": f"{_ROOT}, pairs5 as (select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 20 = 0), "
-    + Q.erp("select * from pairs5").replace("pairs as (select * from pairs5),", "").replace("from pairs)", "from pairs5)").replace("base as", "base5 as").replace("from base\n", "from base5\n").replace("join base ", "join base5 ").replace("table_rows", "table_rows5").replace("dist as", "dist5 as")
+    "q_accuracy_root_only": f"{_ROOT}, "
+    + Q.erp("select q.stream_id * 100000 + o.stream_id as pid, q.w as a, o.w as b from objects q join objects o on q.stream_id <> o.stream_id where q.stream_id % 20 = 0", tag="5")
     + ", d as (select pid // 100000 as query_id, pid % 100000 as stream_id, d from dist5), truth as (select query_id, max(d) as dk, count(*) as k from (select *, row_number() over (partition by query_id order by d, stream_id) as r from d) where r <= 10 group by query_id), own as (select d.*, row_number() over (partition by query_id order by d, d.stream_id) as r from d join members q on q.stream_id = query_id join members o on o.stream_id = d.stream_id where q.side = o.side) select query_id, round(least(1.0, coalesce((select count(*) from own where own.query_id = truth.query_id and r <= 10 and d <= dk), 0)::double / k), 6) as accuracy from truth",
     "q_confidence_rollup": "with recursive n as (select i as node_id, 1 - (i * 7 % 10) / 40.0 as e from range(1, 32) t(i)), up(node_id, n, f) as (select node_id, 4 + node_id % 4, e::double from n where node_id >= 16 union all select * from (with half as (select node_id // 2 as node_id, sum(n) as n, sum(n * f) / sum(n) as z from up group by node_id // 2) select half.node_id, cast(half.n as bigint), (e * z)::double from half join n on n.node_id = half.node_id where half.node_id >= 1)) select node_id, n, round(f, 6) as confidence from up",
     "q_two_levels": f"with p as (select cast(1 as bigint) as node_id, * from ({_PARTS})), {_level_sql('p', 'l0')}, p2 as (select node_id * 2 + side - 1 as node_id, stream_id, x from l0), {_level_sql('p2', 'l1')} select node_id, a_id, b_id, cut, count(*) filter (side = 1) as n1, count(*) filter (side = 2) as n2 from (select * from l0 union all select * from l1) group by node_id, a_id, b_id, cut",

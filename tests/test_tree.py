@@ -302,3 +302,68 @@ def test_all_pairs_have_no_bound(spark):
     plan = lambda pairs: build.candidate_pairs(frontier, TreeConfig(pairs=pairs))._jdf.queryExecution().analyzed().toString()
     assert " < 6" in plan(3) and " < " not in plan(None)
     assert build.candidate_pairs(frontier, TreeConfig(pairs=None)).count() == 4
+
+
+def test_a_torn_version_is_never_read(spark, objects, tmp_path):
+    """A failure between the writes leaves the version there was; the retry publishes a whole one."""
+    tree, path = build.construct(objects, TreeConfig()), str(tmp_path)
+    model.save(tree, path, 0)
+    bad = tree.objects.withColumn("leaf_id", F.when(F.raise_error(F.lit("lost")).isNull(), F.col("leaf_id")))
+    with pytest.raises(Exception, match="lost"):
+        model.save(model.Tree(tree.nodes, tree.members, bad), path, 1)
+    assert model.versions(spark, path).keys() == {0} and model.load(spark, path).update_no == 0
+    model.save(tree, path, 1)
+    assert model.load(spark, path).update_no == 1 and rows(model.load(spark, path)) == rows(tree)
+    assert model.history(spark, path).groupBy("version").count().count() == 2
+
+
+def trace_rows(spark):
+    """Two configurations: update, confidence, accuracy, whether it bounds, build, select, delta, rebuilds."""
+    made = [("a", 0, 1.0, 1.0, 1, 100, 50, 0, 0), ("a", 1, 0.9, 0.95, 1, 100, 50, 10, 0), ("a", 2, 0.6, 0.7, 1, 120, 60, 20, 1), ("a", 4, 0.9, 0.75, 0, 120, 60, 40, 2), ("b", 0, 1.0, 1.0, 1, 80, 0, 0, 0), ("b", 4, 1.0, float("nan"), -1, 80, 0, 0, 0)]
+    df = spark.createDataFrame(made, "config string, update_no int, confidence double, accuracy double, bound_ok int, build long, select long, delta long, full_rebuilds int")
+    return df.withColumns({"shift": F.lit(0), "insert": F.lit(0), "partial_rebuilds": F.lit(0)})
+
+
+def test_measures_of_a_trace_by_hand(spark):
+    t = trace_rows(spark)
+    get = lambda df: {r[0]: tuple(r)[1:] for r in df.collect()}
+    assert {(r.config, r.phase): r.distances for r in metrics.ledger(t).where("distances > 0").collect()} == {("a", "build"): 120, ("a", "select"): 60, ("a", "delta"): 40, ("b", "build"): 80}
+    assert get(metrics.average_cost(t)) == {"a": (220, 55.0, 17.5, 4), "b": (80, 20.0, 0.0, 4)}
+    assert get(metrics.bound_rate(t)) == {"a": (0.75,), "b": (1.0,)}
+    assert get(metrics.survival(t)) == {"a": (2,), "b": (None,)}
+    assert get(metrics.deferral(t)) == {"a": (2, 2.0, 2)}
+    costs = spark.createDataFrame([("migrate", "x", 10.0), ("threshold", "x", 20.0), ("eager", "x", 80.0)], "policy string, setting string, per_update double")
+    assert get(metrics.cost_ratios(costs)) == {"x": (0.5, 0.125, 0.25)}
+    assert get(metrics.cost_table(costs)) == {"migrate": (10.0,), "threshold": (20.0,), "eager": (80.0,)}
+
+
+def test_replayed_accuracy_is_that_of_the_search():
+    from streamtree.operators.replay import accuracy
+
+    for kw in ({}, {"rule": "ball"}):
+        t = local(40, **kw)
+        t.current = WALKS[:40, 25:45].copy()
+        hits = 0
+        for q in range(40):
+            d = np.sort(np.delete(erp_batch(t.current, t.current[q : q + 1]), q))
+            hits += sum(x <= d[3] for x, _ in t.search(t.current[q], 4, exclude=q)[0]) / 4
+        assert accuracy(t, 4)[0] == pytest.approx(hits / 40)
+
+
+def test_queries_over_whole_trees_against_memory(spark):
+    """Benefits after an update, and the shape of a tree, from trees in memory over the same windows."""
+    from streamtree.sources import series as S
+
+    sf = "/root/testdata/sf0.001"
+    w = {u: dict(sorted((r["stream_id"], r["w"]) for r in trees._later_windows(spark, sf, 1).where(f"update_no = {u}").collect())) for u in (0, 1)}
+    ids = np.array(list(w[0]))
+    t = LocalTree(ids, np.array(list(w[0].values())), TreeConfig())
+    changed = t.observe(np.arange(len(ids)), np.array([w[1][i] for i in ids.tolist()]))
+    want = {n: round((1 - t.nodes[n].confidence) * t.nodes[n].n, 6) for n in changed if t.nodes[n].confidence < 1}
+    assert {r["node_id"]: r["gain"] for r in trees.q_benefits(spark, sf).collect()} == pytest.approx(want)
+    users = S.windows(S.user_events(spark, sf), 20, updates=0).orderBy("stream_id").collect()
+    t = LocalTree(np.array([r["stream_id"] for r in users]), np.array([r["w"] for r in users]), TreeConfig())
+    got = trees.q_tree_shape(spark, sf).first()
+    leaves = [x.n for x in t.nodes.values() if x.leaf]
+    assert (got["nodes"], got["leaves"], got["least_leaf"], got["largest_leaf"]) == (len(t.nodes), len(leaves), min(leaves), max(leaves))
+    assert got["mean_leaf"] == pytest.approx(np.mean(leaves)) and got["height"] == max(x.level for x in t.nodes.values()) + 1
