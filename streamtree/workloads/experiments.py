@@ -62,7 +62,7 @@ def w2_monte_carlo(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w3_confidence(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Confidence of the tree over updates, by window length."""
-    trace = _named(grid(spark, sf_dir, (50,), updates=400, measure=1000))
+    trace = _named(grid(spark, sf_dir, (50,), updates=200, measure=1000))
     return trace.groupBy("policy", "ws").agg(F.avg("confidence").alias("mean_confidence"), F.min("confidence").alias("least_confidence"))
 
 
@@ -89,13 +89,13 @@ def w6_long_run(spark: SparkSession, sf_dir: str, updates: int = 4000, measure:
 
 def w7_cost_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Distances an update by policy and setting."""
-    costs = metrics.average_cost(grid(spark, sf_dir, updates=400, measure=1000))
+    costs = metrics.average_cost(grid(spark, sf_dir, updates=200, measure=1000))
     parts = F.split("config", "/")
     return metrics.cost_table(costs.select(parts[0].alias("policy"), F.concat_ws("/", parts[1], parts[2]).alias("setting"), "per_update"))
 
 
 def w7_cost_ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
-    costs = metrics.average_cost(grid(spark, sf_dir, (50,), updates=400, measure=1000))
+    costs = metrics.average_cost(grid(spark, sf_dir, (50,), updates=200, measure=1000))
     parts = F.split("config", "/")
     return metrics.cost_ratios(costs.select(parts[0].alias("policy"), F.concat_ws("/", parts[1], parts[2]).alias("setting"), "per_update"))
 
@@ -164,7 +164,7 @@ def w14_robustness(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One parameter moved at a time."""
     moves = [("conf_floor", x) for x in (0.5, 0.7, 0.9)] + [("min_split", x) for x in (8, 16)] + [("near", x) for x in (2, 8)] + [("form", "centred"), ("reference", "indexed"), ("benefit", "ratio"), ("candidates", "since_rebuild"), ("safe", True), ("pairs", 4), ("pairs", None), ("tau1", 0.4), ("tau1", 1.6), ("tau2", 8.0), ("slope", 1 / 16), ("slope", 1 / 64), ("max_fraction", 0.5), ("max_fraction", 1.0)]
     configs = {f"{k}={v}": BASE.with_(**{k: v}) for k, v in moves}
-    trace = replay_grid(walks(spark, sf_dir), configs, 200, 20, dict.fromkeys(configs, 50))
+    trace = replay_grid(walks(spark, sf_dir), configs, 100, 20, dict.fromkeys(configs, 50))
     return metrics.average_cost(trace).join(trace.groupBy("config").agg(F.avg("confidence").alias("mean_confidence"), F.avg(F.when(~F.isnan("accuracy"), F.col("accuracy"))).alias("mean_accuracy")), "config")
 
 
@@ -195,11 +195,11 @@ def m_calibration(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def m_deferral(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.deferral(grid(spark, sf_dir, (50,), (20,), ("migrate", "threshold"), 400, 1000))
+    return metrics.deferral(grid(spark, sf_dir, (50,), (20,), ("migrate", "threshold"), 200, 1000))
 
 
 def m_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.ledger(grid(spark, sf_dir, (50,), (20,), POLICIES, 400, 1000))
+    return metrics.ledger(grid(spark, sf_dir, (50,), (20,), POLICIES, 200, 1000))
 
 
 def _u(k: int) -> str:
