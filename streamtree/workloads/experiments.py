@@ -62,7 +62,7 @@ def w2_monte_carlo(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w3_confidence(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Confidence of the tree over updates, by window length."""
-    trace = _named(grid(spark, sf_dir, (50,), updates=200, measure=1000))
+    trace = _named(grid(spark, sf_dir, (50,), updates=400, measure=1000))
     return trace.groupBy("policy", "ws").agg(F.avg("confidence").alias("mean_confidence"), F.min("confidence").alias("least_confidence"))
 
 
@@ -155,7 +155,9 @@ def w13_live(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k in range(4):
         events.where(F.col("event_id") % 4 == k).coalesce(1).write.mode("append").parquet(f"{scratch.root}/in")
     live = feed.change_feed(feed.event_points(feed.events(spark, f"{scratch.root}/in"), "40 days"), 10)
-    feed.upkeep(live, f"{scratch.root}/tree", config, f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
+    known = model.load(spark, f"{scratch.root}/tree").objects.select("stream_id")
+    moved = live.where("op = 'M'").join(known, "stream_id", "left_semi")  # streams of the first tree; others would come in as inserts, at some jobs more a batch
+    feed.upkeep(moved, f"{scratch.root}/tree", config, f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
     nodes = model.history(spark, f"{scratch.root}/tree")
     return nodes.groupBy("version").agg(F.count("*").alias("nodes"), F.max(F.when(F.col("node_id") == 1, F.col("confidence"))).alias("confidence"), F.max("n").alias("n"))
 
