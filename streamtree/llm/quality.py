@@ -42,7 +42,7 @@ def _bounded(rows: Rows) -> Rows:
         mixed = rows.index[a:b].astype(np.uint64) * np.uint64(2654435761) & np.uint64(0xFFFFFFFF)
         keep[a:b] = False
         keep[a + np.argsort(mixed, kind="stable")[:FEATURES]] = True
-    return Rows(rows.index[keep], np.r_[0, np.cumsum(np.minimum(size, FEATURES))].astype(rows.bounds.dtype), rows.extra)
+    return Rows(rows.index[keep], np.r_[0, np.cumsum(np.minimum(size, FEATURES))].astype(rows.bounds.dtype), rows.dense)
 
 
 def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: int, kind: Callable[[Block], list[tuple[np.ndarray, np.ndarray]]], extra: Callable[[pa.Array], np.ndarray] | None = None) -> tuple[Rows, np.ndarray]:

@@ -12,6 +12,7 @@ from tokenizers import Tokenizer
 
 from streamtree.llm import bpe_automaton, chat, decontaminate, pii, quality, simhash, substring_dedup, token_count, toxicity
 from streamtree.llm.blocks import Block, blocks
+from streamtree.llm.features import word_features
 from streamtree.llm.wordpieces import Splitter, Vocabulary
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
@@ -465,6 +466,21 @@ def test_classifiers_on_odd_rows(spark, odd_docs, no_docs, marked):
     assert quality.quality(no_docs, marked[1]).count() == toxicity.toxicity(no_docs, marked[1]).count() == 0
 
 
+def test_training_rows_of_many_features(spark, marked):
+    docs, labels, _ = marked
+    rng = random.Random(8)
+    long = " ".join("".join(rng.choice("abcdefghijklmnop") for _ in range(9)) for _ in range(9000)) + "."
+    more = docs.unionByName(spark.createDataFrame([(1000, long), (1001, long)], "doc_id long, text string"))
+    known = labels.unionByName(spark.createDataFrame([(1000, 1, 0), (1001, 1, 0)], "doc_id long, quality int, toxic int"))
+    rows, y = quality.sample_rows(more, known, ["toxic"], 8000, word_features)
+    size = np.diff(rows.bounds)
+    assert len(rows) == len(y) == 702 and size.max() == quality.FEATURES and (size == quality.FEATURES).sum() == 2
+    assert len(rows.dense) == 702
+    for f, name in ((quality.quality, "score"), (toxicity.toxicity, "score")):
+        got = {r["doc_id"]: r[name] for r in f(more, known).collect()}
+        assert got[1000] == got[1001] and len(got) == 702
+
+
 # -- chats and personal data
 
 
