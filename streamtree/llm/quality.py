@@ -45,8 +45,8 @@ def _bounded(rows: Rows) -> Rows:
     return Rows(rows.index[keep], np.r_[0, np.cumsum(np.minimum(size, FEATURES))].astype(rows.bounds.dtype), rows.dense)
 
 
-def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: int, kind: Callable[[Block], list[tuple[np.ndarray, np.ndarray]]], extra: Callable[[pa.Array], np.ndarray] | None = None) -> tuple[Rows, np.ndarray]:
-    """Features and labels of at most ``most`` labelled rows in the order of their hashes; ``extra`` adds integers found in the texts.
+def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: int, kind: Callable[[Block], list[tuple[np.ndarray, np.ndarray]]]) -> tuple[Rows, np.ndarray]:
+    """Features and labels of at most ``most`` labelled rows in the order of their ids' text, and a column of labels for each of ``columns``.
 
     What comes to the driver is bounded: one row of an id (that of the smallest text hash), and of a row at most ``FEATURES`` features, those of the smallest mixed numbers.
     """
@@ -59,21 +59,19 @@ def sample_rows(docs: DataFrame, labels: DataFrame, columns: list[str], most: in
         for batch in batches:
             for lo, hi, found in rows_of(batch.column(1), kind):
                 found = _bounded(found)
-                more = extra(batch.column(1).slice(lo, hi - lo)) if extra else np.zeros(hi - lo, np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), batch.column(2).slice(lo, hi - lo), pa.array(more), pa.LargeListArray.from_arrays(found.bounds, found.index.astype(np.int32)).cast(pa.list_(pa.int32()))],
-                    ["doc_id", "y", "more", "x"],
+                    [batch.column(0).slice(lo, hi - lo), batch.column(2).slice(lo, hi - lo), pa.LargeListArray.from_arrays(found.bounds, found.index.astype(np.int32)).cast(pa.list_(pa.int32()))],
+                    ["doc_id", "y", "x"],
                 )
 
     id_type = docs.schema["doc_id"].dataType.simpleString()
-    got = rows.mapInArrow(run, f"doc_id {id_type}, y array<int>, more long, x array<int>").toArrow()
+    got = rows.mapInArrow(run, f"doc_id {id_type}, y array<int>, x array<int>").toArrow()
     order = np.argsort(np.array([str(i) for i in got["doc_id"].to_pylist()], dtype=object), kind="stable")
     lists = got["x"].combine_chunks() if len(got) else pa.array([], pa.list_(pa.int32()))
     bounds = np.r_[0, np.cumsum(np.asarray(lists.value_lengths()))].astype(np.int64) if len(got) else np.zeros(1, np.int64)
     flat = np.asarray(lists.flatten()).astype(np.int64)
     y = np.array(got["y"].to_pylist(), np.int64).reshape(len(got), len(columns))
-    more = np.asarray(got["more"]).astype(np.int64).reshape(-1, 1) if len(got) else np.zeros((0, 1), np.int64)
-    return Rows(flat, bounds, np.zeros((len(got), 0))).take(order), np.c_[y, more][order]
+    return Rows(flat, bounds, np.zeros((len(got), 0))).take(order), y[order]
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", most: int = 8000) -> Model:

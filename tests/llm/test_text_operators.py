@@ -1,7 +1,9 @@
 import hashlib
+import math
 import random
 import re
 import time
+from collections import Counter
 
 import numpy as np
 from streamtree import _tokenizer_assets
@@ -13,6 +15,7 @@ from tokenizers import Tokenizer
 from streamtree.llm import bpe_automaton, chat, decontaminate, pii, quality, simhash, substring_dedup, token_count, toxicity
 from streamtree.llm.blocks import Block, blocks
 from streamtree.llm.features import word_features
+from streamtree.llm.linear import Rows, fit
 from streamtree.llm.wordpieces import Splitter, Vocabulary
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
@@ -453,7 +456,93 @@ def test_toxicity_by_a_chain(marked):
     assert np.mean([r["is_toxic"] == bool(truth[r["doc_id"]][1]) for r in got]) > 0.95
     assert all(r["score"] == r["p_toxic"] for r in got)
     chain = toxicity.train(docs, labels)
-    assert [len(m.dense) for m in chain] == [0, 1, 2, 3]  # each sees what those before it found
+    assert chain.names == ["toxic_1", "toxic_2", "toxic_3", "toxic"]
+    assert [len(m.dense) for m in chain.models] == [0, 1, 2, 3]  # each sees what those before it found
+    assert chain.ranked[-1] > 0.95
+    given = toxicity.train(docs, labels, ["quality", "toxic"], kinds=0)
+    assert given.names == ["quality", "toxic"] and given.ranked[1] > 0.9
+
+
+def test_kinds_are_clusters_of_marked_rows():
+    rng = random.Random(9)
+    lists, y = [], []
+    for i in range(300):
+        kind = i % 3
+        lists.append(sorted({rng.randrange(1000, 60_000) for _ in range(20)} | ({kind * 10 + rng.randrange(4) for _ in range(3)} if kind < 2 else set())))
+        y.append(int(kind < 2))
+    rows = Rows(np.concatenate(lists), np.r_[0, np.cumsum([len(x) for x in lists])], np.zeros((300, 0)))
+    got = toxicity.kinds_of(rows, np.array(y), 2)
+    assert not got[2::3].any() and (got.sum(1)[np.array(y) == 1] >= 1).all()
+    a, b = got[0::3].argmax(1), got[1::3].argmax(1)
+    assert (a == a[0]).all() and (b == 1 - a[0]).all()
+    assert not toxicity.kinds_of(rows, np.zeros(300, np.int64), 2).any()
+
+
+def plain_fit(lists, dense, y, folds=4):
+    """Ratios, hinge loss and out-of-fold margins over dicts, one number at a time."""
+
+    def model(at):
+        n = {c: sum(y[i] == c for i in at) for c in (0, 1)}
+        seen = {c: Counter(f for i in at if y[i] == c for f in lists[i]) for c in (0, 1)}
+        scale = {}
+        for f in set(seen[0]) | set(seen[1]):
+            p, q = seen[1][f], seen[0][f]
+            r = math.log((p + 1) / (max(1, n[1]) + 2)) - math.log((q + 1) / (max(1, n[0]) + 2))
+            if p + q >= 2 and abs(r) >= math.sqrt(1 / (p + 1) + 1 / (q + 1)):
+                scale[f] = r
+        w, v, bias, dual = Counter(), [0.0] * len(dense[0]), 0.0, [0.0] * len(at)
+        order, mix = np.arange(len(at)), np.random.RandomState(7)
+        for _ in range(12):
+            mix.shuffle(order)
+            moved = 0.0
+            for k in order:
+                i = at[k]
+                sign = 1 if y[i] else -1
+                x = [(f, scale[f]) for f in lists[i] if f in scale]
+                margin = sum(w[f] * s for f, s in x) + sum(a * b for a, b in zip(v, dense[i])) + bias
+                size = sum(s * s for _, s in x) + sum(b * b for b in dense[i]) + 1
+                new = min(max(dual[k] - (sign * margin - 1) / size, 0.0), 1.0)
+                step, dual[k] = (new - dual[k]) * sign, new
+                moved = max(moved, abs(step))
+                for f, s in x:
+                    w[f] += step * s
+                v = [a + step * b for a, b in zip(v, dense[i])]
+                bias += step
+            if moved < 1e-2:
+                break
+        return lambda i: sum(w[f] * scale[f] for f in lists[i] if f in scale) + sum(a * b for a, b in zip(v, dense[i])) + bias
+
+    place, met = [], Counter()
+    for c in y:
+        place.append(met[c] % folds)
+        met[c] += 1
+    unseen = [0.0] * len(y)
+    for k in range(folds):
+        m = model([i for i in range(len(y)) if place[i] != k])
+        for i in range(len(y)):
+            if place[i] == k:
+                unseen[i] = m(i)
+    whole = model(list(range(len(y))))
+    return [whole(i) for i in range(len(y))], unseen
+
+
+def test_chain_against_a_plain_one():
+    rng = random.Random(10)
+    lists, first, second = [], [], []
+    for _ in range(120):
+        own = {rng.randrange(60) for _ in range(8)}
+        lists.append(sorted(own))
+        first.append(int(bool(own & {1, 2, 3}) ^ (rng.random() < 0.1)))
+        second.append(int(bool(own & {1, 4}) ^ (rng.random() < 0.1)))
+    rows = Rows(np.concatenate(lists), np.r_[0, np.cumsum([len(x) for x in lists])].astype(np.int64), np.zeros((120, 0)))
+    dense = [[] for _ in lists]
+    for y in (first, second):
+        model, unseen = fit(rows, np.array(y), 60)
+        margins, held = plain_fit(lists, dense, y)
+        assert np.allclose(model.margins(rows), margins, atol=1e-8)
+        assert np.allclose(unseen, model.probabilities(np.array(held)), atol=1e-8)
+        dense = [[*d, float(p)] for d, p in zip(dense, unseen)]
+        rows = Rows(rows.index, rows.bounds, np.c_[rows.dense, unseen])
 
 
 def test_classifiers_on_odd_rows(spark, odd_docs, no_docs, marked):
