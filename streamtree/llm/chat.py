@@ -20,6 +20,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 JOINT, STOP = "<|+|>", "<|/|>"
+#: Pieces of a conversation that one fold takes.
+_BLOCK = 256
 _ESCAPE = r"'([<\\[])(?=\\||/?s>|/?INST\\])', '$1\\\\'"
 
 
@@ -39,13 +41,13 @@ def format_chats(turns: DataFrame, learn: str = "assistant") -> DataFrame:
     """(conv_id, formatted, loss) from rows (conv_id, turn, role, text); other columns are ignored."""
     rows = turns.select("conv_id", "turn", F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     by = rows.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
-    merged = by.select(
+    # a run of turns of one role starts where the role before differs; runs are read by position, so the work grows with the turns
+    runs = by.withColumn("starts", F.expr("filter(sequence(0, size(turns) - 1), i -> coalesce(get(turns, i - 1).role <> get(turns, i).role, true))"))
+    merged = runs.select(
         "conv_id",
         F.expr(
-            "aggregate(turns, cast(array() as array<struct<role:string,texts:array<string>>>), (done, t) -> "
-            "if(size(done) > 0 and try_element_at(done, -1).role = t.role, "
-            "concat(slice(done, 1, size(done) - 1), array(named_struct('role', t.role, 'texts', concat(try_element_at(done, -1).texts, array(t.text))))), "
-            "concat(done, array(named_struct('role', t.role, 'texts', array(t.text))))))"
+            "transform(starts, (s, k) -> named_struct('role', get(turns, s).role, "
+            "'texts', transform(sequence(s, coalesce(get(starts, k + 1), size(turns)) - 1), i -> get(turns, i).text)))"
         ).alias("merged"),
     )
     pieces = merged.select(
@@ -56,12 +58,17 @@ def format_chats(turns: DataFrame, learn: str = "assistant") -> DataFrame:
             f"array(named_struct('s', '{STOP}', 'learn', false)))))"
         ).alias("pieces"),
     )
-    return pieces.select(
+    # a fold copies the list that it makes at each step: so one fold for each block of pieces, and one over the blocks
+    block = f"sequence({_BLOCK} * b, least({_BLOCK} * b + {_BLOCK}, size(pieces)) - 1)"
+    sizes = pieces.withColumn("sizes", F.expr(f"transform(sequence(0, cast((size(pieces) - 1) div {_BLOCK} as int)), b -> aggregate({block}, 0, (n, i) -> n + length(get(pieces, i).s)))"))
+    begun = sizes.withColumn("begun", F.expr("aggregate(sizes, named_struct('at', 0, 'all', cast(array() as array<int>)), (s, n) -> named_struct('at', s.at + n, 'all', concat(s.all, array(s.at))), s -> s.all)"))
+    return begun.select(
         "conv_id",
         F.expr("array_join(transform(pieces, p -> p.s), '')").alias("formatted"),
         F.expr(
-            "aggregate(pieces, named_struct('at', 0, 'spans', cast(array() as array<struct<start:int,length:int>>)), (s, p) -> named_struct('at', s.at + length(p.s), "
-            "'spans', if(p.learn, concat(s.spans, array(named_struct('start', s.at, 'length', length(p.s)))), s.spans)), s -> s.spans)"
+            f"flatten(transform(begun, (o, b) -> aggregate({block}, named_struct('at', o, 'spans', cast(array() as array<struct<start:int,length:int>>)), "
+            "(s, i) -> named_struct('at', s.at + length(get(pieces, i).s), "
+            "'spans', if(get(pieces, i).learn, concat(s.spans, array(named_struct('start', s.at, 'length', length(get(pieces, i).s)))), s.spans)), s -> s.spans)))"
         ).alias("loss"),
     )
 

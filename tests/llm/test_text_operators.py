@@ -589,6 +589,14 @@ def test_chats_come_back(spark):
     assert chat.read_chats(chat.format_chats(df.where("false"))).count() == 0
 
 
+def test_long_conversations(spark):
+    rows = spark.range(20_000).select(F.lit(1).alias("conv_id"), F.col("id").alias("turn"), F.expr("if(id % 3 = 0, 'user', 'assistant')").alias("role"), F.expr("concat('text ', id)").alias("text"))
+    got = chat.read_chats(chat.format_chats(rows)).first()
+    turns = [("assistant" if i % 3 else "user", f"text {i}") for i in range(20_000)]
+    assert [tuple(t) for t in got["turns"]] == turns
+    assert [got["formatted"][a : a + n] for a, n in got["loss"]] == [t for r, t in turns if r == "assistant"]
+
+
 def luhn(s):
     d = [int(c) for c in s][::-1]
     return (sum(d[::2]) + sum(sum(divmod(2 * x, 10)) for x in d[1::2])) % 10 == 0
