@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import TreeConfig
-from ..functions.distance import distance
+from ..functions.distance import distance, metric
 from ..functions.migration import mixed
 from ..plans.store import Scratch
 from .kernels import LocalTree, Node
@@ -221,7 +221,9 @@ def checked(base: DataFrame) -> int:
 
 
 def construct(objects: DataFrame, config: TreeConfig = TreeConfig(), root_id: int = 1, level: int = 0, update_no: int = 0, chosen: DataFrame | None = None) -> Tree:
-    """A tree over ``objects`` (stream_id, w). Null or repeated ids, null windows, windows with nulls or of unequal lengths are refused. ``chosen``: the root's pivots, if they are given (for a root above ``local_cap``)."""
+    """A tree over ``objects`` (stream_id, w). Null or repeated ids, null windows, windows with nulls or of unequal lengths are refused, as are metrics that don't give whole numbers, which the tables hold. ``chosen``: the root's pivots, if they are given (for a root above ``local_cap``)."""
+    if not metric(config.metric).integral:
+        raise ValueError(f"a tree over tables keeps whole distances, which {config.metric!r} doesn't give")
     scratch = Scratch(objects.sparkSession, "build")
     base = scratch.cut(objects.select(F.col("stream_id").cast("long").alias("stream_id"), F.col("w").cast("array<long>").alias("w")))
     width = checked(base)

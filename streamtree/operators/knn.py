@@ -1,19 +1,24 @@
 """Nearest neighbours: exact, and over a tree in two passes without a loop over queries.
 
 The first pass sends each query down to a leaf and lifts it to the lowest node with enough members; the k-th distance there
-is a radius that the true neighbours can't exceed. The second pass goes down every side that the radius doesn't rule out. Pivot
-distances of a level are made once for each (query, node) that is still open.
+is a radius that the true neighbours can't exceed. The second pass goes down every side that the radius doesn't rule out. The
+topmost levels go to the executors in a bounded broadcast, so both passes walk them at once, without joins.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..config import TreeConfig
-from ..functions.distance import distance, metric
+from ..functions.distance import area, distance, metric
 from ..plans.store import Scratch
-from .model import Tree, ancestors, is_ancestor, look_up
+from .model import Tree, ancestors, broadcast_levels, is_ancestor, look_up
 
 ANSWER = ("query_id", "rank", "stream_id", "d")
 
@@ -21,7 +26,7 @@ ANSWER = ("query_id", "rank", "stream_id", "d")
 def _ranked(rows: DataFrame) -> DataFrame:
     """The k nearest of each query by (d, stream_id), the limit within groups working before the shuffle."""
     by = Window.partitionBy("query_id").orderBy("d", "stream_id")
-    most = rows.withColumn("rank", F.row_number().over(by))
+    most = rows.where("d is not null").withColumn("rank", F.row_number().over(by))
     return most.where(F.col("rank") <= F.col("k")).select(*ANSWER)
 
 
@@ -86,73 +91,146 @@ def copies(objects: DataFrame, gap: int = 0) -> DataFrame:
     return rows.join(firsts, "digest").where("query_id < stream_id").select("query_id", "stream_id")
 
 
-def _pivot_distances(at: DataFrame, tree: Tree, config: TreeConfig) -> DataFrame:
-    """``at`` (query_id, q, node_id, ...) with psi, cut, is_leaf of its nodes, and ``parts``: by how much psi changes at most for a distance of one."""
-    rows = look_up(at, tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf"), tree.height(), tree.width())
+class _Top:
+    """The topmost nodes as arrays: those of ids below ``limit``, whose number and bytes ``broadcast_levels`` bounds."""
+
+    def __init__(self, nodes: DataFrame, limit: int, config: TreeConfig):
+        rows = nodes.where(F.col("node_id") < limit).toArrow()
+        ids = np.asarray(rows["node_id"], np.int64)
+        self.limit, self.name, self.gap = limit, config.metric, config.gap
+        self.index = np.full(limit, -1)
+        self.index[ids] = np.arange(len(ids))
+        self.leaf, self.cut, self.drift = np.asarray(rows["is_leaf"]).astype(bool), np.asarray(rows["cut"].fill_null(0)), np.asarray(rows["drift"].fill_null(0))
+        self.pivots = [rows[p].to_pylist() for p in ("p1", "p2")]
+        self.parts = np.array([1 if p is None else 2 for p in self.pivots[1]], np.int64)
+        length = max((len(p) for p in self.pivots[0] if p is not None), default=0)
+        self.pivots = [np.array([[0] * length if x is None else x for x in p], np.int64).reshape(len(p), length) for p in self.pivots]
+
+    def psi(self, q: np.ndarray, who: np.ndarray, row: np.ndarray) -> np.ndarray:
+        """Difference of pivot distances of queries ``who`` at nodes ``row``; of balls the one distance."""
+        out = np.zeros(len(who), np.int64 if metric(self.name).integral else float)
+        for lo in range(0, len(who), 1 << 14):
+            at = slice(lo, lo + (1 << 14))
+            x, two = q[who[at]], self.parts[row[at]] == 2
+            d = metric(self.name).batch(x, self.pivots[0][row[at]], self.gap)
+            if two.any():
+                d[two] -= metric(self.name).batch(x[two], self.pivots[1][row[at]][two], self.gap)
+            out[at] = d
+        return out
+
+    def walk(self, q: np.ndarray, r: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+        """(query, node) of the leaves that are reached, and of the nodes below these levels that are to be visited."""
+        who, at = np.arange(len(q)), np.ones(len(q), np.int64)
+        done: list[tuple[np.ndarray, np.ndarray]] = [(who[:0], at[:0])]
+        while len(at):
+            out = at >= self.limit
+            done.append((who[out], at[out]))
+            row = np.where(out, -1, self.index[np.where(out, 0, at)])
+            who, at, row = (x[row >= 0] for x in (who, at, row))
+            end = self.leaf[row]
+            done.append((who[end], at[end]))
+            who, at, row = (x[~end] for x in (who, at, row))
+            psi, cut = self.psi(q, who, row), self.cut[row]
+            if r is None:
+                first = psi <= cut
+                second = ~first
+            else:
+                wide = np.where(r[who] >= 2**61, r[who], self.parts[row] * (r[who] + self.drift[row]))
+                first, second = psi <= cut + wide, psi > cut - wide
+            who, at = np.r_[who[first], who[second]], np.r_[2 * at[first], 2 * at[second] + 1]
+        return tuple(np.concatenate([x[k] for x in done]) for k in (0, 1))
+
+
+def _walk(queries: DataFrame, tree: Tree, config: TreeConfig, scratch: Scratch, drift: DataFrame | None = None) -> DataFrame:
+    """``queries`` (query_id, q, k, and r if sides are pruned by a radius) beside each leaf that they come to, as node_id. Null queries come nowhere.
+
+    The topmost levels are walked in one pass over the queries; deeper ones are joined one at a time, where the tree has any.
+    """
+    limit = 1 << broadcast_levels(tree.width())
+    nodes = tree.nodes.select("node_id", "p1", "p2", "cut", "is_leaf")
+    nodes = nodes.join(drift, "node_id", "left") if drift is not None else nodes.withColumn("drift", F.lit(0).cast("long"))
+    top, pruned = _Top(nodes, limit, config), "r" in queries.columns
+    # few queries meet many nodes each, so they are spread over all cores, whatever their bytes
+    rows = queries.where("q is not null").repartition(queries.sparkSession.sparkContext.defaultParallelism, "query_id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 256):
+                part = batch.slice(lo, 256)
+                size = np.asarray(part.column("q").value_lengths())
+                for n in np.unique(size):
+                    own = part.filter(pa.array(size == n))
+                    q = np.asarray(own.column("q").flatten()).reshape(own.num_rows, n)
+                    who, at = top.walk(q, np.asarray(own.column("r")) if pruned else None)
+                    yield pa.RecordBatch.from_arrays([*own.take(pa.array(who)).columns, pa.array(at)], [*own.schema.names, "node_id"])
+
+    reached = rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("node_id", T.LongType())]))
+    if 1 << tree.height() < limit:
+        return reached
+    reached = scratch.cut(reached)
+    done, here = reached.where(F.col("node_id") < limit), reached.where(F.col("node_id") >= limit)
     first, second = (distance("q", p, config.metric, config.gap) for p in ("p1", "p2"))
-    psi = F.coalesce(first - F.coalesce(second, F.lit(0)), F.lit(0))  # balls have one pivot
-    return rows.withColumns({"psi": psi, "parts": F.when(F.col("p2").isNull(), 1).otherwise(2)}).drop("p1", "p2")
+    wide = F.when(F.col("r") >= 2**61, F.col("r")).otherwise(F.when(F.col("p2").isNull(), 1).otherwise(2) * (F.col("r") + F.coalesce("drift", F.lit(0)))) if pruned else F.lit(0)
+    for _ in range(limit.bit_length() - 1, tree.height() + 1):
+        now = here.join(nodes.where(F.col("node_id") >= limit), "node_id")
+        now = scratch.cut(now.withColumns({"psi": first - F.coalesce(second, F.lit(0)), "wide": wide}).drop("p1", "p2"))  # balls have one pivot
+        done = done.unionByName(now.where("is_leaf").select(reached.columns))
+        left = F.when(F.col("psi") <= F.col("cut") + F.col("wide"), F.col("node_id") * 2)
+        right = F.when(F.col("psi") > F.col("cut") - F.col("wide"), F.col("node_id") * 2 + 1)
+        here = now.where("not is_leaf").select(*queries.columns, F.explode(F.array_compact(F.array(left, right))).alias("node_id"))
+    return done
 
 
 def descend(queries: DataFrame, tree: Tree, config: TreeConfig, scratch: Scratch) -> DataFrame:
     """(query_id, q, k, leaf): the leaf that each query belongs to."""
-    here = queries.select("query_id", "q", "k").withColumn("node_id", F.lit(1).cast("long"))
-    done = None
-    for _ in range(tree.height() + 1):
-        now = scratch.cut(_pivot_distances(here, tree, config))
-        leaves = now.where("is_leaf").select("query_id", "q", "k", F.col("node_id").alias("leaf"))
-        done = leaves if done is None else done.unionByName(leaves)
-        here = now.where("not is_leaf").select("query_id", "q", "k", F.when(F.col("psi") <= F.col("cut"), F.col("node_id") * 2).otherwise(F.col("node_id") * 2 + 1).alias("node_id"))
-    return done
+    return _walk(queries.select("query_id", "q", "k"), tree, config, scratch).withColumnRenamed("node_id", "leaf")
 
 
 def _score(at: DataFrame, tree: Tree, config: TreeConfig, exclude_self: bool) -> DataFrame:
-    """(query_id, k, stream_id, d) of the objects at or below the nodes given by (query_id, q, k, node_id)."""
-    rows = tree.members.select("node_id", "stream_id").join(at, "node_id").join(tree.objects.select("stream_id", "w_current"), "stream_id")
+    """(query_id, k, stream_id, d) of the objects of the leaves given by (query_id, q, k, node_id)."""
+    objects, on = tree.objects.select(F.col("leaf_id").alias("node_id"), "stream_id", "w_current"), F.lit(True)
+    if "r" in at.columns and metric(config.metric).area_bound and config.gap == 0:
+        at, objects = at.withColumn("qa", area("q")), objects.withColumn("wa", area("w_current"))  # once a row, before rows meet
+        on = F.abs(F.col("qa") - F.col("wa")) <= F.col("r")
+    rows = at.join(objects, "node_id").where(on)
     if exclude_self:
         rows = rows.where("query_id <> stream_id")
-    if "r" in at.columns and metric(config.metric).area_bound and config.gap == 0:
-        area = lambda c: F.expr(f"aggregate({c}, cast(0 as bigint), (s, x) -> s + x)")
-        rows = rows.where(F.abs(area("q") - area("w_current")) <= F.col("r"))
     return rows.select("query_id", "k", "stream_id", distance("q", "w_current", config.metric, config.gap).alias("d"))
 
 
+def _seeds(queries: DataFrame, tree: Tree, config: TreeConfig, scratch: Scratch, exclude_self: bool) -> DataFrame:
+    """The k nearest of each query among the objects below the lowest node on its way that has enough of them."""
+    leaf = descend(queries, tree, config, scratch)
+    up = look_up(leaf.select("query_id", "q", "k", F.explode(ancestors("leaf")).alias("node_id")), tree.nodes.select("node_id", "n"), tree.height())
+    enough = up.where((F.col("n") > F.col("k")) | (F.col("node_id") == 1))  # one more than k, as the query may be a member
+    start = enough.groupBy("query_id").agg(F.max("node_id").alias("node_id"), F.first("q").alias("q"), F.first("k").alias("k"))
+    leaves = tree.nodes.where("is_leaf").select(F.col("node_id").alias("leaf"), F.explode(ancestors("node_id")).alias("node_id"))
+    return _ranked(_score(start.join(leaves, "node_id").select("query_id", "q", "k", F.col("leaf").alias("node_id")), tree, config, exclude_self))
+
+
+def reached(queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig(), mode: str = "pruned", exclude_self: bool = True) -> DataFrame:
+    """(query_id, q, k, r, node_id): the leaves that a search opens, and the radius it has from its first pass."""
+    scratch = Scratch(queries.sparkSession, "knn")
+    radius = _seeds(queries, tree, config, scratch, exclude_self).groupBy("query_id").agg(F.max("d").alias("r"), F.count("*").alias("m"))
+    # fewer than k seeds (of less than k objects): nothing may be ruled out
+    here = queries.select("query_id", "q", "k").join(radius, "query_id", "left").select("query_id", "q", "k", F.when(F.col("m") >= F.col("k"), F.col("r")).otherwise(F.lit(2**62)).alias("r"))
+    drift = None
+    if mode == "safe":
+        moved = tree.objects.where("w_indexed <> w_current").select("leaf_id", distance("w_indexed", "w_current", config.metric, config.gap).alias("drift"))
+        most = moved.groupBy("leaf_id").agg(F.max("drift").alias("drift"))  # of each leaf first, then of all above it
+        drift = scratch.cut(most.select(F.explode(ancestors("leaf_id")).alias("node_id"), "drift").groupBy("node_id").agg(F.max("drift").alias("drift")))
+    return _walk(here, tree, config, scratch, drift)
+
+
 def tree_knn(queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig(), mode: str = "pruned", exclude_self: bool = True) -> DataFrame:
-    """(query_id, rank, stream_id, d) over a tree.
+    """(query_id, rank, stream_id, d) over a tree. A null query has no neighbours.
 
     ``descend`` answers from the first pass alone. ``pruned`` is exact on a fresh tree. ``safe`` widens the radius at each node by how far its
     members have drifted since they were routed, and is exact on any tree.
     """
-    scratch = Scratch(queries.sparkSession, "knn")
-    leaf = scratch.cut(descend(queries, tree, config, scratch))
-    up = look_up(leaf.select("query_id", "q", "k", F.explode(ancestors("leaf")).alias("node_id")), tree.nodes.select("node_id", "n"), tree.height())
-    enough = up.where((F.col("n") > F.col("k")) | (F.col("node_id") == 1))  # one more than k, as the query may be a member
-    lowest = enough.groupBy("query_id").agg(F.max("node_id").alias("node_id"))
-    start = leaf.join(lowest, "query_id").select("query_id", "q", "k", "node_id")
-    seeds = scratch.cut(_ranked(_score(start, tree, config, exclude_self)))
     if mode == "descend":
-        return seeds
-    # fewer than k seeds (of less than k objects): nothing may be ruled out
-    radius = seeds.groupBy("query_id").agg(F.max("d").alias("r"), F.count("*").alias("m"))
-    far = F.lit(2**62)
-    here = queries.select("query_id", "q", "k").join(radius, "query_id", "left").select("query_id", "q", "k", F.when(F.col("m") >= F.col("k"), F.col("r")).otherwise(far).alias("r"), F.lit(1).cast("long").alias("node_id"))
-    drift = None
-    if mode == "safe":
-        moved = tree.objects.where("w_indexed <> w_current").select("stream_id", distance("w_indexed", "w_current", config.metric, config.gap).alias("drift"))
-        drift = scratch.cut(tree.members.join(moved, "stream_id").groupBy("node_id").agg(F.max("drift").alias("drift")))
-    done = None
-    for _ in range(tree.height() + 1):
-        now = _pivot_distances(here, tree, config)
-        if drift is not None:
-            now = now.join(drift, "node_id", "left").withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(F.col("parts") * (F.col("r") + F.coalesce("drift", F.lit(0)))))
-        else:
-            now = now.withColumn("wide", F.when(F.col("r") >= 2**61, F.col("r")).otherwise(F.col("parts") * F.col("r")))
-        now = scratch.cut(now)
-        leaves = now.where("is_leaf").select("query_id", "q", "k", "r", "node_id")
-        done = leaves if done is None else done.unionByName(leaves)
-        both = F.array_compact(F.array(F.when(F.col("psi") <= F.col("cut") + F.col("wide"), F.col("node_id") * 2), F.when(F.col("psi") > F.col("cut") - F.col("wide"), F.col("node_id") * 2 + 1)))
-        here = now.where("not is_leaf").select("query_id", "q", "k", "r", F.explode(both).alias("node_id"))
-    return _ranked(_score(scratch.cut(done), tree, config, exclude_self))
+        return _seeds(queries, tree, config, Scratch(queries.sparkSession, "knn"), exclude_self)
+    return _ranked(_score(reached(queries, tree, config, mode, exclude_self), tree, config, exclude_self))
 
 
 def with_guarantee(answers: DataFrame, queries: DataFrame, tree: Tree, config: TreeConfig = TreeConfig()) -> DataFrame:

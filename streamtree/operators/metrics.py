@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .model import Tree
+from .model import Tree, ancestors
 
 PHASES = ("build", "select", "shift", "delta", "insert")
 
@@ -55,6 +55,18 @@ def cost_ratios(costs: DataFrame) -> DataFrame:
     return wide.select("setting", (F.col("migrate") / F.col("threshold")).alias("migrate_to_threshold"), (F.col("migrate") / F.col("eager")).alias("migrate_to_eager"), (F.col("threshold") / F.col("eager")).alias("threshold_to_eager"))
 
 
+def pruning(leaves: DataFrame, tree: Tree) -> DataFrame:
+    """(query_id, nodes, leaves, members, share): nodes that a search visits, leaves it opens, objects in them, and their share of all objects.
+
+    ``leaves``: the (query_id, node_id) of ``knn.reached``. A visited node always has a side that is visited, so what is above the leaves is all there is.
+    """
+    total = tree.nodes.where("node_id = 1").select(F.col("n").alias("total"))
+    opened = leaves.join(tree.nodes.select("node_id", "n"), "node_id")
+    by = opened.groupBy("query_id").agg(F.count("*").alias("leaves"), F.sum("n").alias("members"))
+    seen = leaves.select("query_id", F.explode(ancestors("node_id")).alias("node_id")).distinct().groupBy("query_id").agg(F.count("*").alias("nodes"))
+    return by.join(seen, "query_id").crossJoin(F.broadcast(total)).select("query_id", "nodes", "leaves", "members", (F.col("members") / F.col("total")).alias("share"))  # one row
+
+
 def bound_rate(trace: DataFrame) -> DataFrame:
     """(config, rate): how often the tree's confidence was no higher than the measured accuracy."""
     return trace.where("bound_ok >= 0").groupBy("config").agg(F.avg(F.col("bound_ok").cast("double")).alias("rate"))

@@ -3,7 +3,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from streamtree.config import TreeConfig
-from streamtree.functions.distance import erp_batch
+from streamtree.functions.distance import erp_batch, metric
 from streamtree.operators import build, confidence, kernels, knn, metrics, model, policy, update
 from streamtree.operators.kernels import LocalTree
 from streamtree.operators.replay import replay
@@ -197,6 +197,39 @@ def test_distributed_upkeep_follows_memory(spark, objects):
         assert again[1] == pytest.approx(t.confidence)
 
 
+@pytest.mark.parametrize("config", [TreeConfig(local_cap=12), TreeConfig(rule="ball"), TreeConfig(metric="l1")])
+@pytest.mark.parametrize("levels", [12, 2])
+def test_search_above_and_below_the_broadcast(spark, objects, monkeypatch, config, levels):
+    monkeypatch.setattr(model, "TOP", levels)
+    tree = build.construct(objects, config)
+    q = objects.where("stream_id % 9 = 0").select(F.col("stream_id").alias("query_id"), F.col("w").alias("q"), F.lit(5).alias("k"))
+    none = q.limit(1).select(F.lit(-1).cast("long").alias("query_id"), F.lit(None).cast("array<long>").alias("q"), "k")
+    truth = set(map(tuple, knn.exact(q.unionByName(none), objects, config).collect()))
+    for mode in ("pruned", "safe"):
+        assert set(map(tuple, knn.tree_knn(q.unionByName(none), tree, config, mode).collect())) == truth
+    opened = knn.reached(q, tree, config).collect()
+    nodes, m = {n.node_id: n for n in tree.nodes.collect()}, metric(config.metric)
+    for r in {r.query_id: r for r in opened}.values():
+        todo, seen = [1], []
+        while todo:
+            n = nodes[todo.pop()]
+            seen.append(n)
+            if not n.is_leaf:
+                a, b = (m.batch(np.array([r.q]), np.array([p]))[0] if p is not None else 0 for p in (n.p1, n.p2))
+                wide = (1 if n.p2 is None else 2) * r.r
+                todo += [2 * n.node_id] * int(a - b <= n.cut + wide) + [2 * n.node_id + 1] * int(a - b > n.cut - wide)
+        assert sorted(n.node_id for n in seen if n.is_leaf) == sorted(x.node_id for x in opened if x.query_id == r.query_id)
+        got = metrics.pruning(knn.reached(q, tree, config).where(F.col("query_id") == r.query_id), tree).first()
+        leaves = [n for n in seen if n.is_leaf]
+        assert (got.nodes, got.leaves, got.members, round(got.share, 9)) == (len(seen), len(leaves), sum(n.n for n in leaves), round(sum(n.n for n in leaves) / len(objects.collect()), 9))
+        break
+
+
+def test_fractional_distances_are_refused_over_tables(spark, objects):
+    with pytest.raises(ValueError, match="whole"):
+        build.construct(objects, TreeConfig(metric="l2"))
+
+
 def test_answers_and_guarantee(spark, objects):
     config = TreeConfig()
     tree = build.construct(objects, config)
