@@ -17,6 +17,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..config import TreeConfig
 from ..operators.model import Tree, load, save
 from ..operators.policy import Decision, maintain
+from ..plans.store import Scratch
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
 CHANGES = "stream_id long, op string, w_old array<long>, w_new array<long>"
@@ -102,8 +103,24 @@ def upkeep(changes: DataFrame, tree_path: str, config: TreeConfig, checkpoint: s
 
 
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """All rows that a stream gives from what there is now, through a table in memory: for tests and small results."""
+    """All rows that a stream gives from what there is now, written by the executors below the shared folder: neither rows nor state come to the driver.
+
+    State is kept by RocksDB, so it may outgrow the executors' heaps. In mode ``complete`` each trigger's table takes the place of the one before.
+    """
     spark = stream.sparkSession
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return spark.table(name)
+    scratch = Scratch(spark, name)
+    spark.createDataFrame([], stream.schema).write.parquet(f"{scratch.root}/rows")  # there is a table even if no trigger has rows
+    writer = stream.writeStream.queryName(name).outputMode(mode).option("checkpointLocation", f"{scratch.root}/state").trigger(availableNow=True)
+    if mode == "append":
+        writer = writer.format("parquet").option("path", f"{scratch.root}/rows")
+    else:
+        writer = writer.foreachBatch(lambda batch, batch_id: batch.write.mode("overwrite").parquet(f"{scratch.root}/rows"))
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    held = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        query = writer.start()
+        query.awaitTermination()
+    finally:
+        spark.conf.set(provider, held)
+    return spark.read.schema(stream.schema).parquet(f"{scratch.root}/rows")

@@ -94,3 +94,12 @@ def test_live_upkeep(spark, tmp_path):
     want = {r.stream_id: r.w for r in spark.createDataFrame([(r.stream_id, r.vs[-20:]) for r in S.whole_series(S.user_events(spark, SF)).collect()], "stream_id long, w array<long>").collect()}
     got = {r.stream_id: r.w_current for r in last.objects.collect()}
     assert sum(got[s] == want[s] for s in got) >= 0.9 * len(got)
+
+
+def test_drained_points_stay_with_the_executors(spark):
+    from streamtree.workloads import relational
+
+    out = relational.q_stream_dedup(spark, SF)
+    assert out.inputFiles() and out.count() == spark.read.parquet(f"{SF}/events.parquet").count()
+    none = feed.event_points(feed.events(spark, f"{SF}/events.parque[x]"))
+    assert feed.drained(none, "none").count() == 0
