@@ -103,3 +103,12 @@ def test_drained_points_stay_with_the_executors(spark):
     assert out.inputFiles() and out.count() == spark.read.parquet(f"{SF}/events.parquet").count()
     none = feed.event_points(feed.events(spark, f"{SF}/events.parque[x]"))
     assert feed.drained(none, "none").count() == 0
+
+
+def test_drained_sessions_stay_with_the_executors(spark):
+    from streamtree.workloads import relational
+
+    provider = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    out = relational.q_stream_session(spark, SF)
+    assert out.inputFiles() and out.agg(F.sum("n")).first()[0] == spark.read.parquet(f"{SF}/events.parquet").count()
+    assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == provider
