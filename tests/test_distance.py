@@ -76,3 +76,23 @@ def test_uneven_windows_are_refused():
 def test_sql_names(spark):
     D.register_sql(spark)
     assert spark.sql("select erp(array(1L, 3L), array(4L)) as d, area_gap(array(1L, 3L), array(4L)) as g").first()[:] == (2, 0)
+
+
+def test_sql_pairs_are_compiled_and_equal_the_recurrence(spark):
+    from streamtree.operators import knn
+
+    r = np.random.default_rng(3)
+    for n in (1, 2, 20, 30):  # 30 is longer than what is projected
+        w = r.integers(-40, 40, (7, n)).tolist()
+        w += [w[0], w[2], w[0]]  # copies
+        rows = spark.createDataFrame(list(enumerate(w)), "stream_id long, w array<long>")
+        got = knn.all_pairs_sql(rows.where("stream_id < 5"), rows, 3)
+        assert {(x["a_id"], x["b_id"]): x["d"] for x in got.collect()} == {(a, b): plain(w[a], w[b], 3) for a in range(5) for b in range(10) if a != b}
+        assert ("CASE WHEN (size(" in got._jdf.queryExecution().optimizedPlan().toString()) == (n == 30)
+
+
+def test_sql_pairs_beyond_exact_doubles(spark):
+    from streamtree.operators import knn
+
+    rows = spark.createDataFrame([(0, [2**60 + 1, 3]), (1, [2**60, 5])], "stream_id long, w array<long>")
+    assert {(x["a_id"], x["b_id"]): x["d"] for x in knn.all_pairs_sql(rows, rows).collect()} == {(0, 1): 3, (1, 0): 3}
