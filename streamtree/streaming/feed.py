@@ -12,6 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.streaming import DataStreamWriter
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..config import TreeConfig
@@ -20,6 +21,8 @@ from ..operators.policy import Decision, maintain
 from ..plans.store import Scratch
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
+#: Groups of streams whose last values are one row of state.
+BUCKETS = 256
 CHANGES = "stream_id long, op string, w_old array<long>, w_new array<long>"
 
 
@@ -76,8 +79,39 @@ def change_feed(points: DataFrame, ws: int, silent: str | None = None) -> DataFr
             whole = len(old) == ws
             yield pd.DataFrame({"stream_id": [key[0]], "op": ["M" if whole else "I"], "w_old": [old if whole else None], "w_new": [new]})
 
-    timeout = GroupStateTimeout.EventTimeTimeout if silent else GroupStateTimeout.NoTimeout
-    return points.groupBy("stream_id").applyInPandasWithState(run, CHANGES, "held binary", "append", timeout)
+    def run_bucket(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        held = pickle.loads(state.get[0]) if state.exists else {}
+        rows: dict[int, list] = {}
+        for pdf in batches:
+            ids, seq, v = ([None if x is pd.NA else x for x in pdf[c].astype("Int64")] for c in ("stream_id", "seq", "v"))  # a null makes no doubles of other streams' numbers
+            for i, *point in zip(ids, pdf["ts"].astype("int64").tolist(), seq, v, strict=True):
+                rows.setdefault(i, []).append(tuple(point))
+        out = []
+        for i, points in rows.items():
+            before = held.get(i, [])
+            held[i] = after = sorted(before + points)[-ws:]
+            old, new = [v for _, _, v in before], [v for _, _, v in after]
+            if len(new) == ws and new != old:
+                whole = len(old) == ws
+                out.append((i, "M" if whole else "I", old if whole else None, new))
+        state.update((pickle.dumps(held),))
+        if out:
+            yield pd.DataFrame(out, columns=["stream_id", "op", "w_old", "w_new"])
+
+    if not silent:  # no stream is ever let go of, so many share a call and a state
+        return points.withColumn("bucket", F.pmod(F.xxhash64("stream_id"), F.lit(BUCKETS))).groupBy("bucket").applyInPandasWithState(run_bucket, CHANGES, "held binary", "append", GroupStateTimeout.NoTimeout)
+    return points.groupBy("stream_id").applyInPandasWithState(run, CHANGES, "held binary", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def run_out(writer: DataStreamWriter) -> None:
+    """Runs a stream over what there is now. Its batches, whose plans aren't adapted to what they find, get no more partitions than keep the cores busy."""
+    spark, name = writer._spark, "spark.sql.shuffle.partitions"
+    held = spark.conf.get(name)
+    spark.conf.set(name, str(min(int(held), 4 * spark.sparkContext.defaultParallelism)))
+    try:
+        writer.trigger(availableNow=True).start().awaitTermination()
+    finally:
+        spark.conf.set(name, held)
 
 
 def upkeep(changes: DataFrame, tree_path: str, config: TreeConfig, checkpoint: str, seen: Callable[[int, Decision], None] | None = None):

@@ -137,3 +137,21 @@ def test_starts_of_short_streams_and_missing_times(spark):
     first, mean = S.starts(rows, "k", ("at", "i"), F.col("v"), "at", 2)
     assert {(r.stream_id, r.tick, r.v) for r in first.collect()} == {(1, 0, 2), (1, 1, 4), (3, 0, 8)}
     assert {tuple(r) for r in mean.collect()} == {(1, 2), (3, 8)}
+
+
+def test_streams_that_share_a_state_change_as_alone(spark, tmp_path):
+    e = spark.read.parquet(f"{SF}/events.parquet").where("user_id < 300")
+    for k in range(2):
+        e.where(F.col("event_id") % 2 == k).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    points = feed.event_points(feed.events(spark, str(tmp_path / "in")), "40 days")
+    found = []
+    for name, silent in (("shared", None), ("alone", "90 days")):
+        rows, held = [], spark.conf.get("spark.sql.shuffle.partitions")
+        spark.conf.set("spark.sql.shuffle.partitions", "64")
+        writer = feed.change_feed(points, 5, silent).writeStream.option("checkpointLocation", str(tmp_path / name))
+        feed.run_out(writer.foreachBatch(lambda batch, n, rows=rows: rows.append((batch.sparkSession.conf.get("spark.sql.shuffle.partitions"), sorted(map(str, batch.collect()))))))
+        assert spark.conf.get("spark.sql.shuffle.partitions") == "64"
+        spark.conf.set("spark.sql.shuffle.partitions", held)
+        assert {n for n, _ in rows} == {"16"}  # four for each core
+        found.append([x for _, x in rows if x])
+    assert found[0] == found[1] and len(found[0]) == 2
